@@ -192,7 +192,8 @@ class PieceEncoder:
     """Whole texts to packed ids with the tokenizers library.
 
     The vocabulary splits a text into pieces that are encoded independently, so each
-    distinct piece is encoded once by the library and remembered (up to ``limit``).
+    distinct piece is encoded once by the library and remembered, the last ``limit``
+    to twice ``limit`` of them.
     """
 
     def __init__(self, path: str, limit: int = 400_000):
@@ -202,33 +203,59 @@ class PieceEncoder:
         self.width = 2 if self.tokenizer.get_vocab_size(with_added_tokens=True) <= 1 << 16 else 4
         self.dtype = np.dtype(f"<u{self.width}")
         self.known: dict[str, bytes] = {}
+        self.older: dict[str, bytes] = {}
         added = [t.content for t in self.tokenizer.get_added_tokens_decoder().values()]
         self.special = re.compile("|".join(map(re.escape, added))) if added else None
-        self.by_piece = self._splits_alike()
-
-    def _splits_alike(self) -> bool:
+        vocabulary = self.tokenizer.get_vocab(with_added_tokens=True)
+        self.ends = np.zeros(max(vocabulary.values()) + 1, bool)
+        self.ends[[i for t, i in vocabulary.items() if t.endswith("</w>")]] = True
         probe = "It's 12 o'clock, ÉTÉ naïve Straße; we'll--see?! x\n\ty’s".replace("’", "'")
-        return self._by_piece(probe) == self._whole([probe])[0]
+        self.by_piece = self._by_piece([probe]) == self._whole([probe])
 
     def _whole(self, texts: list[str]) -> list[bytes]:
         return [np.array(e.ids, self.dtype).tobytes() for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
 
-    def _by_piece(self, text: str) -> bytes:
-        pieces, known = _PIECE.findall(text.lower()), self.known
-        try:
-            return b"".join([known[p] for p in pieces])
-        except KeyError:
-            new = [p for p in set(pieces) if p not in known]
-        if len(known) + len(new) > self.limit:
-            known.clear()
-            new = list(set(pieces))
-        known.update(zip(new, self._whole(new), strict=True))
-        return b"".join([known[p] for p in pieces])
+    def _encode_pieces(self, pieces: list[str]) -> Iterator[bytes]:
+        """Ids of each piece: many at a time, cut after the tokens that end a word."""
+        for i in range(0, len(pieces), 2000):
+            part = pieces[i : i + 2000]
+            (data,) = self._whole([" ".join(part)])
+            cuts = (np.flatnonzero(self.ends[np.frombuffer(data, self.dtype)]) + 1) * self.width
+            if len(cuts) == len(part):
+                cuts = [0, *cuts.tolist()]
+                yield from (data[a:b] for a, b in zip(cuts, cuts[1:], strict=False))
+            else:
+                yield from self._whole(part)
+
+    def _by_piece(self, texts: list[str]) -> list[bytes]:
+        split, known = [_PIECE.findall(t.lower()) for t in texts], self.known
+        new = set().union(*split).difference(known)
+        if new:
+            if len(known) > self.limit:
+                self.older, known = known, {}
+                self.known = known
+                new = set().union(*split)
+            older = self.older
+            if older:
+                again = {p: older[p] for p in new if p in older}
+                known.update(again)
+                new = new.difference(again)
+            new = list(new)
+            known.update(zip(new, self._encode_pieces(new), strict=True))
+        return [b"".join([known[p] for p in pieces]) for pieces in split]
+
+    def encode_many(self, texts: list[str]) -> list[bytes]:
+        out: list[bytes] = [b""] * len(texts)
+        plain = [i for i, t in enumerate(texts) if self.by_piece and _PLAIN.match(t) and not (self.special and self.special.search(t))]
+        for i, ids in zip(plain, self._by_piece([texts[i] for i in plain]) if plain else [], strict=True):
+            out[i] = ids
+        rest = sorted(set(range(len(texts))).difference(plain))
+        for i, ids in zip(rest, self._whole([texts[i] for i in rest]) if rest else [], strict=True):
+            out[i] = ids
+        return out
 
     def encode(self, text: str) -> bytes:
-        if self.by_piece and _PLAIN.match(text) and not (self.special and self.special.search(text)):
-            return self._by_piece(text)
-        return self._whole([text])[0]
+        return self.encode_many([text])[0]
 
 
 _ENCODERS: dict[str, PieceEncoder] = {}
@@ -259,8 +286,11 @@ def write_shards(documents: DataFrame, tokenizer: str, end_id: int, block_bytes:
             if writer is None and len(b):
                 shard, path = b["shard"][0].as_py(), f"{folder}/{uuid.uuid4().hex}.sst"
                 writer = ShardWriter(open_store(folder).create(path), coder.width, block_bytes)
-            for doc_id, text in zip(b["doc_id"].to_pylist(), b["text"].to_pylist(), strict=True):
-                writer.add(key_of(doc_id), coder.encode(text or "") + end)
+            for i in range(0, len(b), 64):
+                part = b.slice(i, 64)
+                texts = [t or "" for t in part["text"].to_pylist()]
+                for doc_id, ids in zip(part["doc_id"].to_pylist(), coder.encode_many(texts), strict=True):
+                    writer.add(key_of(doc_id), ids + end)
         if writer is not None:
             writer.close()
             yield pa.RecordBatch.from_arrays([pa.array([path]), pa.array([shard], pa.int32()), pa.array([len(writer.keys)], pa.int64()), pa.array([writer.tokens], pa.int64())], ["path", "shard", "n_docs", "n_tokens"])
