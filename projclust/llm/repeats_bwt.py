@@ -181,7 +181,9 @@ def expand(group: np.ndarray, texts: list[bytes], omin: np.ndarray, omax: np.nda
         if len(rank) < 2:
             break
         same = interval[1:] == interval[:-1]
-        common = np.where(same, shortest.of(rank[:-1] + 1, rank[1:]), -1)
+        common = np.full(len(same), -1)
+        pair = np.flatnonzero(same)  # ranks rise only within an interval
+        common[pair] = shortest.of(rank[pair] + 1, rank[pair + 1])
         enough = common >= size - o
         hit = np.concatenate(([False], enough)) | np.concatenate((enough, [False]))
         who = order[rank[hit]]

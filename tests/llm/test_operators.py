@@ -444,3 +444,29 @@ def test_pipeline(spark, sf_dir):
 
 def test_shared_path_is_shared(spark):
     assert new_shared_path(spark, "x").startswith(("file:", "/", "hdfs:", "s3"))
+
+
+def test_intervals_of_many_groups():
+    """Groups whose members interleave in suffix order at several depths."""
+    rng = np.random.default_rng(4)
+    texts, group, omin, omax = [], [], [], []
+    for g in range(30):
+        mid = bytes(rng.integers(97, 100, 20, np.uint8))
+        for _ in range(8):
+            o, p = int(rng.integers(0, 15)), int(rng.integers(0, 15))
+            lo, hi = min(o, p), max(o, p)
+            texts.append(bytes(rng.integers(97, 99, hi, np.uint8)) + mid + bytes(rng.integers(97, 99, 40 - lo - 20, np.uint8)))
+            group.append(g), omin.append(lo), omax.append(hi)
+    hit, least, top = repeats_bwt.expand(np.array(group), texts, np.array(omin), np.array(omax), 40)
+    from collections import Counter
+
+    def windows(i):
+        return {o: (group[i], o, texts[i][omax[i] - o : omax[i] - o + 40]) for o in range(omin[i], omax[i] + 1)}
+
+    seen = Counter(w for i in range(len(texts)) for w in windows(i).values())
+    want = {}
+    for i in range(len(texts)):
+        again = [o for o, w in windows(i).items() if seen[w] > 1]
+        if again:
+            want[i] = (min(again), max(again))
+    assert dict(zip(hit.tolist(), zip(least.tolist(), top.tolist(), strict=True), strict=True)) == want and want
