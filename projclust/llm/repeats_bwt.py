@@ -39,6 +39,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from projclust.llm.store import tidy
 from projclust.session import new_table_name, ship_package, written
 
 GRAM = 32
@@ -165,7 +166,8 @@ def expand(group: np.ndarray, texts: list[bytes], omin: np.ndarray, omax: np.nda
     words = np.zeros((n, -(-size // 8) * 8), np.uint8)
     words[:, :size] = right
     words = words.view(">u8")
-    order = np.lexsort((*[words[:, i] for i in range(words.shape[1] - 1, -1, -1)], group))
+    # of equal padded strings the one that ends first comes first, as it is a prefix
+    order = np.lexsort((-omin, *[words[:, i] for i in range(words.shape[1] - 1, -1, -1)], group))
     sorted_right, g = right[order], group[order]
     differs = sorted_right[1:] != sorted_right[:-1]
     lcp = np.where(differs.any(axis=1), differs.argmax(axis=1), size)
@@ -223,14 +225,23 @@ def repeated_spans(documents: DataFrame, min_bytes: int = 200, bucket_bytes: int
     firsts = written(copies.select("rid", "copies"), "first-copies")
 
     def anchors(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """Runs, and for each hash that a batch has several times one more row without a
+        run: those runs are known to repeat, so only that row need meet other batches."""
+        names, kinds = ["h", "rid", "a", "s", "e", "known"], [pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.int32(), pa.bool_()]
         for b in batches:
-            rid = b["rid"].to_numpy()
-            for h, row, a, s, e in batch_runs(b["body"], size):
-                if len(h):
-                    yield pa.RecordBatch.from_arrays([pa.array(h), pa.array(rid[row]), *(pa.array(x.astype(np.int32)) for x in (a, s, e))], ["h", "rid", "a", "s", "e"])
-
-    found = staged.join(firsts.hint("shuffle_hash"), "rid", "left_semi").select("rid", "body").mapInArrow(anchors, "h bigint, rid bigint, a int, s int, e int")
-    again = found.withColumn("n", F.count("*").over(Window.partitionBy("h"))).where("n > 1")
+            parts = [x for x in batch_runs(b["body"], size) if len(x[0])]
+            if not parts:
+                continue
+            h, row, a, s, e = (np.concatenate(x) for x in zip(*parts, strict=True))
+            once, at, n = np.unique(h, return_inverse=True, return_counts=True)
+            arrays = [h, b["rid"].to_numpy()[row], a, s, e, n[at] > 1]
+            yield pa.RecordBatch.from_arrays([pa.array(x).cast(k) for x, k in zip(arrays, kinds, strict=True)], names)
+            once = once[n > 1]
+            yield pa.RecordBatch.from_arrays([pa.array(once), *(pa.nulls(len(once), k) for k in kinds[1:5]), pa.array(np.zeros(len(once), bool))], names)
+
+    found = staged.join(firsts.hint("shuffle_hash"), "rid", "left_semi").select("rid", "body").mapInArrow(tidy(anchors), "h bigint, rid bigint, a int, s int, e int, known boolean")
+    met = F.when(F.col("known"), F.xxhash64("rid", "a", "s")).otherwise(F.col("h"))
+    again = found.withColumn("met", met).withColumn("n", F.count("*").over(Window.partitionBy("met"))).where("rid is not null and (known or n > 1)")
     per_text = again.groupBy("rid").agg(F.collect_list(F.struct("h", "a", "s", "e")).alias("runs"))
 
     def contexts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -260,7 +271,7 @@ def repeated_spans(documents: DataFrame, min_bytes: int = 200, bucket_bytes: int
             if out:
                 yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*out, strict=True), kinds, strict=True)], names)
 
-    sent = staged.select("rid", "body").join(per_text.hint("shuffle_hash"), "rid").mapInArrow(contexts, "key bigint, h bigint, rid bigint, a int, s int, e int, bytes binary")
+    sent = staged.select("rid", "body").join(per_text.hint("shuffle_hash"), "rid").mapInArrow(tidy(contexts), "key bigint, h bigint, rid bigint, a int, s int, e int, bytes binary")
     dealt = sent.repartition("key").sortWithinPartitions("key")
 
     def resolve(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -290,7 +301,7 @@ def repeated_spans(documents: DataFrame, min_bytes: int = 200, bucket_bytes: int
         if n:
             yield spans(pa.concat_tables(held))
 
-    spans = dealt.mapInArrow(resolve, "rid bigint, start bigint, stop bigint")
+    spans = dealt.mapInArrow(tidy(resolve), "rid bigint, start bigint, stop bigint")
     spans = written(spans.groupBy("rid").agg(F.collect_list(F.struct("start", "stop")).alias("spans")), "spans")
     twice = firsts.where("copies > 1").select(F.col("rid").alias("first"))
     twice = staged.select(F.col("rid").alias("first"), "sum").join(twice, "first").select("sum")
@@ -327,4 +338,4 @@ def without_repeats(documents: DataFrame, min_bytes: int = 200) -> DataFrame:
                 yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*out, strict=True), kinds, strict=True)], ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "removed"])
 
     joined = staged.join(marks.hint("shuffle_hash"), "rid", "left").select("doc_id", "body", F.coalesce("whole", F.lit(False)).alias("whole"), "spans")
-    return joined.mapInArrow(cut, "doc_id bigint, n_bytes bigint, n_removed bigint, n_spans bigint, kept_sha256 string, removed array<struct<start:bigint,stop:bigint>>")
+    return joined.mapInArrow(tidy(cut), "doc_id bigint, n_bytes bigint, n_removed bigint, n_spans bigint, kept_sha256 string, removed array<struct<start:bigint,stop:bigint>>")

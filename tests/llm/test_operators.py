@@ -450,12 +450,12 @@ def test_intervals_of_many_groups():
     """Groups whose members interleave in suffix order at several depths."""
     rng = np.random.default_rng(4)
     texts, group, omin, omax = [], [], [], []
+    some = lambda n: bytes(rng.choice([0, 97, 98], n, p=[0.06, 0.9, 0.04]).astype(np.uint8))
     for g in range(30):
         mid = bytes(rng.integers(97, 100, 20, np.uint8))
         for _ in range(8):
-            o, p = int(rng.integers(0, 15)), int(rng.integers(0, 15))
-            lo, hi = min(o, p), max(o, p)
-            texts.append(bytes(rng.integers(97, 99, hi, np.uint8)) + mid + bytes(rng.integers(97, 99, 40 - lo - 20, np.uint8)))
+            lo, hi = sorted(rng.integers(0, 15, 2).tolist())
+            texts.append(some(hi) + mid + some(40 - lo - 20))
             group.append(g), omin.append(lo), omax.append(hi)
     hit, least, top = repeats_bwt.expand(np.array(group), texts, np.array(omin), np.array(omax), 40)
     from collections import Counter
