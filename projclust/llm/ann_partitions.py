@@ -32,6 +32,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from projclust.llm.store import tidy
 from projclust.session import ship_package, written
 
 SAMPLE, PARTS, BLOCK, TARGET = 6000, 32, 4096, 0.96
@@ -222,8 +223,8 @@ def search(vectors: DataFrame, queries: F.Column, k: int = 20, parts: int = PART
         return run
 
     ddl = "vec_id bigint, v array<double>, part int"
-    index = written(rows.mapInArrow(route(False), ddl), "ann-index")
-    asked = written(rows.where(queries).mapInArrow(route(True), ddl), "ann-queries")
+    index = written(rows.mapInArrow(tidy(route(False)), ddl), "ann-index")
+    asked = written(rows.where(queries).mapInArrow(tidy(route(True)), ddl), "ann-queries")
     # one row for each part
     sizes = {r["part"]: -(-r["count"] // block) for r in index.groupBy("part").count().collect()}
     q_sizes = {r["part"]: -(-r["count"] // block) for r in asked.groupBy("part").count().collect()}

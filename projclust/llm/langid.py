@@ -33,6 +33,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from projclust.llm.store import tidy
 from projclust.session import ship_package
 
 ORDER = 5
@@ -215,7 +216,7 @@ def _counts(rows: DataFrame) -> DataFrame:
                     size = 0
         yield from out()
 
-    raw = rows.mapInArrow(run, "lang string, k int, gram bigint, ctx bigint, low bigint, n bigint")
+    raw = rows.mapInArrow(tidy(run), "lang string, k int, gram bigint, ctx bigint, low bigint, n bigint")
     return raw.groupBy("lang", "k", "gram").agg(F.first("ctx").alias("ctx"), F.first("low").alias("low"), F.sum("n").alias("n"))
 
 
@@ -263,8 +264,9 @@ def _calibrate(model: Model, rows: DataFrame) -> None:
             yield pa.RecordBatch.from_arrays([pa.array([x[0] for x in found], pa.int32()), pa.array([x[1].tolist() for x in found], pa.list_(pa.float64())), pa.array([x[2] for x in found], pa.int64())], ["j", "h", "n"])
 
     # sums only, one row for each language: own entropy and its spread, and the margin to the best other
-    seen = rows.mapInArrow(run, "j int, h array<double>, n bigint").withColumns({"own": F.element_at("h", F.col("j") + 1), "other": F.array_min(F.transform("h", lambda x, i: F.when(i != F.col("j"), x)))})
+    seen = rows.mapInArrow(tidy(run), "j int, h array<double>, n bigint").withColumns({"own": F.element_at("h", F.col("j") + 1), "other": F.array_min(F.transform("h", lambda x, i: F.when(i != F.col("j"), x)))})
     stats = {r["j"]: r for r in seen.groupBy("j").agg(F.avg("own").alias("mean"), F.stddev_pop("own").alias("sd"), F.sqrt(F.avg("n")).alias("root"), F.avg(F.col("other") - F.col("own")).alias("margin")).collect()}
+    shared.destroy()
     k = len(model.languages)
     model.mean, model.spread = np.full(k, 3.0), np.full(k, 3.0)
     margins = []
@@ -297,7 +299,7 @@ def predict(documents: DataFrame, model: Model | None, key: str = "doc_id") -> D
             yield pa.RecordBatch.from_arrays([b["k"], pa.array([x[0] for x in got], pa.string()), pa.array([x[1] for x in got], pa.float64()), pa.array([x[2] for x in got], pa.float64()), pa.array([x[3] for x in got], pa.bool_())], ["k", "lang_pred", "score", "entropy", "rejected"])
 
     kind = dict(documents.dtypes)[key]
-    out = documents.select(F.col(key).alias("k"), "text").mapInArrow(run, f"k {kind}, lang_pred string, score double, entropy double, rejected boolean")
+    out = documents.select(F.col(key).alias("k"), "text").mapInArrow(tidy(run), f"k {kind}, lang_pred string, score double, entropy double, rejected boolean")
     return out.withColumnRenamed("k", key)
 
 
@@ -329,4 +331,4 @@ def keep_known(documents: DataFrame, model: Model | None) -> DataFrame:
                 keep.append(bool(n) and not m.rejects(h[j], j, n))
             yield b.filter(pa.array(keep, pa.bool_()))
 
-    return documents.mapInArrow(run, documents.schema)
+    return documents.mapInArrow(tidy(run), documents.schema)

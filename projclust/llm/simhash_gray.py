@@ -38,6 +38,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from projclust.llm.components import components
+from projclust.llm.store import tidy
 from projclust.session import ship_package, written
 
 FANOUT = 16
@@ -73,7 +74,7 @@ def fingerprints(documents: DataFrame, width: int = 4) -> DataFrame:
             fps = np.array([fingerprint(t, width) for t in b["text"].to_pylist()], np.uint64)
             yield pa.RecordBatch.from_arrays([b["doc_id"], pa.array(fps.view(np.int64))], ["doc_id", "fp"])
 
-    return documents.select(F.col("doc_id").cast("bigint"), "text").mapInArrow(run, "doc_id bigint, fp bigint")
+    return documents.select(F.col("doc_id").cast("bigint"), "text").mapInArrow(tidy(run), "doc_id bigint, fp bigint")
 
 
 def gray_rank(codes: np.ndarray) -> np.ndarray:
@@ -269,7 +270,7 @@ def links(distinct: DataFrame, max_diff: int = 4, blocks: int = 6, split: int =
     for shift in (1, 2, 4, 8, 16, 32):
         gray = gray.bitwiseXOR(F.shiftrightunsigned(gray, shift))
     sorted_ = filed.withColumn("rank", gray).repartition("bucket").sortWithinPartitions("bucket", "rank").select("bucket", "fp")
-    staged = written(sorted_.mapInArrow(first, "a bigint, b bigint, bucket bigint, piece int, fps array<bigint>"), "gray-links")
+    staged = written(sorted_.mapInArrow(tidy(first), "a bigint, b bigint, bucket bigint, piece int, fps array<bigint>"), "gray-links")
     pieces = staged.where("bucket is not null").select("bucket", "piece", "fps")
     most = pieces.groupBy("bucket").agg((F.max("piece") + 1).alias("n"))
     other = F.explode(F.sequence(F.lit(0), F.col("n") - 1)).alias("other")
@@ -282,7 +283,7 @@ def links(distinct: DataFrame, max_diff: int = 4, blocks: int = 6, split: int =
                 x = fps.values.to_numpy()
                 yield edges(linked_within(np.zeros(len(x), np.int64), x, max_diff))
 
-    return staged.where("a is not null").select("a", "b").union(paired.select("fps").mapInArrow(second, "a bigint, b bigint"))
+    return staged.where("a is not null").select("a", "b").union(paired.select("fps").mapInArrow(tidy(second), "a bigint, b bigint"))
 
 
 def near_duplicates(documents: DataFrame, max_diff: int = 4, width: int = 4, blocks: int = 6) -> DataFrame:

@@ -33,7 +33,7 @@ import zstandard
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from projclust.llm.store import open_store
+from projclust.llm.store import open_store, tidy
 from projclust.llm.warc_zip import spread
 from projclust.session import new_shared_path, ship_package, written
 
@@ -196,7 +196,7 @@ class PieceEncoder:
     to twice ``limit`` of them.
     """
 
-    def __init__(self, path: str, limit: int = 400_000):
+    def __init__(self, path: str, limit: int = 200_000):
         from tokenizers import Tokenizer
 
         self.tokenizer, self.limit = Tokenizer.from_file(path), limit
@@ -279,23 +279,30 @@ def write_shards(documents: DataFrame, tokenizer: str, end_id: int, block_bytes:
     folder = folder or new_shared_path(spark, "shards")
     ranged = documents.select(F.col("doc_id").cast("bigint"), "text", F.xxhash64("text").alias("tie")).repartitionByRange("doc_id", "tie").sortWithinPartitions("doc_id", "tie").select(F.spark_partition_id().alias("shard"), "doc_id", "text")
 
+    def put(writer: ShardWriter, coder: PieceEncoder, ids_of: list[int | None], texts: list[str]) -> None:
+        end = np.array([end_id], coder.dtype).tobytes()
+        for doc_id, ids in zip(ids_of, coder.encode_many(texts), strict=True):
+            writer.add(key_of(doc_id), ids + end)
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         coder, writer = encoder(tokenizer), None
-        end = np.array([end_id], coder.dtype).tobytes()
         for b in batches:
             if writer is None and len(b):
                 shard, path = b["shard"][0].as_py(), f"{folder}/{uuid.uuid4().hex}.sst"
                 writer = ShardWriter(open_store(folder).create(path), coder.width, block_bytes)
-            for i in range(0, len(b), 64):
-                part = b.slice(i, 64)
-                texts = [t or "" for t in part["text"].to_pylist()]
-                for doc_id, ids in zip(part["doc_id"].to_pylist(), coder.encode_many(texts), strict=True):
-                    writer.add(key_of(doc_id), ids + end)
+            ids_of, texts, held = [], [], 0
+            for doc_id, text in zip(b["doc_id"].to_pylist(), b["text"], strict=True):
+                ids_of.append(doc_id), texts.append(text.as_py() or "")
+                held += len(texts[-1])
+                if held > 1 << 18:
+                    put(writer, coder, ids_of, texts)
+                    ids_of, texts, held = [], [], 0
+            put(writer, coder, ids_of, texts)
         if writer is not None:
             writer.close()
             yield pa.RecordBatch.from_arrays([pa.array([path]), pa.array([shard], pa.int32()), pa.array([len(writer.keys)], pa.int64()), pa.array([writer.tokens], pa.int64())], ["path", "shard", "n_docs", "n_tokens"])
 
-    manifest = written(ranged.mapInArrow(run, "path string, shard int, n_docs bigint, n_tokens bigint"), "shard-manifest")
+    manifest = written(ranged.mapInArrow(tidy(run), "path string, shard int, n_docs bigint, n_tokens bigint"), "shard-manifest")
     before = Window.orderBy("shard").rowsBetween(Window.unboundedPreceding, -1)  # one row for each shard
     return manifest.withColumn("start", F.coalesce(F.sum("n_tokens").over(before), F.lit(0)))
 
@@ -324,4 +331,4 @@ def read_shards(manifest: DataFrame, with_ids: bool = False) -> DataFrame:
                         yield out(rows)
 
     ddl = "doc_id bigint, start bigint, n_tokens bigint, ids_crc32 bigint" + ", ids array<bigint>" * with_ids
-    return manifest.select("path", "start").repartition(spread(manifest)).mapInArrow(run, ddl)
+    return manifest.select("path", "start").repartition(spread(manifest)).mapInArrow(tidy(run), ddl)

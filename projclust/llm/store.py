@@ -6,9 +6,31 @@ Any file system that pyarrow knows by URI is served (``file://``, ``hdfs://``,
 
 from __future__ import annotations
 
+import ctypes
+from collections.abc import Callable, Iterator
+from functools import wraps
+
+import pyarrow as pa
 from pyarrow import fs
 
 
+def tidy(run: Callable[[Iterator], Iterator]) -> Callable[[Iterator], Iterator]:
+    """Wraps a task's function: at its end the worker gives freed memory back, since
+    workers live on and several share an executor's memory."""
+
+    @wraps(run)
+    def wrapped(batches: Iterator) -> Iterator:
+        try:
+            yield from run(batches)
+        finally:
+            pa.default_memory_pool().release_unused()
+            trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+            if trim:
+                trim(0)
+
+    return wrapped
+
+
 class _Reader:
     def __init__(self, stream, size: int):
         self.stream, self.size = stream, size

@@ -35,6 +35,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from projclust.llm.store import tidy
 from projclust.session import ship_package
 
 MIN_MATCH, THRESHOLD, SLICE_BYTES = 5, 0.8, 16 << 20
@@ -177,7 +178,7 @@ def contaminated(documents: DataFrame, benchmark: DataFrame, threshold: float =
                     columns = zip(zip(*out, strict=True), (pa.int64(), pa.int64(), pa.float64(), pa.int32()), strict=True)
                     yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in columns], ["doc_id", "item_id", "coverage", "n_tiles"])
 
-        return documents.select(F.col("doc_id").cast("bigint"), "text").mapInArrow(run, "doc_id bigint, item_id bigint, coverage double, n_tiles int")
+        return documents.select(F.col("doc_id").cast("bigint"), "text").mapInArrow(tidy(run), "doc_id bigint, item_id bigint, coverage double, n_tiles int")
 
     return reduce(DataFrame.union, [one(k) for k in range(n_slices)])
 

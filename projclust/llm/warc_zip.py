@@ -34,7 +34,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from projclust.llm.store import open_store
+from projclust.llm.store import open_store, tidy
 from projclust.session import new_shared_path, ship_package, written
 
 #: Fixed values of the ZIP format: signatures and the limit of 32-bit fields.
@@ -257,7 +257,7 @@ def write_packages(pages: DataFrame, payload: str = "html", min_bytes: int = 0,
         sink.close()
         yield pa.RecordBatch.from_arrays([pa.array([p for p, _ in sink.done], pa.string()), pa.array([n for _, n in sink.done], pa.int64())], ["path", "n_records"])
 
-    return written(with_revisits(pages, payload, min_bytes).mapInArrow(run, "path string, n_records bigint"), "warc-manifest")
+    return written(with_revisits(pages, payload, min_bytes).mapInArrow(tidy(run), "path string, n_records bigint"), "warc-manifest")
 
 
 def read_packages(manifest: DataFrame, with_payload: bool = False, group: int = 64) -> DataFrame:
@@ -278,7 +278,7 @@ def read_packages(manifest: DataFrame, with_payload: bool = False, group: int =
                         yield pa.RecordBatch.from_arrays([pa.array([r[f] for r in rows], kinds.get(f, pa.string())) for f in fields], fields)
 
     ddl = "page_id bigint, payload_bytes bigint, payload_digest string, record_type string, refers_to bigint, url string" + ", payload binary" * with_payload
-    return manifest.select("path").repartition(spread(manifest)).mapInArrow(run, ddl)
+    return manifest.select("path").repartition(spread(manifest)).mapInArrow(tidy(run), ddl)
 
 
 def spread(manifest: DataFrame) -> int:
