@@ -25,6 +25,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from projclust.session import written
+
 WEIGHTS = (5, 2, 1)
 WORD = r"[^\x20\x09-\x0D]+"
 PHI = 0.6180339887498949
@@ -81,7 +83,7 @@ def laid_out(docs: DataFrame, digits: int) -> DataFrame:
     return local.join(offsets, ["source_no", "bucket"]).withColumn("at", F.col("inner_at") + F.col("offset")).drop("inner_at", "offset", "bucket", "shuffle_key")
 
 
-def mix(documents: DataFrame, weights: tuple[int, ...] = WEIGHTS, max_epochs: int = 3, n_slots: int = N_SLOTS, bucket_rows: int = 65536) -> tuple[DataFrame, DataFrame]:
+def mix(documents: DataFrame, weights: tuple[int, ...] = WEIGHTS, max_epochs: int = 3, n_slots: int = N_SLOTS, bucket_rows: int = 512) -> tuple[DataFrame, DataFrame]:
     """(documents with what is taken of them, schedule pieces).
 
     Documents: ``doc_id, source_no, size, source_size, target, at, take``. Pieces, one row
@@ -90,6 +92,7 @@ def mix(documents: DataFrame, weights: tuple[int, ...] = WEIGHTS, max_epochs: in
     the last of a source's own are null.
     """
     base = documents.select("doc_id", "source", F.coalesce(F.regexp_count("text", F.lit(WORD)), F.lit(0)).cast("bigint").alias("size"))
+    base = written(base, "mix-sizes")  # words are counted once
     targets = source_targets(base, weights, max_epochs).persist()
     n_rows = base.count()
     digits = 1
