@@ -1,15 +1,48 @@
-"""All queries of the clustering engine with their DuckDB twins."""
+"""All queries of the clustering engine with their DuckDB twins.
+
+Modules register a query with :func:`query`; a query without SQL is checked against
+brute force or by properties in the tests.
+"""
 
 from __future__ import annotations
 
+import importlib
+from collections.abc import Callable
+
+from pyspark.sql import DataFrame, SparkSession
+
+Query = Callable[[SparkSession, str], DataFrame]
+_QUERIES: dict[str, Query] = {}
+_ORACLES: dict[str, str] = {}
+_MODULES = ("projclust.plans.method_queries", "projclust.operators.relational", "projclust.streaming.queries")
+
+
+def query(name: str, sql: str | None = None) -> Callable[[Query], Query]:
+    def add(f: Query) -> Query:
+        if name in _QUERIES:
+            raise ValueError(f"two queries named {name}")
+        _QUERIES[name] = f
+        if sql:
+            _ORACLES[name] = sql
+        return f
+
+    return add
+
+
+def _load() -> None:
+    for m in _MODULES:
+        importlib.import_module(m)
+
 
-def queries():
-    return {}
+def queries() -> dict[str, Query]:
+    _load()
+    return dict(_QUERIES)
 
 
-def oracle_sql():
-    return {}
+def oracle_sql() -> dict[str, str]:
+    _load()
+    return dict(_ORACLES)
 
 
-def flagship(spark, sf_dir):
-    return spark.range(1)
+def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return queries()["core_only"](spark, sf_dir)

@@ -10,7 +10,7 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from projclust.session import load
+from projclust.session import load, written
 
 #: Attribute -> (lower bound, width), cluster by cluster.
 CLUSTERS: list[dict[int, tuple[float, float]]] = [
@@ -77,7 +77,9 @@ def keys_of(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
 
 
 def planted(spark: SparkSession, sf_dir: str, spec: Spec, with_truth: bool = False) -> DataFrame:
-    return points_of(keys_of(spark, sf_dir, spec.table), spec, with_truth)
+    """The points, written once: every pipeline reads them several times, and the md5
+    expressions would otherwise be repeated in each later expression."""
+    return written(points_of(keys_of(spark, sf_dir, spec.table), spec, with_truth), "planted")
 
 
 def truth_boxes(spark: SparkSession, spec: Spec) -> DataFrame:
