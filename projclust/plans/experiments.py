@@ -123,16 +123,20 @@ def w8(spark, sf_dir) -> list[Row]:
     features, names = document_features(spark, sf_dir)
     data = P.normalise(features, names, "id").persist()
     labels = features.select("id", "label")
-    for m in ("core_only", "full_ball", "original"):
-        try:
-            made = L.METHODS[m](data, names)
-        except C.TooManyCandidates:
-            continue
-        rows.append((m, made.n, 2, 0.0, "accuracy", float(Q.label_accuracy(made.members.dropDuplicates(["id"]), labels).first()[0])))
     vectors = load(spark, sf_dir, "embeddings").select(F.col("vec_id").alias("id"), F.col("label"), *[F.col("embedding")[i].cast("double").alias(f"e{i}") for i in range(64)])
     wide = [f"e{i}" for i in range(64)]
-    made = L.core_only(P.normalise(vectors, wide, "id"), wide)
-    rows.append(("core_only wide", made.n, 10, 0.0, "accuracy", float(Q.label_accuracy(made.members.dropDuplicates(["id"]), vectors.select("id", "label")).first()[0])))
+    # neither table is uniform outside clusters, so the uniformity test takes an effect size too
+    cfg, old = replace(L.Config(), theta=1.0, min_effect=0.5), replace(L.ORIGINAL, min_effect=0.5)
+    runs = [("core_only", data, names, labels, cfg), ("full_ball", data, names, labels, cfg), ("original", data, names, labels, old)]
+    runs.append(("core_only", P.normalise(vectors, wide, "id"), wide, vectors.select("id", "label"), replace(cfg, theta=4.0)))
+    for m, df, attrs, truth, own in runs:
+        name = m if attrs is names else f"{m} wide"
+        try:
+            made = L.METHODS[m](df, attrs, own)
+        except C.TooManyCandidates:  # reported as such: no clustering, hence no accuracy
+            rows.append((name, df.count(), 2, 0.0, "too many candidates", 1.0))
+            continue
+        rows.append((name, made.n, 2, 0.0, "accuracy", float(Q.label_accuracy(made.members.dropDuplicates(["id"]), truth).first()[0])))
     return rows
 
 
