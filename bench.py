@@ -44,7 +44,8 @@ def main() -> None:
     points = planted(spark, sf_dir, spec, True).persist()
     truth = points.select("id", points["truth"].alias("cluster"))
     t_attrs = {c: set(own) for c, own in enumerate(spec.clusters)}
-    L.core_only(points.drop("truth").limit(2000), spec.attrs)  # compile
+    points.count()
+    L.core_only(points.drop("truth"), spec.attrs)  # compile
     for name in ("core_only", "full_naive", "full_ball", "block_core_only", "block_ball"):
         began = time.perf_counter()
         made = L.METHODS[name](points.drop("truth"), spec.attrs)

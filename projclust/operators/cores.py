@@ -4,9 +4,10 @@ from __future__ import annotations
 
 from collections.abc import Sequence
 from dataclasses import dataclass, field
+from functools import reduce
 from itertools import combinations
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from projclust.functions.stats import expected_given, expected_uniform, is_significant
@@ -193,9 +194,25 @@ def relevant_attrs(cores: Sequence[Core], intervals: Sequence[Interval]) -> list
     return sorted({intervals[k].attr for c in cores for k in c.items})
 
 
-def cover(transactions: DataFrame, cores: Sequence[Core], n_words: int) -> DataFrame:
-    """Adds ``cover``: the numbers of all cores whose support set holds the point."""
-    from projclust.operators.support import covers
+def cover(points: DataFrame, cores: Sequence[Core], intervals: Sequence[Interval], attrs: list[str]) -> DataFrame:
+    """Adds ``cover``: an entry for each core, its number if its support set holds the
+    point and null if not. Plain predicates, so it stays within generated code."""
+    from projclust.operators.support import inside_all
 
-    flags = [F.when(covers(c.items, n_words), F.lit(k)) for k, c in enumerate(cores)]
-    return transactions.withColumn("cover", F.array_compact(F.array(*flags)) if flags else F.array().cast("array<int>"))
+    flags = [F.when(inside_all(c.items, intervals, attrs), F.lit(k)) for k, c in enumerate(cores)]
+    return points.withColumn("cover", F.array(*flags) if flags else F.array().cast("array<int>"))
+
+
+def cover_count(k: int) -> Column:
+    """Number of cores, of ``k``, that hold the point."""
+    return reduce(lambda a, b: a + b, [F.col("cover")[i].isNotNull().cast("int") for i in range(k)], F.lit(0))
+
+
+def first_cover(k: int) -> Column:
+    """The first core (the most interesting one) that holds the point."""
+    return F.coalesce(*[F.col("cover")[i] for i in range(k)]) if k else F.lit(None).cast("int")
+
+
+def memberships(covered: DataFrame) -> DataFrame:
+    """A row, with ``cluster``, for each core that holds a point."""
+    return covered.withColumn("cluster", F.explode("cover")).where("cluster is not null")

@@ -56,5 +56,6 @@ def collected_by(hist: DataFrame, by: str, d: int, sizes: dict[int, int]) -> dic
     """Histograms of each group, with ``sizes[group]`` bins."""
     out = {g: np.zeros((d, m), np.int64) for g, m in sizes.items()}
     for r in hist.collect():
-        out[r[by]][r["attr"], min(r["bin"], sizes[r[by]]) - 1] += r["n"]
+        if r[by] in out:
+            out[r[by]][r["attr"], min(r["bin"], sizes[r[by]]) - 1] += r["n"]
     return out

@@ -5,13 +5,14 @@ from __future__ import annotations
 from dataclasses import dataclass
 
 import numpy as np
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from projclust.functions.stats import bins_cuberoot, expected_given, is_significant
+from projclust.operators.cores import cover_count, first_cover
 from projclust.operators.hist import collected_by
 from projclust.operators.intervals import Interval, relevant_intervals
-from projclust.operators.points import bin_of
+from projclust.operators.support import inside
 
 
 @dataclass(frozen=True)
@@ -27,18 +28,16 @@ def cluster_histograms(rows: DataFrame, attrs: list[str], sizes: dict[int, int])
     """Histograms of each cluster (column ``cluster``), each with its own bin number."""
     if not sizes:
         return {}
-    m = F.lit(1)
-    for c, k in sizes.items():
-        m = F.when(F.col("cluster") == c, F.lit(k)).otherwise(m)
-    cells = rows.where(F.col("cluster").isin(*sizes)).withColumn("m", m)
-    long = cells.select("cluster", F.posexplode(F.array(*[F.greatest(F.lit(1), F.ceil(F.col(a) * F.col("m"))).cast("int") for a in attrs])).alias("attr", "bin"))
-    hist = long.groupBy("cluster", "attr", "bin").agg(F.count("*").alias("n"))
+    # no filter on the cluster here: it would be pushed down and repeat what computes it
+    long = rows.select("cluster", F.posexplode(F.array(*attrs)).alias("attr", "x"))
+    m = F.get(F.array(*[F.lit(sizes.get(c, 1)) for c in range(max(sizes) + 1)]), F.col("cluster"))
+    hist = long.groupBy("cluster", "attr", F.greatest(F.lit(1), F.ceil(F.col("x") * m)).cast("int").alias("bin")).agg(F.count("*").alias("n"))
     return collected_by(hist, "cluster", len(attrs), sizes)
 
 
-def unique_members(covered: DataFrame) -> DataFrame:
-    """Points that exactly one core's support set holds, with ``cluster``."""
-    return covered.where(F.size("cover") == 1).withColumn("cluster", F.col("cover")[0])
+def unique_members(covered: DataFrame, k: int) -> DataFrame:
+    """Points that exactly one of ``k`` cores' support sets holds, with ``cluster``."""
+    return covered.where(cover_count(k) == 1).withColumn("cluster", first_cover(k))
 
 
 def propose(hists: dict[int, np.ndarray], own_attrs: dict[int, set[int]], alpha: float = 1e-3) -> list[Proposal]:
@@ -57,10 +56,6 @@ def propose(hists: dict[int, np.ndarray], own_attrs: dict[int, set[int]], alpha:
     return out
 
 
-def _hit(i: Interval, attrs: list[str]) -> Column:
-    return bin_of(F.col(attrs[i.attr]), i.m).between(i.lo_bin, i.hi_bin)
-
-
 def prove_and_tighten(rows: DataFrame, attrs: list[str], proposals: list[Proposal], own_attrs: dict[int, set[int]], alpha: float, theta: float, prove: bool = True, method: str = "gauss") -> dict[int, dict[int, tuple[float, float]]]:
     """Accepted attributes of each cluster with their tight bounds, in one scan.
 
@@ -76,7 +71,7 @@ def prove_and_tighten(rows: DataFrame, attrs: list[str], proposals: list[Proposa
     for c, ps in by.items():
         own = F.lit(0).cast("bigint")
         for k, p in enumerate(ps):
-            own = own + F.when(_hit(p.interval, attrs), F.lit(1 << k)).otherwise(F.lit(0)).cast("bigint")
+            own = own + F.when(inside(p.interval, attrs), F.lit(1 << k)).otherwise(F.lit(0)).cast("bigint")
         if ps:
             bits = F.when(F.col("cluster") == c, own).otherwise(bits)
     used = sorted(set().union(*own_attrs.values(), (p.interval.attr for p in proposals)))

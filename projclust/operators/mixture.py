@@ -112,9 +112,10 @@ def moments(points: DataFrame, attrs: list[str], weigh, k: int, shift: np.ndarra
 def _core_weights(share: str):
     def weigh(b: pa.RecordBatch, x: np.ndarray, k: int) -> np.ndarray:
         w = np.zeros((len(x), k))
-        for i, own in enumerate(b["cover"].to_pylist()):
-            if own:
-                w[i, own] = 1.0 if share == "each" else 1.0 / len(own)
+        flags = b["cover"].flatten().is_valid().to_numpy(zero_copy_only=False).reshape(len(x), -1)
+        w[:, : flags.shape[1]] = flags
+        if share != "each":
+            w /= np.maximum(w.sum(axis=1, keepdims=True), 1.0)
         return w
 
     return weigh

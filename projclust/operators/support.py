@@ -20,7 +20,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from projclust.operators.intervals import Interval
-from projclust.operators.points import bin_of, to_long
+from projclust.operators.points import to_long
 from projclust.session import ship_package
 
 WORD_BITS = 62
@@ -29,9 +29,18 @@ Signature = tuple[int, ...]
 
 
 def inside(i: Interval, attrs: list[str], semantics: str = "bin") -> Column:
-    """Whether a point lies in an interval: by bin number, or by closed bounds."""
+    """Whether a point lies in an interval: by bin number, or by closed bounds.
+
+    The bin test ``lo_bin <= max(1, ceil(m x)) <= hi_bin`` is written as bounds on ``m x``:
+    the same answers from a fourth of the code, which keeps generated methods small
+    enough to be compiled.
+    """
     x = F.col(attrs[i.attr])
-    return bin_of(x, i.m).between(i.lo_bin, i.hi_bin) if semantics == "bin" else x.between(i.lo, i.hi)
+    if semantics == "closed":
+        return x.between(i.lo, i.hi)
+    y = x * F.lit(float(i.m))
+    upper = y <= F.lit(float(i.hi_bin))
+    return upper if i.lo_bin == 1 else (y > F.lit(float(i.lo_bin - 1))) & upper
 
 
 def inside_all(sig: Signature, intervals: Sequence[Interval], attrs: list[str]) -> Column:

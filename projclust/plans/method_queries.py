@@ -121,8 +121,7 @@ class Run:
         return iv, (C.drop_redundant(found) if redundancy else found)
 
     def covered(self, iv, found) -> DataFrame:
-        words = S.word_columns(iv, self.attrs)
-        return C.cover(self.points.select("*", *words), found, len(words))
+        return C.cover(self.points, found, iv, self.attrs)
 
     def table(self, rows, ddl: str) -> DataFrame:
         return self.spark.createDataFrame(rows, ddl)
@@ -330,22 +329,24 @@ _FOUND = core_ctes() + ",\nfound AS (SELECT id, items, mask FROM tx JOIN kept ON
 @query("cover_multi", _FOUND + "\nSELECT c AS n_cores, count(*) AS n FROM (SELECT count(items) AS c FROM tx LEFT JOIN found USING (id) GROUP BY tx.id) GROUP BY c")
 def cover_multi(spark, sf_dir):
     r = Run(spark, sf_dir)
-    return r.covered(*r.cores()).groupBy(F.size("cover").cast("bigint").alias("n_cores")).agg(F.count("*").alias("n"))
+    iv, found = r.cores()
+    return r.covered(iv, found).groupBy(C.cover_count(len(found)).cast("bigint").alias("n_cores")).agg(F.count("*").alias("n"))
 
 
 def _found(r: Run):
     """(members with core items, cores, intervals)"""
     iv, found = r.cores()
     names = F.array(*[F.lit(items_str(c.items)) for c in found])
-    rows = r.covered(iv, found).where(F.size("cover") > 0)
-    return rows.withColumn("cluster", F.explode("cover")).withColumn("items", names[F.col("cluster")]), found, iv
+    return C.memberships(r.covered(iv, found)).withColumn("items", names[F.col("cluster")]), found, iv
 
 
 @query("unique_cover_hist", _FOUND + ",\nsingle AS (SELECT id, min(items) AS items FROM found GROUP BY id HAVING count(*) = 1)\nSELECT items, attr, bin, count(*) AS n FROM single JOIN cells USING (id) GROUP BY ALL")
 def unique_cover_hist(spark, sf_dir):
     r = Run(spark, sf_dir)
-    rows, _, _ = _found(r)
-    return H.histogram(rows.where(F.size("cover") == 1), r.attrs, r.m, by="items")
+    iv, found = r.cores()
+    names = F.array(*[F.lit(items_str(c.items)) for c in found])
+    single = A.unique_members(r.covered(iv, found), len(found)).withColumn("items", names[F.col("cluster")])
+    return H.histogram(single, r.attrs, r.m, by="items")
 
 
 def _long_members(names: list[str]) -> str:

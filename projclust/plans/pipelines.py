@@ -112,8 +112,7 @@ def _empty(points: DataFrame, n: int, ledger: Ledger, intervals=()) -> Clusterin
 
 
 def _covered(points: DataFrame, attrs: list[str], found: list[C.Core], intervals: list[Interval]) -> DataFrame:
-    words = S.word_columns(intervals, attrs)
-    return C.cover(points.select("*", *words), found, len(words)).drop(*[f"w{k}" for k in range(len(words))])
+    return C.cover(points, found, intervals, attrs)
 
 
 def _inspect(rows: DataFrame, unique: DataFrame, attrs: list[str], own: dict[int, set[int]], n: int, cfg: Config, ledger: Ledger) -> dict[int, dict[int, tuple[float, float]]]:
@@ -131,13 +130,13 @@ def core_only(points: DataFrame, attrs: list[str], cfg: Config = Config()) -> Cl
     if not found:
         return _empty(points, n, ledger, intervals)
     covered = _covered(points, attrs, found, intervals)
-    rows = covered.where(F.size("cover") > 0).withColumn("cluster", F.explode("cover"))
+    rows, unique = C.memberships(covered), A.unique_members(covered, len(found))
     own = {k: {intervals[i].attr for i in c.items} for k, c in enumerate(found)}
-    boxes = _inspect(rows, A.unique_members(covered), attrs, own, n, cfg, ledger)
+    boxes = _inspect(rows, unique, attrs, own, n, cfg, ledger)
     if cfg.resolve == "unique":
-        rows = A.unique_members(covered)
+        rows = unique
     elif cfg.resolve == "best":  # cores are in order of interest
-        rows = covered.where(F.size("cover") > 0).withColumn("cluster", F.array_min("cover"))
+        rows = covered.withColumn("cluster", C.first_cover(len(found))).where("cluster is not null")
     return Clustering(found, intervals, boxes, rows.select("id", "cluster"), n, ledger)
 
 
