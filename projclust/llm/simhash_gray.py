@@ -161,10 +161,10 @@ class GrayIndex:
         keep = x <= y if level > 1 else x < y
         return x[keep], y[keep]
 
-    def forest(self, max_diff: int, side: np.ndarray | None = None, chunk: int = 1 << 12) -> np.ndarray:
-        """Index pairs of a spanning forest of all links within buckets; with ``side``,
-        links within a side may be left out."""
-        found = _Forest(len(self.codes))
+    def forest(self, max_diff: int, found: _Forest | None = None, chunk: int = 1 << 12) -> np.ndarray:
+        """Index pairs of a spanning forest of all links within buckets, or what they add
+        to a forest found before."""
+        found = found or _Forest(len(self.codes))
         top = len(self.levels) - 1
         if top < 1:
             return np.empty((0, 2), np.int64)
@@ -196,18 +196,22 @@ class GrayIndex:
         return label
 
 
-def linked_within(bucket: np.ndarray, fps: np.ndarray, max_diff: int) -> np.ndarray:
-    """Fingerprint pairs of a spanning forest of each bucket's links."""
+def linked_within(bucket: np.ndarray, fps: np.ndarray, max_diff: int, near_first: bool = False) -> np.ndarray:
+    """Fingerprint pairs of a spanning forest of each bucket's links; with ``near_first``
+    shorter links are taken before longer ones (a minimum spanning forest)."""
     codes = fps.view(np.uint64)
     order = np.lexsort((gray_rank(codes), bucket))
     bucket, codes = bucket[order], codes[order]
     once = np.concatenate(([True], (bucket[1:] != bucket[:-1]) | (codes[1:] != codes[:-1]))) if len(codes) else np.empty(0, bool)
     bucket, codes = bucket[once], codes[once]
-    pairs = GrayIndex(bucket, codes).forest(max_diff)
+    index, found = GrayIndex(bucket, codes), _Forest(len(codes))
+    pairs = np.empty((0, 2), np.int64)
+    for most in range(1, max_diff + 1) if near_first else [max_diff]:
+        pairs = index.forest(most, found)
     return codes.view(np.int64)[pairs]
 
 
-def links(distinct: DataFrame, max_diff: int = 4, blocks: int = 6, split: int = SPLIT) -> DataFrame:
+def links(distinct: DataFrame, max_diff: int = 4, blocks: int = 6, split: int = SPLIT, near_first: bool = False) -> DataFrame:
     """``a, b``: links between distinct fingerprints (column ``fp``) whose components are
     those of all links at ``max_diff`` or fewer bits."""
     ship_package(distinct.sparkSession)
@@ -248,7 +252,7 @@ def links(distinct: DataFrame, max_diff: int = 4, blocks: int = 6, split: int =
                         yield pass_on(passing, piece, done_fps[own])
                     piece = 0
                     done_bucket, done_fps = done_bucket[~own], done_fps[~own]
-                yield tell(linked_within(done_bucket, done_fps, max_diff))
+                yield tell(linked_within(done_bucket, done_fps, max_diff, near_first))
             bucket, fps = bucket[cut:], fps[cut:]
             while len(fps) >= split:
                 passing = last
@@ -264,7 +268,7 @@ def links(distinct: DataFrame, max_diff: int = 4, blocks: int = 6, split: int =
                     yield pass_on(passing, piece, fps[own])
                 bucket, fps = bucket[~own], fps[~own]
             if len(fps):
-                yield tell(linked_within(bucket, fps, max_diff))
+                yield tell(linked_within(bucket, fps, max_diff, near_first))
 
     gray = F.col("fp")
     for shift in (1, 2, 4, 8, 16, 32):
@@ -281,7 +285,7 @@ def links(distinct: DataFrame, max_diff: int = 4, blocks: int = 6, split: int =
         for b in batches:
             for fps in b["fps"]:
                 x = fps.values.to_numpy()
-                yield edges(linked_within(np.zeros(len(x), np.int64), x, max_diff))
+                yield edges(linked_within(np.zeros(len(x), np.int64), x, max_diff, near_first))
 
     return staged.where("a is not null").select("a", "b").union(paired.select("fps").mapInArrow(tidy(second), "a bigint, b bigint"))
 
@@ -302,12 +306,91 @@ def fingerprint_hex(fp: F.Column | str = "fp") -> F.Column:
     return F.lower(F.lpad(F.hex(fp), 16, "0"))
 
 
-def one_of_each(documents: DataFrame, max_diff: int = 4, width: int = 5) -> DataFrame:
-    """The documents, with all their columns, without all but one of each group: the one
-    with the smallest doc_id stays. Repeated rows of one doc_id count once; rows with
-    null doc_id stay."""
-    groups = near_duplicates(documents, max_diff, width)
-    gone = groups.where("doc_id <> component_id").select(F.col("doc_id").alias("_gone")).distinct()
+def shingle_hashes(text: str | None, width: int = 5) -> np.ndarray:
+    """The distinct shingles of a text as sorted signed 64-bit hashes."""
+    words = (text or "").encode("utf-8", "surrogatepass").lower().split()
+    grams = (b" ".join(words[i : i + width]) for i in range(max(len(words) - width + 1, min(1, len(words)))))
+    return np.unique(np.fromiter(map(xxhash.xxh64_intdigest, grams), np.uint64).view(np.int64))
+
+
+def _traits(documents: DataFrame, width: int) -> DataFrame:
+    """``doc_id, fp, words`` for each row with a doc_id; ``words`` names the word sequence."""
+    ship_package(documents.sparkSession)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            texts = b["text"].to_pylist()
+            fps = np.array([fingerprint(t, width) for t in texts], np.uint64)
+            names = [xxhash.xxh3_128_digest(b" ".join((t or "").encode("utf-8", "surrogatepass").lower().split())) for t in texts]
+            yield pa.RecordBatch.from_arrays([b["doc_id"], pa.array(fps.view(np.int64)), pa.array(names, pa.binary())], ["doc_id", "fp", "words"])
+
+    named = documents.where("doc_id is not null").select(F.col("doc_id").cast("bigint"), "text")
+    return named.mapInArrow(tidy(run), "doc_id bigint, fp bigint, words binary")
+
+
+def _alike(candidates: DataFrame, documents: DataFrame, similarity: float, width: int) -> DataFrame:
+    """The candidate pairs ``a, b`` of doc_ids whose shingle sets reach the Jaccard similarity."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            for doc_id, text in zip(b["doc_id"], b["text"], strict=True):
+                grams = pa.array([shingle_hashes(text.as_py(), width)], pa.list_(pa.int64()))
+                yield pa.RecordBatch.from_arrays([pa.array([doc_id.as_py()], pa.int64()), grams], ["doc_id", "grams"])
+
+    wanted = candidates.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct()
+    texts = documents.select(F.col("doc_id").cast("bigint"), "text").join(wanted, "doc_id", "left_semi")
+    sets = written(texts.mapInArrow(tidy(run), "doc_id bigint, grams array<bigint>"), "shingle-sets").dropDuplicates(["doc_id"])
+    pairs = candidates.join(sets.select(F.col("doc_id").alias("a"), F.col("grams").alias("x")), "a").join(sets.select(F.col("doc_id").alias("b"), F.col("grams").alias("y")), "b")
+    both = F.size(F.array_intersect("x", "y"))
+    return pairs.where(both >= similarity * (F.size("x") + F.size("y") - both)).select("a", "b")
+
+
+def _fold(nodes: DataFrame, documents: DataFrame, similarity: float, width: int, max_diff: int, blocks: int) -> tuple[DataFrame, DataFrame]:
+    """Two tables of ``doc_id``: the texts that one search drops, and all that had candidates."""
+    own = nodes.groupBy("fp").agg(F.min("doc_id").alias("first"))
+    same = nodes.join(own, "fp").where("doc_id <> first").select(F.col("first").alias("a"), F.col("doc_id").alias("b"))
+    near = written(links(own.select("fp"), max_diff, blocks, near_first=True).select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct(), "near-fingerprints")
+    far = near.join(own.select(F.col("fp").alias("a"), F.col("first").alias("p")), "a").join(own.select(F.col("fp").alias("b"), F.col("first").alias("q")), "b").select("p", "q")
+    candidates = written(same.union(far), "candidates")
+    roots = components(_alike(candidates, documents, similarity, width))
+    dropped = written(roots.where("node <> root").select(F.col("node").alias("doc_id")), "dropped")
+    return dropped, candidates.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct()
+
+
+def similar_documents(documents: DataFrame, similarity: float = 0.8, width: int = 5, fp_width: int = 2, searches: tuple[tuple[int, int], ...] = ((2, 4), (8, 10))) -> DataFrame:
+    """``doc_id``: all but one of each group of documents alike in their shingles.
+
+    Documents of one word sequence are one text, held by its smallest doc_id. Each search
+    ``(max_diff, blocks)`` then goes over the texts left by the one before: the Gray-order
+    index gives candidate links at ``max_diff`` or fewer bits, those whose sets of
+    ``width``-word shingles reach the Jaccard similarity count, and of each component the
+    smallest doc_id is left. The first, narrow search folds large groups of copies, so
+    the wide one meets few of them. Fingerprints are made of ``fp_width``-word shingles:
+    an edited word changes fewer of them, so texts alike at five words differ in fewer
+    bits. Candidates are a minimum spanning forest of each bucket, not all its pairs; a
+    link may hide behind two candidates of which one isn't alike, so the wide search is
+    repeated over the texts that had candidates until none goes. Rows with null doc_id
+    take no part.
+    """
+    traits = written(_traits(documents, fp_width).groupBy("doc_id").agg(F.min(F.struct("words", "fp")).alias("t")).select("doc_id", "t.fp", "t.words"), "traits")
+    first = traits.groupBy("words").agg(F.min(F.struct("doc_id", "fp")).alias("t")).select("t.doc_id", "t.fp")
+    nodes = written(first, "texts")
+    gone = traits.select("doc_id").join(nodes, "doc_id", "left_anti")
+    for max_diff, blocks in searches:
+        dropped, met = _fold(nodes, documents, similarity, width, max_diff, blocks)
+        gone, nodes = gone.union(dropped), written(nodes.join(dropped, "doc_id", "left_anti"), "texts")
+    nodes = nodes.join(met, "doc_id", "left_semi")
+    while not dropped.isEmpty():
+        dropped, met = _fold(nodes, documents, similarity, width, max_diff, blocks)
+        gone, nodes = gone.union(dropped), written(nodes.join(met, "doc_id", "left_semi").join(dropped, "doc_id", "left_anti"), "texts")
+    return gone
+
+
+def one_of_each(documents: DataFrame, similarity: float = 0.8, width: int = 5) -> DataFrame:
+    """The documents, with all their columns, without all but one of each group of
+    ``similar_documents``: the one with the smallest doc_id stays. Repeated rows of one
+    doc_id count once; rows with null doc_id stay."""
+    gone = written(similar_documents(documents, similarity, width).select(F.col("doc_id").alias("_gone")), "near-copies")
     kept = documents.join(gone, documents["doc_id"] == F.col("_gone"), "left_anti")
     named = kept.where("doc_id is not null").dropDuplicates(["doc_id"])
     return named.unionByName(kept.where("doc_id is null"))

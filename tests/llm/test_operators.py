@@ -250,6 +250,27 @@ def test_simhash_edges(spark):
     assert sorted((r["doc_id"] or 0) for r in kept.collect()) == [0, 1, 4, 6, 8, 9, 10]
 
 
+def test_near_copies_are_found_and_clean_texts_stay(spark):
+    rng = np.random.default_rng(8)
+    vocabulary = [f"w{i}" for i in range(3000)]
+    rows, alike = [], []
+    for g in range(30):
+        base = rng.choice(vocabulary, 300).tolist()
+        rows.append((100 * g, " ".join(base)))
+        for c in range(1, 4):  # up to 4 edits: at least 0.87 of the five-word shingles agree
+            copy = list(base)
+            for at in rng.choice(300, c + 1, replace=False):
+                copy[at] = "edited"
+            rows.append((100 * g + c, " ".join(copy)))
+            alike.append(100 * g + c)
+        rows.append((100 * g + 50, " ".join(base[:150] + rng.choice(vocabulary, 150).tolist())))  # half shared: stays
+    df = spark.createDataFrame(rows, "doc_id bigint, text string")
+    kept = {r["doc_id"] for r in simhash_gray.one_of_each(df).collect()}
+    assert kept >= {100 * g + e for g in range(30) for e in (0, 50)}
+    assert len(kept & set(alike)) <= 0.05 * len(alike)
+    assert brute.one_per_group([r for r in rows if r[0] in kept]) == sorted(kept)  # no alike pair within reach is left
+
+
 # -- nearest neighbours -----------------------------------------------------------------
 def test_op6_recall(spark, sf_dir):
     rows = pairs(load(spark, sf_dir, "embeddings"), "vec_id", "embedding")
@@ -423,12 +444,12 @@ def test_pipeline(spark, sf_dir):
     docs = load(spark, sf_dir, "documents")
     kept = p.language(spark, docs, sf_dir)
     assert kept.columns == docs.columns
-    groups = {d: c for d, _, c in brute.simhash_components(pairs(kept, "doc_id", "text"), width=5)}
+    groups = brute.one_per_group(pairs(kept, "doc_id", "text"))
     one = p.near_duplicates(spark, kept, sf_dir)
-    assert sorted(r[0] for r in pairs(one, "doc_id")) == sorted(set(groups.values()))
+    assert sorted(r[0] for r in pairs(one, "doc_id")) == groups
     clean = p.decontaminate(spark, one, sf_dir)
     bad = {r["doc_id"] for r in tiling.contaminated(one, load(spark, sf_dir, "benchmark")).collect()}
-    assert sorted(r[0] for r in pairs(clean, "doc_id")) == sorted(set(groups.values()) - bad)
+    assert sorted(r[0] for r in pairs(clean, "doc_id")) == sorted(set(groups) - bad)
     mixed = p.mix(spark, clean, sf_dir)
     assert mixed.columns == docs.columns
     taken = {r["doc_id"]: (r["taken"], r["size"]) for r in mixing.mixed_documents(clean).collect()}
