@@ -24,17 +24,21 @@ def _shrink(edges: DataFrame) -> DataFrame:
     return small.where("a <> b").distinct()
 
 
+def _stars(edges: DataFrame) -> bool:
+    """Whether every node has one smaller neighbour and no larger one, or none smaller."""
+    ends = edges.select(F.col("a").alias("node"), F.lit(1).alias("up"), F.lit(0).alias("down")).union(edges.select("b", F.lit(0), F.lit(1)))
+    per = ends.groupBy("node").agg(F.sum("up").alias("up"), F.max("down").alias("down"))
+    return per.agg(F.count_if((F.col("up") > 1) | ((F.col("up") == 1) & (F.col("down") == 1)))).first()[0] == 0
+
+
 def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
     """``node, root``: for each node of an edge table ``a, b`` (longs, a <> b) the
     smallest node it reaches. Nodes without an edge don't appear; duplicate and reversed
     edges are allowed; an empty table gives no rows."""
     edges = written(edges.where("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct(), "edges")
-    last = None
     for _ in range(max_rounds):
-        seen = edges.agg(F.count("*").alias("n"), F.sum(F.col("b").cast("decimal(38,0)")).alias("s"), F.sum(F.col("a").cast("decimal(38,0)")).alias("t")).first()
-        if seen["n"] == 0 or seen == last:
+        if _stars(edges):
             break
-        last = seen
         edges = written(_shrink(edges), "edges")
     else:
         raise RuntimeError("components did not settle")

@@ -93,13 +93,18 @@ def part_masks(blocks: int, keep: int) -> list[int]:
 
 
 class _Forest:
-    """Labels of the entries, merged in batches; remembers the edges that merged."""
+    """Labels of the entries, merged in batches; remembers the edges that merged.
+    Edges in ``used`` (numbers ``a * n + b``) are left out."""
 
-    def __init__(self, n: int):
+    def __init__(self, n: int, used: np.ndarray | None = None):
         self.label = np.arange(n)
         self.edges: list[np.ndarray] = []
+        self.used = used
 
     def merge(self, a: np.ndarray, b: np.ndarray) -> None:
+        if self.used is not None and len(a):
+            new = ~np.isin(a * len(self.label) + b, self.used)
+            a, b = a[new], b[new]
         while len(a):
             la, lb = self.label[a], self.label[b]
             open_ = la != lb
@@ -196,24 +201,34 @@ class GrayIndex:
         return label
 
 
-def linked_within(bucket: np.ndarray, fps: np.ndarray, max_diff: int, near_first: bool = False) -> np.ndarray:
-    """Fingerprint pairs of a spanning forest of each bucket's links; with ``near_first``
-    shorter links are taken before longer ones (a minimum spanning forest)."""
+def linked_within(bucket: np.ndarray, fps: np.ndarray, max_diff: int, forests: int = 0) -> np.ndarray:
+    """Fingerprint pairs of a spanning forest of each bucket's links. With ``forests``, as
+    many forests without a common edge, each taking links of fewer bits before longer
+    ones: at most ``forests`` times the entries, and a link is left out only if as many
+    separate paths of links no longer than it (up to a bit) join its ends."""
     codes = fps.view(np.uint64)
     order = np.lexsort((gray_rank(codes), bucket))
     bucket, codes = bucket[order], codes[order]
     once = np.concatenate(([True], (bucket[1:] != bucket[:-1]) | (codes[1:] != codes[:-1]))) if len(codes) else np.empty(0, bool)
     bucket, codes = bucket[once], codes[once]
-    index, found = GrayIndex(bucket, codes), _Forest(len(codes))
-    pairs = np.empty((0, 2), np.int64)
-    for most in range(1, max_diff + 1) if near_first else [max_diff]:
-        pairs = index.forest(most, found)
-    return codes.view(np.int64)[pairs]
-
-
-def links(distinct: DataFrame, max_diff: int = 4, blocks: int = 6, split: int = SPLIT, near_first: bool = False) -> DataFrame:
+    index, n = GrayIndex(bucket, codes), len(codes)
+    if not forests:
+        return codes.view(np.int64)[index.forest(max_diff)]
+    every = np.empty((0, 2), np.int64)
+    for _ in range(forests):
+        found, pairs = _Forest(n, every[:, 0] * n + every[:, 1]), every[:0]
+        for most in range(2 - max_diff % 2, max_diff + 1, 2):
+            pairs = index.forest(most, found)
+        every = np.concatenate((every, pairs))
+        if not len(pairs):
+            break
+    return codes.view(np.int64)[every]
+
+
+def links(distinct: DataFrame, max_diff: int = 4, blocks: int = 6, split: int = SPLIT, forests: int = 0) -> DataFrame:
     """``a, b``: links between distinct fingerprints (column ``fp``) whose components are
-    those of all links at ``max_diff`` or fewer bits."""
+    those of all links at ``max_diff`` or fewer bits; with ``forests``, links of as many
+    forests of each bucket."""
     ship_package(distinct.sparkSession)
     masks = part_masks(blocks, blocks - max_diff)
     # a mask's bits of the fingerprint, hashed with the mask's number: equal keys for equal bits
@@ -252,7 +267,7 @@ def links(distinct: DataFrame, max_diff: int = 4, blocks: int = 6, split: int =
                         yield pass_on(passing, piece, done_fps[own])
                     piece = 0
                     done_bucket, done_fps = done_bucket[~own], done_fps[~own]
-                yield tell(linked_within(done_bucket, done_fps, max_diff, near_first))
+                yield tell(linked_within(done_bucket, done_fps, max_diff, forests))
             bucket, fps = bucket[cut:], fps[cut:]
             while len(fps) >= split:
                 passing = last
@@ -268,7 +283,7 @@ def links(distinct: DataFrame, max_diff: int = 4, blocks: int = 6, split: int =
                     yield pass_on(passing, piece, fps[own])
                 bucket, fps = bucket[~own], fps[~own]
             if len(fps):
-                yield tell(linked_within(bucket, fps, max_diff, near_first))
+                yield tell(linked_within(bucket, fps, max_diff, forests))
 
     gray = F.col("fp")
     for shift in (1, 2, 4, 8, 16, 32):
@@ -285,7 +300,7 @@ def links(distinct: DataFrame, max_diff: int = 4, blocks: int = 6, split: int =
         for b in batches:
             for fps in b["fps"]:
                 x = fps.values.to_numpy()
-                yield edges(linked_within(np.zeros(len(x), np.int64), x, max_diff, near_first))
+                yield edges(linked_within(np.zeros(len(x), np.int64), x, max_diff, forests))
 
     return staged.where("a is not null").select("a", "b").union(paired.select("fps").mapInArrow(tidy(second), "a bigint, b bigint"))
 
@@ -313,23 +328,36 @@ def shingle_hashes(text: str | None, width: int = 5) -> np.ndarray:
     return np.unique(np.fromiter(map(xxhash.xxh64_intdigest, grams), np.uint64).view(np.int64))
 
 
-def _traits(documents: DataFrame, width: int) -> DataFrame:
+def word_fingerprint(words: list[bytes], seed: int = 42) -> int:
+    """The fingerprint of the set of words, each counted once; zero without words."""
+    if not words:
+        return 0
+    hashes = np.fromiter((xxhash.xxh64_intdigest(w, seed) for w in set(words)), np.uint64).astype("<u8")
+    ones = np.zeros(64, np.int64)
+    for i in range(0, len(hashes), 1 << 16):
+        ones += np.unpackbits(hashes[i : i + (1 << 16)].view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
+    return int(np.packbits(2 * ones > len(hashes), bitorder="little").view("<u8")[0])
+
+
+def _traits(documents: DataFrame) -> DataFrame:
     """``doc_id, fp, words`` for each row with a doc_id; ``words`` names the word sequence."""
     ship_package(documents.sparkSession)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            texts = b["text"].to_pylist()
-            fps = np.array([fingerprint(t, width) for t in texts], np.uint64)
-            names = [xxhash.xxh3_128_digest(b" ".join((t or "").encode("utf-8", "surrogatepass").lower().split())) for t in texts]
-            yield pa.RecordBatch.from_arrays([b["doc_id"], pa.array(fps.view(np.int64)), pa.array(names, pa.binary())], ["doc_id", "fp", "words"])
+            fps, names = [], []
+            for text in b["text"]:
+                words = (text.as_py() or "").encode("utf-8", "surrogatepass").lower().split()
+                fps.append(word_fingerprint(words))
+                names.append(xxhash.xxh3_128_digest(b" ".join(words)))
+            yield pa.RecordBatch.from_arrays([b["doc_id"], pa.array(np.array(fps, np.uint64).view(np.int64)), pa.array(names, pa.binary())], ["doc_id", "fp", "words"])
 
     named = documents.where("doc_id is not null").select(F.col("doc_id").cast("bigint"), "text")
     return named.mapInArrow(tidy(run), "doc_id bigint, fp bigint, words binary")
 
 
-def _alike(candidates: DataFrame, documents: DataFrame, similarity: float, width: int) -> DataFrame:
-    """The candidate pairs ``a, b`` of doc_ids whose shingle sets reach the Jaccard similarity."""
+def _sets(candidates: DataFrame, documents: DataFrame, width: int) -> DataFrame:
+    """``doc_id, grams``: the shingle set of each document in the candidate pairs."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -339,25 +367,27 @@ def _alike(candidates: DataFrame, documents: DataFrame, similarity: float, width
 
     wanted = candidates.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct()
     texts = documents.select(F.col("doc_id").cast("bigint"), "text").join(wanted, "doc_id", "left_semi")
-    sets = written(texts.mapInArrow(tidy(run), "doc_id bigint, grams array<bigint>"), "shingle-sets").dropDuplicates(["doc_id"])
+    return written(texts.mapInArrow(tidy(run), "doc_id bigint, grams array<bigint>"), "shingle-sets").dropDuplicates(["doc_id"])
+
+
+def _alike(candidates: DataFrame, sets: DataFrame, similarity: float) -> DataFrame:
+    """The candidate pairs ``a, b`` of doc_ids whose shingle sets reach the Jaccard similarity."""
     pairs = candidates.join(sets.select(F.col("doc_id").alias("a"), F.col("grams").alias("x")), "a").join(sets.select(F.col("doc_id").alias("b"), F.col("grams").alias("y")), "b")
     both = F.size(F.array_intersect("x", "y"))
     return pairs.where(both >= similarity * (F.size("x") + F.size("y") - both)).select("a", "b")
 
 
-def _fold(nodes: DataFrame, documents: DataFrame, similarity: float, width: int, max_diff: int, blocks: int) -> tuple[DataFrame, DataFrame]:
-    """Two tables of ``doc_id``: the texts that one search drops, and all that had candidates."""
-    own = nodes.groupBy("fp").agg(F.min("doc_id").alias("first"))
+def _candidates(nodes: DataFrame, max_diff: int, blocks: int, forests: int) -> DataFrame:
+    """Pairs ``a, b`` of doc_ids to be compared: those of one fingerprint with its first,
+    and the first ones of linked fingerprints."""
+    own = written(nodes.groupBy("fp").agg(F.min("doc_id").alias("first")), "own-fingerprints")
     same = nodes.join(own, "fp").where("doc_id <> first").select(F.col("first").alias("a"), F.col("doc_id").alias("b"))
-    near = written(links(own.select("fp"), max_diff, blocks, near_first=True).select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct(), "near-fingerprints")
+    near = links(own.select("fp"), max_diff, blocks, forests=forests).select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct()
     far = near.join(own.select(F.col("fp").alias("a"), F.col("first").alias("p")), "a").join(own.select(F.col("fp").alias("b"), F.col("first").alias("q")), "b").select("p", "q")
-    candidates = written(same.union(far), "candidates")
-    roots = components(_alike(candidates, documents, similarity, width))
-    dropped = written(roots.where("node <> root").select(F.col("node").alias("doc_id")), "dropped")
-    return dropped, candidates.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct()
+    return written(same.union(far), "candidates")
 
 
-def similar_documents(documents: DataFrame, similarity: float = 0.8, width: int = 5, fp_width: int = 2, searches: tuple[tuple[int, int], ...] = ((2, 4), (8, 10))) -> DataFrame:
+def similar_documents(documents: DataFrame, similarity: float = 0.8, width: int = 5, searches: tuple[tuple[int, int], ...] = ((2, 4), (8, 10)), forests: int = 2) -> DataFrame:
     """``doc_id``: all but one of each group of documents alike in their shingles.
 
     Documents of one word sequence are one text, held by its smallest doc_id. Each search
@@ -365,24 +395,34 @@ def similar_documents(documents: DataFrame, similarity: float = 0.8, width: int
     index gives candidate links at ``max_diff`` or fewer bits, those whose sets of
     ``width``-word shingles reach the Jaccard similarity count, and of each component the
     smallest doc_id is left. The first, narrow search folds large groups of copies, so
-    the wide one meets few of them. Fingerprints are made of ``fp_width``-word shingles:
-    an edited word changes fewer of them, so texts alike at five words differ in fewer
-    bits. Candidates are a minimum spanning forest of each bucket, not all its pairs; a
-    link may hide behind two candidates of which one isn't alike, so the wide search is
-    repeated over the texts that had candidates until none goes. Rows with null doc_id
-    take no part.
+    the wide one meets few of them. Fingerprints are made of the set of words: an edited
+    word changes one of them but ``width`` shingles, so texts alike in shingles differ in
+    few bits, and frequent words don't outweigh the rest. Candidates are ``forests``
+    spanning forests of each bucket, not all its pairs; a link may hide behind candidates
+    that aren't alike, so the wide search is repeated over the texts that had candidates
+    until none goes. Rows with null doc_id take no part.
     """
-    traits = written(_traits(documents, fp_width).groupBy("doc_id").agg(F.min(F.struct("words", "fp")).alias("t")).select("doc_id", "t.fp", "t.words"), "traits")
+    traits = written(_traits(documents).groupBy("doc_id").agg(F.min(F.struct("words", "fp")).alias("t")).select("doc_id", "t.fp", "t.words"), "traits")
     first = traits.groupBy("words").agg(F.min(F.struct("doc_id", "fp")).alias("t")).select("t.doc_id", "t.fp")
     nodes = written(first, "texts")
     gone = traits.select("doc_id").join(nodes, "doc_id", "left_anti")
-    for max_diff, blocks in searches:
-        dropped, met = _fold(nodes, documents, similarity, width, max_diff, blocks)
-        gone, nodes = gone.union(dropped), written(nodes.join(dropped, "doc_id", "left_anti"), "texts")
-    nodes = nodes.join(met, "doc_id", "left_semi")
-    while not dropped.isEmpty():
-        dropped, met = _fold(nodes, documents, similarity, width, max_diff, blocks)
-        gone, nodes = gone.union(dropped), written(nodes.join(met, "doc_id", "left_semi").join(dropped, "doc_id", "left_anti"), "texts")
+    sets = None
+    for i, (max_diff, blocks) in enumerate(searches):
+        while True:
+            candidates = _candidates(nodes, max_diff, blocks, forests)
+            if sets is None:  # a repeated search meets no other texts
+                sets = _sets(candidates, documents, width)
+            roots = components(_alike(candidates, sets, similarity))
+            dropped = written(roots.where("node <> root").select(F.col("node").alias("doc_id")), "dropped")
+            gone = gone.union(dropped)
+            left = nodes.join(dropped, "doc_id", "left_anti")
+            if i + 1 < len(searches):
+                break
+            if dropped.isEmpty():
+                return gone
+            met = candidates.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct()
+            nodes = written(left.join(met, "doc_id", "left_semi"), "texts")
+        nodes, sets = written(left, "texts"), None
     return gone
 
 
