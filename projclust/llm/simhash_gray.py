@@ -201,39 +201,56 @@ class GrayIndex:
         return label
 
 
-def linked_within(bucket: np.ndarray, fps: np.ndarray, max_diff: int, forests: int = 0) -> np.ndarray:
+def linked_within(bucket: np.ndarray, fps: np.ndarray, max_diff: int, forests: int = 0, groups: np.ndarray | None = None, names: np.ndarray | None = None) -> np.ndarray:
     """Fingerprint pairs of a spanning forest of each bucket's links. With ``forests``, as
     many forests without a common edge, each taking links of fewer bits before longer
     ones: at most ``forests`` times the entries, and a link is left out only if as many
-    separate paths of links no longer than it (up to a bit) join its ends."""
+    separate paths of links no longer than it (up to a bit) join its ends. Entries of one
+    number in ``groups`` count as joined before the search; with it entries of one
+    fingerprint stay apart, and ``names`` are returned in place of fingerprints."""
     codes = fps.view(np.uint64)
     order = np.lexsort((gray_rank(codes), bucket))
     bucket, codes = bucket[order], codes[order]
+    if groups is not None:
+        return names[order][_forests(bucket, codes, max_diff, forests, groups[order])]
     once = np.concatenate(([True], (bucket[1:] != bucket[:-1]) | (codes[1:] != codes[:-1]))) if len(codes) else np.empty(0, bool)
     bucket, codes = bucket[once], codes[once]
+    return codes.view(np.int64)[_forests(bucket, codes, max_diff, forests)]
+
+
+def _forests(bucket: np.ndarray, codes: np.ndarray, max_diff: int, forests: int, groups: np.ndarray | None = None) -> np.ndarray:
     index, n = GrayIndex(bucket, codes), len(codes)
     if not forests:
-        return codes.view(np.int64)[index.forest(max_diff)]
+        return index.forest(max_diff)
     every = np.empty((0, 2), np.int64)
     for _ in range(forests):
         found, pairs = _Forest(n, every[:, 0] * n + every[:, 1]), every[:0]
+        if groups is not None and n:
+            order = np.lexsort((groups, bucket))
+            new = np.concatenate(([True], (groups[order][1:] != groups[order][:-1]) | (bucket[order][1:] != bucket[order][:-1])))
+            found.label[order] = np.minimum.reduceat(order, np.flatnonzero(new))[np.cumsum(new) - 1]
         for most in range(2 - max_diff % 2, max_diff + 1, 2):
             pairs = index.forest(most, found)
         every = np.concatenate((every, pairs))
         if not len(pairs):
             break
-    return codes.view(np.int64)[every]
+    return every
 
 
 def links(distinct: DataFrame, max_diff: int = 4, blocks: int = 6, split: int = SPLIT, forests: int = 0) -> DataFrame:
     """``a, b``: links between distinct fingerprints (column ``fp``) whose components are
     those of all links at ``max_diff`` or fewer bits; with ``forests``, links of as many
-    forests of each bucket."""
+    forests of each bucket. With columns ``known`` and ``name``, rows of one ``known`` count
+    as joined before, and the links are between names."""
     ship_package(distinct.sparkSession)
     masks = part_masks(blocks, blocks - max_diff)
     # a mask's bits of the fingerprint, hashed with the mask's number: equal keys for equal bits
     keys = F.array(*[F.xxhash64(F.lit(i), F.col("fp").bitwiseAND(F.lit(m - (1 << 64) if m >> 63 else m))) for i, m in enumerate(masks)])
-    filed = distinct.select("fp", F.explode(keys).alias("bucket"))
+    cols = [c for c in ("fp", "known", "name") if c in distinct.columns]
+    filed = distinct.select(*cols, F.explode(keys).alias("bucket"))
+
+    def within(bucket: np.ndarray, rows: np.ndarray) -> np.ndarray:
+        return linked_within(bucket, rows[:, 0].copy(), max_diff, forests, *rows[:, 1:].T)
 
     def edges(pairs: np.ndarray) -> pa.RecordBatch:
         return pa.RecordBatch.from_arrays([pa.array(pairs[:, 0]), pa.array(pairs[:, 1])], ["a", "b"])
@@ -248,10 +265,10 @@ def links(distinct: DataFrame, max_diff: int = 4, blocks: int = 6, split: int =
             return pa.RecordBatch.from_arrays([pa.array(pairs[:, 0]), pa.array(pairs[:, 1]), pa.nulls(n, pa.int64()), pa.nulls(n, pa.int32()), pa.nulls(n, pa.list_(pa.int64()))], ["a", "b", "bucket", "piece", "fps"])
 
         def pass_on(bucket, piece, fps):
-            return pa.RecordBatch.from_arrays([pa.nulls(1, pa.int64()), pa.nulls(1, pa.int64()), pa.array([bucket], pa.int64()), pa.array([piece], pa.int32()), pa.array([fps], pa.list_(pa.int64()))], ["a", "b", "bucket", "piece", "fps"])
+            return pa.RecordBatch.from_arrays([pa.nulls(1, pa.int64()), pa.nulls(1, pa.int64()), pa.array([bucket], pa.int64()), pa.array([piece], pa.int32()), pa.array([fps.ravel()], pa.list_(pa.int64()))], ["a", "b", "bucket", "piece", "fps"])
 
         for b in batches:
-            held.append((b["bucket"].to_numpy(), b["fp"].to_numpy()))
+            held.append((b["bucket"].to_numpy(), np.stack([b[c].to_numpy() for c in cols], 1)))
             size += len(b)
             if size < split:
                 continue
@@ -267,7 +284,7 @@ def links(distinct: DataFrame, max_diff: int = 4, blocks: int = 6, split: int =
                         yield pass_on(passing, piece, done_fps[own])
                     piece = 0
                     done_bucket, done_fps = done_bucket[~own], done_fps[~own]
-                yield tell(linked_within(done_bucket, done_fps, max_diff, forests))
+                yield tell(within(done_bucket, done_fps))
             bucket, fps = bucket[cut:], fps[cut:]
             while len(fps) >= split:
                 passing = last
@@ -283,12 +300,12 @@ def links(distinct: DataFrame, max_diff: int = 4, blocks: int = 6, split: int =
                     yield pass_on(passing, piece, fps[own])
                 bucket, fps = bucket[~own], fps[~own]
             if len(fps):
-                yield tell(linked_within(bucket, fps, max_diff, forests))
+                yield tell(within(bucket, fps))
 
     gray = F.col("fp")
     for shift in (1, 2, 4, 8, 16, 32):
         gray = gray.bitwiseXOR(F.shiftrightunsigned(gray, shift))
-    sorted_ = filed.withColumn("rank", gray).repartition("bucket").sortWithinPartitions("bucket", "rank").select("bucket", "fp")
+    sorted_ = filed.withColumn("rank", gray).repartition("bucket").sortWithinPartitions("bucket", "rank").select("bucket", *cols)
     staged = written(sorted_.mapInArrow(tidy(first), "a bigint, b bigint, bucket bigint, piece int, fps array<bigint>"), "gray-links")
     pieces = staged.where("bucket is not null").select("bucket", "piece", "fps")
     most = pieces.groupBy("bucket").agg((F.max("piece") + 1).alias("n"))
@@ -299,8 +316,8 @@ def links(distinct: DataFrame, max_diff: int = 4, blocks: int = 6, split: int =
     def second(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             for fps in b["fps"]:
-                x = fps.values.to_numpy()
-                yield edges(linked_within(np.zeros(len(x), np.int64), x, max_diff, forests))
+                x = fps.values.to_numpy().reshape(-1, len(cols))
+                yield edges(within(np.zeros(len(x), np.int64), x))
 
     return staged.where("a is not null").select("a", "b").union(paired.select("fps").mapInArrow(tidy(second), "a bigint, b bigint"))
 
@@ -371,59 +388,47 @@ def _sets(candidates: DataFrame, documents: DataFrame, width: int) -> DataFrame:
 
 
 def _alike(candidates: DataFrame, sets: DataFrame, similarity: float) -> DataFrame:
-    """The candidate pairs ``a, b`` of doc_ids whose shingle sets reach the Jaccard similarity."""
-    pairs = candidates.join(sets.select(F.col("doc_id").alias("a"), F.col("grams").alias("x")), "a").join(sets.select(F.col("doc_id").alias("b"), F.col("grams").alias("y")), "b")
-    both = F.size(F.array_intersect("x", "y"))
-    return pairs.where(both >= similarity * (F.size("x") + F.size("y") - both)).select("a", "b")
+    """The candidate pairs whose shingle sets reach the Jaccard similarity."""
+    pairs = candidates.join(sets.select(F.col("doc_id").alias("a"), F.col("grams").alias("_a")), "a").join(sets.select(F.col("doc_id").alias("b"), F.col("grams").alias("_b")), "b")
+    both = F.size(F.array_intersect("_a", "_b"))
+    return pairs.where(both >= similarity * (F.size("_a") + F.size("_b") - both)).select(*candidates.columns)
 
 
 def _candidates(nodes: DataFrame, max_diff: int, blocks: int, forests: int) -> DataFrame:
-    """Pairs ``a, b`` of doc_ids to be compared: those of one fingerprint with its first,
-    and the first ones of linked fingerprints."""
-    own = written(nodes.groupBy("fp").agg(F.min("doc_id").alias("first")), "own-fingerprints")
-    same = nodes.join(own, "fp").where("doc_id <> first").select(F.col("first").alias("a"), F.col("doc_id").alias("b"))
-    near = links(own.select("fp"), max_diff, blocks, forests=forests).select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct()
-    far = near.join(own.select(F.col("fp").alias("a"), F.col("first").alias("p")), "a").join(own.select(F.col("fp").alias("b"), F.col("first").alias("q")), "b").select("p", "q")
-    return written(same.union(far), "candidates")
+    """Pairs of linked nodes of different groups to be compared, ``a, b`` by doc_id and
+    ``x, y`` by group. Of the nodes of one fingerprint and group the first is searched."""
+    own = written(nodes.groupBy("fp", F.col("root").alias("known")).agg(F.min("doc_id").alias("name")), "own-fingerprints")
+    near = links(own, max_diff, blocks, forests=forests).select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct()
+    groups = own.select("name", "known")
+    named = near.join(groups.toDF("a", "x"), "a").join(groups.toDF("b", "y"), "b")
+    return written(named.select("a", "b", "x", "y"), "candidates")
 
 
-def similar_documents(documents: DataFrame, similarity: float = 0.8, width: int = 5, searches: tuple[tuple[int, int], ...] = ((2, 4), (8, 10)), forests: int = 2) -> DataFrame:
+def similar_documents(documents: DataFrame, similarity: float = 0.8, width: int = 5, searches: tuple[tuple[int, int, int], ...] = ((2, 4, 2), (8, 10, 4))) -> DataFrame:
     """``doc_id``: all but one of each group of documents alike in their shingles.
 
-    Documents of one word sequence are one text, held by its smallest doc_id. Each search
-    ``(max_diff, blocks)`` then goes over the texts left by the one before: the Gray-order
-    index gives candidate links at ``max_diff`` or fewer bits, those whose sets of
-    ``width``-word shingles reach the Jaccard similarity count, and of each component the
-    smallest doc_id is left. The first, narrow search folds large groups of copies, so
-    the wide one meets few of them. Fingerprints are made of the set of words: an edited
-    word changes one of them but ``width`` shingles, so texts alike in shingles differ in
-    few bits, and frequent words don't outweigh the rest. Candidates are ``forests``
-    spanning forests of each bucket, not all its pairs; a link may hide behind candidates
-    that aren't alike, so the wide search is repeated over the texts that had candidates
-    until none goes. Rows with null doc_id take no part.
+    Documents of one word sequence are one text, held by its smallest doc_id. In each
+    search ``(max_diff, blocks, forests)`` the Gray-order index gives candidate links at
+    ``max_diff`` or fewer bits between texts not yet of one group; those whose sets of
+    ``width``-word shingles reach the Jaccard similarity join their groups, and in the end
+    of each group the smallest doc_id is left. The first, narrow search joins large groups
+    of copies, so the wide one doesn't look into them. Fingerprints are made of the set of
+    words: an edited word changes one of them but ``width`` shingles, so texts alike in
+    shingles differ in few bits, and frequent words don't outweigh the rest. Candidates
+    are ``forests`` spanning forests of each bucket, not all its pairs; a link is missed
+    if it has more bits than the widest search, or hides, in each bucket where its ends
+    meet, behind as many separate paths of candidates. Rows with null doc_id take no part.
     """
     traits = written(_traits(documents).groupBy("doc_id").agg(F.min(F.struct("words", "fp")).alias("t")).select("doc_id", "t.fp", "t.words"), "traits")
-    first = traits.groupBy("words").agg(F.min(F.struct("doc_id", "fp")).alias("t")).select("t.doc_id", "t.fp")
-    nodes = written(first, "texts")
+    first = traits.groupBy("words").agg(F.min(F.struct("doc_id", "fp")).alias("t"))
+    nodes = written(first.select("t.doc_id", "t.fp", F.col("t.doc_id").alias("root")), "texts")
     gone = traits.select("doc_id").join(nodes, "doc_id", "left_anti")
-    sets = None
-    for i, (max_diff, blocks) in enumerate(searches):
-        while True:
-            candidates = _candidates(nodes, max_diff, blocks, forests)
-            if sets is None:  # a repeated search meets no other texts
-                sets = _sets(candidates, documents, width)
-            roots = components(_alike(candidates, sets, similarity))
-            dropped = written(roots.where("node <> root").select(F.col("node").alias("doc_id")), "dropped")
-            gone = gone.union(dropped)
-            left = nodes.join(dropped, "doc_id", "left_anti")
-            if i + 1 < len(searches):
-                break
-            if dropped.isEmpty():
-                return gone
-            met = candidates.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct()
-            nodes = written(left.join(met, "doc_id", "left_semi"), "texts")
-        nodes, sets = written(left, "texts"), None
-    return gone
+    for max_diff, blocks, forests in searches:
+        candidates = _candidates(nodes, max_diff, blocks, forests)
+        joined = _alike(candidates, _sets(candidates, documents, width), similarity)
+        roots = components(joined.select(F.col("x").alias("a"), F.col("y").alias("b"))).select(F.col("node").alias("root"), F.col("root").alias("_least"))
+        nodes = written(nodes.join(roots, "root", "left").select("doc_id", "fp", F.coalesce("_least", "root").alias("root")), "texts")
+    return gone.union(nodes.where("doc_id <> root").select("doc_id"))
 
 
 def one_of_each(documents: DataFrame, similarity: float = 0.8, width: int = 5) -> DataFrame:
