@@ -362,15 +362,16 @@ def _traits(documents: DataFrame) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            fps, names = [], []
+            fps, seconds, names = [], [], []
             for text in b["text"]:
                 words = (text.as_py() or "").encode("utf-8", "surrogatepass").lower().split()
                 fps.append(word_fingerprint(words))
+                seconds.append(fingerprint(text.as_py(), 2))
                 names.append(xxhash.xxh3_128_digest(b" ".join(words)))
-            yield pa.RecordBatch.from_arrays([b["doc_id"], pa.array(np.array(fps, np.uint64).view(np.int64)), pa.array(names, pa.binary())], ["doc_id", "fp", "words"])
+            yield pa.RecordBatch.from_arrays([b["doc_id"], pa.array(np.array(fps, np.uint64).view(np.int64)), pa.array(np.array(seconds, np.uint64).view(np.int64)), pa.array(names, pa.binary())], ["doc_id", "fp", "fp2", "words"])
 
     named = documents.where("doc_id is not null").select(F.col("doc_id").cast("bigint"), "text")
-    return named.mapInArrow(tidy(run), "doc_id bigint, fp bigint, words binary")
+    return named.mapInArrow(tidy(run), "doc_id bigint, fp bigint, fp2 bigint, words binary")
 
 
 def _sets(candidates: DataFrame, documents: DataFrame, width: int) -> DataFrame:
@@ -404,30 +405,31 @@ def _candidates(nodes: DataFrame, max_diff: int, blocks: int, forests: int) -> D
     return written(named.select("a", "b", "x", "y"), "candidates")
 
 
-def similar_documents(documents: DataFrame, similarity: float = 0.8, width: int = 5, searches: tuple[tuple[int, int, int], ...] = ((2, 4, 2), (8, 10, 4))) -> DataFrame:
+def similar_documents(documents: DataFrame, similarity: float = 0.8, width: int = 5, searches: tuple[tuple[str, int, int, int], ...] = (("fp", 2, 4, 2), ("fp2", 2, 4, 2), ("fp", 8, 10, 4))) -> DataFrame:
     """``doc_id``: all but one of each group of documents alike in their shingles.
 
     Documents of one word sequence are one text, held by its smallest doc_id. In each
-    search ``(max_diff, blocks, forests)`` the Gray-order index gives candidate links at
+    search ``(column, max_diff, blocks, forests)`` the Gray-order index gives candidate links at
     ``max_diff`` or fewer bits between texts not yet of one group; those whose sets of
     ``width``-word shingles reach the Jaccard similarity join their groups, and in the end
     of each group the smallest doc_id is left. The first, narrow search joins large groups
     of copies, so the wide one doesn't look into them. Fingerprints are made of the set of
     words: an edited word changes one of them but ``width`` shingles, so texts alike in
-    shingles differ in few bits, and frequent words don't outweigh the rest. Candidates
+    shingles differ in few bits, and frequent words don't outweigh the rest; ``fp2``, of
+    two-word shingles with repeats, serves long texts of few distinct words. Candidates
     are ``forests`` spanning forests of each bucket, not all its pairs; a link is missed
     if it has more bits than the widest search, or hides, in each bucket where its ends
     meet, behind as many separate paths of candidates. Rows with null doc_id take no part.
     """
-    traits = written(_traits(documents).groupBy("doc_id").agg(F.min(F.struct("words", "fp")).alias("t")).select("doc_id", "t.fp", "t.words"), "traits")
-    first = traits.groupBy("words").agg(F.min(F.struct("doc_id", "fp")).alias("t"))
-    nodes = written(first.select("t.doc_id", "t.fp", F.col("t.doc_id").alias("root")), "texts")
+    traits = written(_traits(documents).groupBy("doc_id").agg(F.min(F.struct("words", "fp", "fp2")).alias("t")).select("doc_id", "t.fp", "t.fp2", "t.words"), "traits")
+    first = traits.groupBy("words").agg(F.min(F.struct("doc_id", "fp", "fp2")).alias("t"))
+    nodes = written(first.select("t.doc_id", "t.fp", "t.fp2", F.col("t.doc_id").alias("root")), "texts")
     gone = traits.select("doc_id").join(nodes, "doc_id", "left_anti")
-    for max_diff, blocks, forests in searches:
-        candidates = _candidates(nodes, max_diff, blocks, forests)
+    for by, max_diff, blocks, forests in searches:
+        candidates = _candidates(nodes.select("doc_id", "root", F.col(by).alias("fp")), max_diff, blocks, forests)
         joined = _alike(candidates, _sets(candidates, documents, width), similarity)
         roots = components(joined.select(F.col("x").alias("a"), F.col("y").alias("b"))).select(F.col("node").alias("root"), F.col("root").alias("_least"))
-        nodes = written(nodes.join(roots, "root", "left").select("doc_id", "fp", F.coalesce("_least", "root").alias("root")), "texts")
+        nodes = written(nodes.join(roots, "root", "left").select("doc_id", "fp", "fp2", F.coalesce("_least", "root").alias("root")), "texts")
     return gone.union(nodes.where("doc_id <> root").select("doc_id"))
 
 
