@@ -34,7 +34,7 @@ from itertools import combinations
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from projclust.llm.components import components
@@ -362,16 +362,15 @@ def _traits(documents: DataFrame) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            fps, seconds, names = [], [], []
+            fps, names = [], []
             for text in b["text"]:
                 words = (text.as_py() or "").encode("utf-8", "surrogatepass").lower().split()
                 fps.append(word_fingerprint(words))
-                seconds.append(fingerprint(text.as_py(), 2))
                 names.append(xxhash.xxh3_128_digest(b" ".join(words)))
-            yield pa.RecordBatch.from_arrays([b["doc_id"], pa.array(np.array(fps, np.uint64).view(np.int64)), pa.array(np.array(seconds, np.uint64).view(np.int64)), pa.array(names, pa.binary())], ["doc_id", "fp", "fp2", "words"])
+            yield pa.RecordBatch.from_arrays([b["doc_id"], pa.array(np.array(fps, np.uint64).view(np.int64)), pa.array(names, pa.binary())], ["doc_id", "fp", "words"])
 
     named = documents.where("doc_id is not null").select(F.col("doc_id").cast("bigint"), "text")
-    return named.mapInArrow(tidy(run), "doc_id bigint, fp bigint, fp2 bigint, words binary")
+    return named.mapInArrow(tidy(run), "doc_id bigint, fp bigint, words binary")
 
 
 def _sets(candidates: DataFrame, documents: DataFrame, width: int) -> DataFrame:
@@ -395,41 +394,111 @@ def _alike(candidates: DataFrame, sets: DataFrame, similarity: float) -> DataFra
     return pairs.where(both >= similarity * (F.size("_a") + F.size("_b") - both)).select(*candidates.columns)
 
 
-def _candidates(nodes: DataFrame, max_diff: int, blocks: int, forests: int) -> DataFrame:
-    """Pairs of linked nodes of different groups to be compared, ``a, b`` by doc_id and
-    ``x, y`` by group. Of the nodes of one fingerprint and group the first is searched."""
-    own = written(nodes.groupBy("fp", F.col("root").alias("known")).agg(F.min("doc_id").alias("name")), "own-fingerprints")
-    near = links(own, max_diff, blocks, forests=forests).select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct()
-    groups = own.select("name", "known")
-    named = near.join(groups.toDF("a", "x"), "a").join(groups.toDF("b", "y"), "b")
-    return written(named.select("a", "b", "x", "y"), "candidates")
+def _fingerprint_pairs(nodes: DataFrame, max_diff: int = 2, blocks: int = 4) -> DataFrame:
+    """``a, b``: documents to be compared: of each fingerprint the smallest doc_id with all
+    others of it, and with those of linked fingerprints."""
+    own = written(nodes.groupBy("fp").agg(F.min("doc_id").alias("name")), "own-fingerprints")
+    near = links(own.select("fp"), max_diff, blocks).join(own.toDF("a", "_a"), "a").join(own.toDF("b", "_b"), "b").select("_a", "_b")
+    same = nodes.join(own, "fp").where("doc_id <> name").select("doc_id", "name")
+    return near.union(same).select(F.greatest("_a", "_b").alias("a"), F.least("_a", "_b").alias("b")).distinct()
 
 
-def similar_documents(documents: DataFrame, similarity: float = 0.8, width: int = 5, searches: tuple[tuple[str, int, int, int], ...] = (("fp", 2, 4, 2), ("fp2", 2, 4, 2), ("fp", 8, 10, 4))) -> DataFrame:
+def _join_groups(nodes: DataFrame, pairs: DataFrame, documents: DataFrame, similarity: float, width: int) -> DataFrame:
+    """The nodes with the groups joined of all ``pairs`` that reach the similarity."""
+    pairs = written(pairs, "candidates")
+    alike = _alike(pairs, _sets(pairs, documents, width), similarity)
+    groups = nodes.select("doc_id", "root")
+    edges = alike.join(groups.toDF("a", "x"), "a").join(groups.toDF("b", "y"), "b").select(F.col("x").alias("a"), F.col("y").alias("b"))
+    roots = components(edges).select(F.col("node").alias("root"), F.col("root").alias("_least"))
+    return written(nodes.join(roots, "root", "left").select("doc_id", "fp", F.coalesce("_least", "root").alias("root")), "texts")
+
+
+def prefix(grams: np.ndarray, similarity: float, common: np.ndarray) -> np.ndarray:
+    """The first shingles of a set in one order of all shingles, as many as must hold one
+    of any set alike: two sets alike share ``similarity`` of the larger, so at most the
+    rest comes before the first shared one. Shingles in ``common`` (sorted) come last."""
+    late = np.zeros(len(grams), bool)
+    if len(common):
+        late = common[np.minimum(np.searchsorted(common, grams), len(common) - 1)] == grams
+    ordered = np.concatenate((grams[~late], grams[late]))
+    return ordered[: len(grams) - int(np.ceil(similarity * len(grams) - 1e-6)) + 1]
+
+
+def _common(texts: DataFrame, width: int, least: int = 3, most: int = 500_000) -> np.ndarray:
+    """Shingles in several texts of an eighth of them. They only set the order."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            grams = [shingle_hashes(text.as_py(), width) for text in b["text"]]
+            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate([*grams, np.empty(0, np.int64)]))], ["gram"])
+
+    grams = texts.where(F.pmod(F.xxhash64("doc_id"), F.lit(8)) == 0).select("text").mapInArrow(tidy(run), "gram bigint")
+    counted = grams.groupBy("gram").agg(F.count("*").alias("n")).where(F.col("n") >= least)
+    return np.sort(counted.orderBy(F.desc("n"), "gram").limit(most).select("gram").toArrow()["gram"].to_numpy())
+
+
+def _shared_prefixes(texts: DataFrame, similarity: float, width: int) -> DataFrame:
+    """``gram, doc_id, at, size`` and ``doc0, at0, size0``: the prefix shingles that several
+    texts have, their place in the ordered set, and one text of each shingle."""
+    common = texts.sparkSession.sparkContext.broadcast(_common(texts, width))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            held = [np.empty((4, 0), np.int64)]
+            for doc_id, text in zip(b["doc_id"].to_pylist(), b["text"], strict=True):
+                grams = shingle_hashes(text.as_py(), width)
+                if len(grams):
+                    first = prefix(grams, similarity, common.value)
+                    n = len(first)
+                    held.append(np.stack((first, np.full(n, doc_id), np.arange(n), np.full(n, len(grams)))))
+            gram, doc_ids, at, size = np.concatenate(held, 1)
+            yield pa.RecordBatch.from_arrays([pa.array(gram), pa.array(doc_ids), pa.array(at.astype(np.int32)), pa.array(size.astype(np.int32))], ["gram", "doc_id", "at", "size"])
+
+    filed = texts.select("doc_id", "text").mapInArrow(tidy(run), "gram bigint, doc_id bigint, at int, size int")
+    of = Window.partitionBy("gram")
+    least, greatest = F.min(F.struct("doc_id", "at", "size")).over(of).alias("t"), F.max("doc_id").over(of).alias("_last")
+    shared = filed.select("*", least, greatest).where("t.doc_id <> _last")
+    return written(shared.select("gram", "doc_id", "at", "size", F.col("t.doc_id").alias("doc0"), F.col("t.at").alias("at0"), F.col("t.size").alias("size0")), "prefixes")
+
+
+def _reach(at: str, size: str, at2: str, size2: str, similarity: float) -> F.Column:
+    """Whether sets that share their shingles at these places, and none before, can share
+    enough: the rest of the shorter tail must do."""
+    both = F.least(F.col(size) - F.col(at), F.col(size2) - F.col(at2))
+    return both + F.lit(1e-6) >= F.lit(similarity / (1 + similarity)) * (F.col(size) + F.col(size2))
+
+
+def similar_documents(documents: DataFrame, similarity: float = 0.8, width: int = 5) -> DataFrame:
     """``doc_id``: all but one of each group of documents alike in their shingles.
 
-    Documents of one word sequence are one text, held by its smallest doc_id. In each
-    search ``(column, max_diff, blocks, forests)`` the Gray-order index gives candidate links at
-    ``max_diff`` or fewer bits between texts not yet of one group; those whose sets of
-    ``width``-word shingles reach the Jaccard similarity join their groups, and in the end
-    of each group the smallest doc_id is left. The first, narrow search joins large groups
-    of copies, so the wide one doesn't look into them. Fingerprints are made of the set of
-    words: an edited word changes one of them but ``width`` shingles, so texts alike in
-    shingles differ in few bits, and frequent words don't outweigh the rest; ``fp2``, of
-    two-word shingles with repeats, serves long texts of few distinct words. Candidates
-    are ``forests`` spanning forests of each bucket, not all its pairs; a link is missed
-    if it has more bits than the widest search, or hides, in each bucket where its ends
-    meet, behind as many separate paths of candidates. Rows with null doc_id take no part.
+    Documents of one word sequence are one text, held by its smallest doc_id. Groups are
+    the components of all pairs of texts whose sets of ``width``-word shingles reach the
+    Jaccard similarity; of each the smallest doc_id is left. Two quick searches join most
+    copies: texts whose fingerprints (of the set of words) differ in at most 2 bits, then
+    the texts of each shared prefix shingle with one of them. What they miss is found by
+    the third, which is exact: each text is filed under its prefix shingles (``prefix``),
+    of which any text alike has one, and all pairs met there of texts not yet of one group
+    are compared, unless their sizes and places rule them out. Rows with null doc_id take
+    no part.
     """
-    traits = written(_traits(documents).groupBy("doc_id").agg(F.min(F.struct("words", "fp", "fp2")).alias("t")).select("doc_id", "t.fp", "t.fp2", "t.words"), "traits")
-    first = traits.groupBy("words").agg(F.min(F.struct("doc_id", "fp", "fp2")).alias("t"))
-    nodes = written(first.select("t.doc_id", "t.fp", "t.fp2", F.col("t.doc_id").alias("root")), "texts")
+    traits = written(_traits(documents).groupBy("doc_id").agg(F.min(F.struct("words", "fp")).alias("t")).select("doc_id", "t.fp", "t.words"), "traits")
+    first = traits.groupBy("words").agg(F.min(F.struct("doc_id", "fp")).alias("t"))
+    nodes = written(first.select("t.doc_id", "t.fp", F.col("t.doc_id").alias("root")), "texts")
     gone = traits.select("doc_id").join(nodes, "doc_id", "left_anti")
-    for by, max_diff, blocks, forests in searches:
-        candidates = _candidates(nodes.select("doc_id", "root", F.col(by).alias("fp")), max_diff, blocks, forests)
-        joined = _alike(candidates, _sets(candidates, documents, width), similarity)
-        roots = components(joined.select(F.col("x").alias("a"), F.col("y").alias("b"))).select(F.col("node").alias("root"), F.col("root").alias("_least"))
-        nodes = written(nodes.join(roots, "root", "left").select("doc_id", "fp", "fp2", F.coalesce("_least", "root").alias("root")), "texts")
+    texts = documents.select(F.col("doc_id").cast("bigint"), "text").join(nodes.select("doc_id"), "doc_id", "left_semi")
+    nodes = _join_groups(nodes, _fingerprint_pairs(nodes), documents, similarity, width)
+
+    filed = _shared_prefixes(texts, similarity, width)
+    groups = nodes.select("doc_id", "root")
+    star = filed.where(F.col("doc_id") != F.col("doc0")).where(_reach("at", "size", "at0", "size0", similarity)).select(F.col("doc_id").alias("a"), F.col("doc0").alias("b")).distinct()
+    star = star.join(groups.toDF("a", "x"), "a").join(groups.toDF("b", "y"), "b").where("x <> y").select("a", "b")
+    nodes = _join_groups(nodes, star, documents, similarity, width)
+
+    rows = filed.select("gram", "doc_id", "at", "size").join(nodes.select("doc_id", "root"), "doc_id")
+    other = rows.select(*[F.col(c).alias(f"{c}2") for c in rows.columns])
+    met = (F.col("gram") == F.col("gram2")) & (F.col("doc_id") > F.col("doc_id2")) & (F.col("root") != F.col("root2"))
+    every = rows.join(other.hint("merge"), met & _reach("at", "size", "at2", "size2", similarity))
+    nodes = _join_groups(nodes, every.select(F.col("doc_id").alias("a"), F.col("doc_id2").alias("b")).distinct(), documents, similarity, width)
     return gone.union(nodes.where("doc_id <> root").select("doc_id"))
 
 

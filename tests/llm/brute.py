@@ -84,6 +84,21 @@ def one_per_group(docs, searches=(2, 8)):
     return left
 
 
+def one_per_alike_group(docs):
+    """doc_ids left when each group alike in five-word shingles keeps its smallest: all
+    pairs compared by their shingles alone."""
+    words = {d: tuple(WORD.findall((t or "").encode().lower())) for d, t in docs}
+    left = sorted({w: d for d, w in sorted(words.items(), reverse=True)}.values())
+    grams = {d: {w[i : i + 5] for i in range(max(1, len(w) - 4))} if (w := words[d]) else set() for d in left}
+    root = {d: d for d in left}
+    for i, a in enumerate(left):
+        for b in left[i + 1 :]:
+            if root[a] != root[b] and len(grams[a] & grams[b]) >= 0.8 * len(grams[a] | grams[b]):
+                x, y = root[a], root[b]
+                root = {d: min(x, y) if r in (x, y) else r for d, r in root.items()}
+    return [d for d in left if root[d] == d]
+
+
 def nearest(rows, k=20):
     good = [(i, np.array(v, float)) for i, v in rows if i is not None and v is not None and len(v) and all(x is not None for x in v) and np.isfinite(np.array(v, float)).all() and np.array(v, float).any()]
     ids = np.array([i for i, _ in good])

@@ -271,6 +271,35 @@ def test_near_copies_are_found_and_clean_texts_stay(spark):
     assert brute.one_per_group([r for r in rows if r[0] in kept]) == sorted(kept)  # no alike pair within reach is left
 
 
+def test_every_pair_alike_in_shingles_is_reached(spark):
+    """Copies with text appended or cut off differ in many bits of any fingerprint."""
+    rng = np.random.default_rng(9)
+    vocabulary = [f"w{i}" for i in range(5000)]
+    rows = []
+    for g, length in enumerate([12, 40, 150, 300, 600, 2000] * 6):
+        base = rng.choice(vocabulary, length).tolist()
+        rows.append((10 * g, " ".join(base)))
+        rows.append((10 * g + 1, " ".join(base + rng.choice(vocabulary, length // 5 - 1).tolist())))
+        rows.append((10 * g + 2, " ".join(base[: length - length // 7])))
+        rows.append((10 * g + 3, " ".join(rng.choice(vocabulary, length // 3).tolist() + base)))  # too much: stays
+    df = spark.createDataFrame(rows, "doc_id bigint, text string").repartition(3)
+    kept = sorted(r["doc_id"] for r in simhash_gray.one_of_each(df).collect())
+    assert kept == brute.one_per_alike_group(rows)
+    assert len(kept) < 0.7 * len(rows)
+
+
+def test_prefixes_of_alike_sets_meet():
+    rng = np.random.default_rng(10)
+    common = np.sort(rng.choice(1000, 200, replace=False))
+    for _ in range(300):
+        n = int(rng.integers(1, 60))
+        a = np.sort(rng.choice(1000, n, replace=False))
+        b = np.unique(np.concatenate((a[rng.random(n) < 0.9], rng.choice(1000, n // 9))))
+        both = len(np.intersect1d(a, b))
+        if both and both >= 0.8 * len(np.union1d(a, b)):
+            assert len(np.intersect1d(*(simhash_gray.prefix(x, 0.8, common) for x in (a, b))))
+
+
 # -- nearest neighbours -----------------------------------------------------------------
 def test_op6_recall(spark, sf_dir):
     rows = pairs(load(spark, sf_dir, "embeddings"), "vec_id", "embedding")
