@@ -288,6 +288,25 @@ def test_every_pair_alike_in_shingles_is_reached(spark):
     assert len(kept) < 0.7 * len(rows)
 
 
+def test_alike_pairs_among_many_false_links(spark):
+    """Reordered lines of one template have one word set: all are linked by fingerprints,
+    few are alike."""
+    rng = np.random.default_rng(11)
+    lines = [[f"l{i}w{k}" for k in range(6)] for i in range(40)]
+    rows = []
+    for i in range(120):
+        order = rng.permutation(40)
+        rows.append((2 * i, " ".join(w for at in order for w in lines[at])))
+        if i % 3 == 0:  # two lines of the same order changed places
+            order[[10, 30]] = order[[30, 10]]
+            rows.append((2 * i + 1, " ".join(w for at in order for w in lines[at])))
+    rows = [(rows[at][0], rows[k][1]) for k, at in enumerate(rng.permutation(len(rows)))]
+    df = spark.createDataFrame(rows, "doc_id bigint, text string").repartition(3)
+    kept = sorted(r["doc_id"] for r in simhash_gray.one_of_each(df).collect())
+    assert kept == brute.one_per_alike_group(rows)
+    assert len(rows) - 50 < len(kept) < len(rows)
+
+
 def test_prefixes_of_alike_sets_meet():
     rng = np.random.default_rng(10)
     common = np.sort(rng.choice(1000, 200, replace=False))
