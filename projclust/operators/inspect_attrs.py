@@ -12,7 +12,7 @@ from projclust.functions.stats import bins_cuberoot, expected_given, is_signific
 from projclust.operators.cores import cover_count, first_cover
 from projclust.operators.hist import collected_by
 from projclust.operators.intervals import Interval, relevant_intervals
-from projclust.operators.support import inside
+from projclust.operators.support import WORD_BITS, word_columns
 
 
 @dataclass(frozen=True)
@@ -66,26 +66,26 @@ def prove_and_tighten(rows: DataFrame, attrs: list[str], proposals: list[Proposa
     """
     if not own_attrs:
         return {}
-    by: dict[int, list[Proposal]] = {c: [p for p in proposals if p.cluster == c][:60] for c in own_attrs}
-    bits = F.lit(0).cast("bigint")
+    by: dict[int, list[Proposal]] = {c: [p for p in proposals if p.cluster == c] for c in own_attrs}
+    n_words = max(1, *(-(-len(ps) // WORD_BITS) for ps in by.values()))
+    words = [F.lit(0).cast("bigint")] * n_words
     for c, ps in by.items():
-        own = F.lit(0).cast("bigint")
-        for k, p in enumerate(ps):
-            own = own + F.when(inside(p.interval, attrs), F.lit(1 << k)).otherwise(F.lit(0)).cast("bigint")
-        if ps:
-            bits = F.when(F.col("cluster") == c, own).otherwise(bits)
+        for w, own in enumerate(word_columns([p.interval for p in ps], attrs) if ps else []):
+            words[w] = F.when(F.col("cluster") == c, own).otherwise(words[w])
+    names = [f"w{w}" for w in range(n_words)]
     used = sorted(set().union(*own_attrs.values(), (p.interval.attr for p in proposals)))
     stats = [f(attrs[a]).alias(f"{k}_{a}") for a in used for k, f in (("lo", F.min), ("hi", F.max))]
-    groups = rows.where("cluster >= 0").groupBy("cluster", bits.alias("bits")).agg(F.count("*").alias("n"), *stats).collect()
+    groups = rows.where("cluster >= 0").groupBy("cluster", *[w.alias(name) for w, name in zip(words, names, strict=True)]).agg(F.count("*").alias("n"), *stats).collect()
     out: dict[int, dict[int, tuple[float, float]]] = {}
     for c, attrs_of in own_attrs.items():
         mine = [g for g in groups if g["cluster"] == c]
         if not mine:
             continue
+        held = [sum(g[name] << (WORD_BITS * w) for w, name in enumerate(names)) for g in mine]
         taken, mask = set(attrs_of), 0
         for k, p in enumerate(by[c]):
-            base = sum(g["n"] for g in mine if g["bits"] & mask == mask)
-            now = sum(g["n"] for g in mine if g["bits"] & (mask | 1 << k) == mask | 1 << k)
+            base = sum(g["n"] for g, bits in zip(mine, held, strict=True) if bits & mask == mask)
+            now = sum(g["n"] for g, bits in zip(mine, held, strict=True) if bits & (mask | 1 << k) == mask | 1 << k)
             if not prove or is_significant(now, expected_given(base, p.interval.width), alpha, theta, method):
                 taken.add(p.interval.attr)
                 mask |= 1 << k

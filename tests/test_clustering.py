@@ -299,3 +299,15 @@ def test_inspection_finds_what_the_core_lacks(base):
     assert set(boxes[0]) == {0, 1, 2}
     kept = A.prove_and_tighten(rows, spec.attrs, found, {0: {0}}, 1e-2, 1e9)
     assert set(kept[0]) == {0}
+
+
+def test_a_cluster_keeps_more_proposals_than_one_word_holds(spark):
+    rng = np.random.default_rng(3)
+    attrs = [f"x{i}" for i in range(70)]
+    x = rng.uniform(0.3, 0.4, (400, len(attrs)))
+    rows = spark.createDataFrame([(0, *map(float, r)) for r in x], "cluster int, " + ", ".join(f"{a} double" for a in attrs))
+    found = A.propose(A.cluster_histograms(rows, attrs, {0: 10}), {0: {0}})
+    assert len(found) == 69
+    for prove in (True, False):
+        boxes = A.prove_and_tighten(rows, attrs, found, {0: {0}}, 1e-2, 0.35, prove)
+        assert {a: b for a, b in boxes[0].items()} == {a: (x[:, a].min(), x[:, a].max()) for a in range(70)}
