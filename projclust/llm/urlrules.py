@@ -15,7 +15,7 @@ rule fits is allowed.
 Edge cases: a null URL, or one without ``://``, has empty host and path, fits no
 host/path rule and is allowed; empty tables give no rows; repeated rows are judged each;
 extra columns are ignored. The rule set is broadcast; more than ``MAX_RULE_BYTES`` of
-rules are run in slices, each a pass over the decisions so far.
+rules are refused with an error, and slicing them is left to the caller.
 """
 
 from __future__ import annotations
