@@ -29,12 +29,11 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-import pyarrow.compute as pc
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from projclust.llm.store import tidy
-from projclust.session import ship_package
+from projclust.session import ship_package, written
 
 ORDER = 5
 TRAIN_CHARS = 6_000_000
@@ -142,64 +141,20 @@ class Model:
         return out + count[open_] @ (add[open_] + self.unseen)
 
 
-def fit(counts: dict[str, list[tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]]], languages: list[str]) -> Model:
-    """From raw counts: per language and order (gram, context, lower-order gram, count)."""
-    order = ORDER
-    hashes, logp, context, back = [], [], [np.empty(0, np.uint64)], [np.empty((0, len(languages)), np.float32)]
-    per = {}
-    for lang in languages:
-        rows = counts[lang]
-        for k in range(order):
-            gram, ctx, low, n = rows[k]
-            if k < order - 1:  # below the top: in how many contexts an n-gram occurs
-                higher_low = np.sort(rows[k + 1][2])
-                n = np.searchsorted(higher_low, gram, "right") - np.searchsorted(higher_low, gram, "left")
-            n = n.astype(np.float64)
-            ones, twos = (n == 1).sum(), (n == 2).sum()
-            discount = ones / (ones + 2 * twos) if ones and twos else 0.5
-            by, at = np.unique(ctx, return_inverse=True)
-            total = np.bincount(at, n, len(by))
-            weight = np.bincount(at, np.minimum(n, discount), len(by)) / np.maximum(total, 1e-12)
-            per[lang, k] = gram, low, by, np.where(total > 0, weight, 1.0), np.maximum(n - discount, 0) / np.maximum(total[at], 1e-12), at
-    alphabet = max(2, len(np.unique(np.concatenate([per[x, 0][0] for x in languages]))) + 1)
-    lower: np.ndarray | None = None
-    for k in range(order):
-        union, first = np.unique(np.concatenate([per[x, k][0] for x in languages]), return_index=True)
-        lows = np.concatenate([per[x, k][1] for x in languages])[first]
-        ctxs = np.concatenate([per[x, k][2][per[x, k][5]] for x in languages])[first]
-        prob = np.zeros((len(union), len(languages)))
-        weights = np.ones((0, len(languages)))
-        cu = np.unique(np.concatenate([per[x, k][2] for x in languages]))
-        weights = np.ones((len(cu), len(languages)))
-        for j, x in enumerate(languages):
-            gram, _, by, w, p, _ = per[x, k]
-            prob[np.searchsorted(union, gram), j] = p
-            weights[np.searchsorted(cu, by), j] = w
-        base = np.full((len(union), len(languages)), 1 / alphabet) if lower is None else lower[np.searchsorted(hashes[-1], lows)]
-        prob += weights[np.searchsorted(cu, ctxs)] * base
-        hashes.append(union)
-        logp.append(np.maximum(np.log(np.maximum(prob, 1e-30)), _FLOOR).astype(np.float32))
-        if k:
-            context.append(cu)
-            back.append(np.log(np.maximum(weights, 1e-9)).astype(np.float32))
-        else:
-            unseen = np.log(np.maximum(weights[0] / alphabet, 1e-9)).astype(np.float32)
-        lower = prob
-    return Model(languages, hashes, logp, context, back, unseen)
-
-
-def _counts(rows: DataFrame) -> DataFrame:
-    """``lang, k, gram, ctx, low, n`` summed over all rows."""
+def _counts(rows: DataFrame, languages: list[str]) -> DataFrame:
+    """``k, gram, ctx, low, n``: the n-grams of each order with the hashes of their context
+    and of the n-gram one shorter, and how often each language has them."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: dict[tuple[str, int], list[np.ndarray]] = {}
+        held: dict[tuple[int, int], list[np.ndarray]] = {}
         size = 0
 
         def out() -> Iterator[pa.RecordBatch]:
             for (lang, k), parts in held.items():
                 rec = np.concatenate(parts)
                 gram, first, n = np.unique(rec[:, 0], return_index=True, return_counts=True)
-                yield pa.RecordBatch.from_arrays([pa.array([lang] * len(gram)), pa.array(np.full(len(gram), k, np.int32)), *(pa.array(x.astype(np.int64)) for x in (gram.view(np.int64), rec[first, 1].view(np.int64), rec[first, 2].view(np.int64), n))], ["lang", "k", "gram", "ctx", "low", "n"])
+                columns = [np.full(len(gram), lang, np.int32), np.full(len(gram), k, np.int32), *(x.view(np.int64) for x in (gram, rec[first, 1], rec[first, 2])), n.astype(np.int64)]
+                yield pa.RecordBatch.from_arrays([pa.array(np.ascontiguousarray(x)) for x in columns], ["lang", "k", "gram", "ctx", "low", "n"])
             held.clear()
 
         for b in batches:
@@ -207,17 +162,79 @@ def _counts(rows: DataFrame) -> DataFrame:
                 a = code_points(text)
                 if len(a) < 2:
                     continue
-                x, at, before = _mixed(a), slice(1, len(a)), slice(0, len(a) - 1)
-                for k in range(ORDER):
-                    held.setdefault((lang, k), []).append(np.stack((_gram_at(x, at, k + 1), _gram_at(x, before, k), _gram_at(x, at, k)), 1))
-                size += len(a)
-                if size > 1_500_000:
-                    yield from out()
-                    size = 0
+                j = languages.index(lang)
+                for i in range(0, len(a), SLICE):
+                    x = _mixed(a[max(0, i - ORDER) : i + SLICE])
+                    skip = min(i, ORDER) or 1
+                    at, before = slice(skip, len(x) - ORDER), slice(skip - 1, len(x) - ORDER - 1)
+                    for k in range(ORDER):
+                        held.setdefault((j, k), []).append(np.stack((_gram_at(x, at, k + 1), _gram_at(x, before, k), _gram_at(x, at, k)), 1))
+                    size += len(x)
+                    if size > 1_500_000:
+                        yield from out()
+                        size = 0
         yield from out()
 
-    raw = rows.mapInArrow(tidy(run), "lang string, k int, gram bigint, ctx bigint, low bigint, n bigint")
-    return raw.groupBy("lang", "k", "gram").agg(F.first("ctx").alias("ctx"), F.first("low").alias("low"), F.sum("n").alias("n"))
+    raw = rows.mapInArrow(tidy(run), "lang int, k int, gram bigint, ctx bigint, low bigint, n bigint")
+    per = F.array(*[F.sum(F.when(F.col("lang") == j, F.col("n")).otherwise(0)) for j in range(len(languages))])
+    return raw.groupBy("k", "gram").agg(F.first("ctx").alias("ctx"), F.first("low").alias("low"), per.alias("n"))
+
+
+def _each(n: int, of) -> Column:
+    """An array of ``of(j)`` for each language."""
+    return F.array(*[of(j) for j in range(n)])
+
+
+def fit(counts: DataFrame, languages: list[str]) -> Model:
+    """The model of ``_counts``, estimated in Spark; only the finished arrays, one order at
+    a time, come to the driver. Below the highest order an n-gram counts once for each
+    n-gram one longer that it ends (the Kneser-Ney continuation count)."""
+    m, order = len(languages), ORDER
+    longer = counts.where("k > 0").groupBy((F.col("k") - 1).alias("k"), F.col("low").alias("gram")).agg(_each(m, lambda j: F.count_if(F.col("n")[j] > 0)).alias("ends"))
+    counts = counts.join(longer, ["k", "gram"], "left").select("k", "gram", "ctx", "low", F.coalesce("ends", "n").alias("n"))
+    counts = written(counts, "kneser-ney-counts")
+    seen = counts.groupBy("k").agg(F.count("*").alias("grams"), *[F.count_if(F.col("n")[j] == c).alias(f"n{c}_{j}") for j in range(m) for c in (1, 2)]).collect()
+    if not seen:
+        raise ValueError("no n-grams")
+    size = {r["k"]: r["grams"] for r in seen}
+    alphabet = max(2, size[0] + 1)
+    cut = {(r["k"], j): r[f"n1_{j}"] / (r[f"n1_{j}"] + 2 * r[f"n2_{j}"]) if r[f"n1_{j}"] and r[f"n2_{j}"] else 0.5 for r in seen for j in range(m)}
+    discount = _each(m, lambda j: F.element_at(F.array(*[F.lit(cut[k, j]) for k in range(order)]), F.col("k") + 1))
+    counts = counts.withColumn("d", discount)
+    held = counts.groupBy("k", "ctx").agg(_each(m, lambda j: F.sum(F.col("n")[j])).alias("total"), _each(m, lambda j: F.sum(F.least(F.col("n")[j].cast("double"), F.col("d")[j]))).alias("kept"))
+    held = written(held.select("k", "ctx", "total", _each(m, lambda j: F.when(F.col("total")[j] > 0, F.col("kept")[j] / F.col("total")[j]).otherwise(1.0)).alias("weight")), "kneser-ney-contexts")
+    own = _each(m, lambda j: F.greatest(F.col("n")[j] - F.col("d")[j], F.lit(0.0)) / F.greatest(F.col("total")[j], F.lit(1)))
+    rows = written(counts.join(held, ["k", "ctx"]).select("k", "gram", "low", "weight", own.alias("own")), "kneser-ney-grams")
+    lower, hashes, logp, context, back = None, [], [], [np.empty(0, np.uint64)], [np.empty((0, m), np.float32)]
+    for k in range(order):
+        level = rows.where(F.col("k") == k)
+        if lower is None:
+            level = level.withColumn("base", _each(m, lambda j: F.lit(1 / alphabet)))
+        else:
+            level = level.join(lower, "low")
+        level = level.select("gram", _each(m, lambda j: F.col("own")[j] + F.col("weight")[j] * F.col("base")[j]).alias("p"))
+        level = written(level, "kneser-ney-order")
+        lower = level.select(F.col("gram").alias("low"), F.col("p").alias("base"))
+        made = _arrays(level.select("gram", "p"), m)
+        hashes.append(made[0])
+        logp.append(np.maximum(np.log(np.maximum(made[1], 1e-30)), _FLOOR).astype(np.float32))
+        if k:
+            made = _arrays(held.where(F.col("k") == k).select("ctx", "weight"), m)
+            context.append(made[0])
+            back.append(np.log(np.maximum(made[1], 1e-9)).astype(np.float32))
+        else:
+            unseen = np.log(np.maximum(_arrays(held.where("k = 0").select("ctx", "weight"), m)[1][0] / alphabet, 1e-9)).astype(np.float32)
+    return Model(languages, hashes, logp, context, back, unseen)
+
+
+def _arrays(rows: DataFrame, m: int) -> tuple[np.ndarray, np.ndarray]:
+    """A hash column and a column of ``m`` numbers each, in the order of unsigned hashes."""
+    key, value = rows.columns
+    table = rows.select(key, F.col(value).cast("array<float>")).toArrow()
+    h = table[key].to_numpy().view(np.uint64)
+    by = np.argsort(h)
+    x = table[value].combine_chunks().flatten().to_numpy().reshape(-1, m)
+    return h[by], x[by]
 
 
 def train(labelled: DataFrame, train_chars: int = TRAIN_CHARS) -> Model | None:
@@ -236,23 +253,27 @@ def train(labelled: DataFrame, train_chars: int = TRAIN_CHARS) -> Model | None:
     share = F.lit(0)
     for x in languages:
         share = F.when(F.col("lang") == x, F.lit(min(1 << 20, 1 + (train_chars << 20) // sizes[x]))).otherwise(share)
-    sample = labelled.where(ticket < share)
+    sample = labelled.where(F.col("lang").isin(languages)).where(ticket < share)
     fold = F.pmod(F.xxhash64("text", F.lit("fold")), F.lit(10))
-    table = _counts(sample.where(fold != 0)).toArrow()
-    if len(pc.unique(table["lang"])) < len(languages):  # too few rows to set some aside
-        table = _counts(sample).toArrow()
-    lang = np.array(table["lang"].to_pylist(), dtype=object)
-    order = table["k"].to_numpy()
-    cols = [table[c].to_numpy().view(np.uint64) if c != "n" else table[c].to_numpy() for c in ("gram", "ctx", "low", "n")]
-    languages = [x for x in languages if (lang == x).any()]
-    if not languages:
+    counts, learned = _learned(sample.where(fold != 0), languages)
+    if len(learned) < len(languages):  # too few rows to set some aside
+        counts, learned = _learned(sample, languages)
+    if not learned:
         return None
-    counts = {x: [tuple(c[(lang == x) & (order == k)] for c in cols) for k in range(ORDER)] for x in languages}
-    model = fit(counts, languages)
+    if len(learned) < len(languages):  # texts without a letter teach nothing
+        counts = counts.withColumn("n", F.array(*[F.col("n")[languages.index(x)] for x in learned]))
+    model = fit(counts, learned)
     _calibrate(model, sample.where(fold == 0))
     return model
 
 
+def _learned(sample: DataFrame, languages: list[str]) -> tuple[DataFrame, list[str]]:
+    """The counts, and the languages that have any."""
+    counts = written(_counts(sample, languages), "kneser-ney-raw")
+    has = counts.agg(*[F.max(F.col("n")[j]).alias(f"l{j}") for j in range(len(languages))]).first()
+    return counts, [x for x, n in zip(languages, has, strict=True) if n]
+
+
 def _calibrate(model: Model, rows: DataFrame) -> None:
     shared = rows.sparkSession.sparkContext.broadcast(model)
 

@@ -4,20 +4,26 @@
    share all words by weight, none goes above ``max_epochs`` times its source's size,
    the excess is shared again by weight among the others.
 2. Golden-ratio points ``frac(i * phi)`` are mapped through the cumulative targets to
-   sources; the slots of a source are ranked.
+   sources; the slots of a source are ranked. A source with a target in which no point
+   falls gets one slot after the others.
 3. Each source's documents are shuffled by the md5 of the id and laid end to end (again
-   and again, up to ``max_epochs`` times); that stream is cut into blocks of equal
-   numbers of words. Block r of a source goes to the source's slot of rank r, blocks
-   beyond its slots follow after the last slot, and the last block is cut at the target.
+   and again, up to ``max_epochs`` times), up to the target. That stream is cut into as
+   many blocks of equal numbers of words (but for rounding) as the source has slots, and
+   block r is drawn by the slot of rank r. What is taken of a document is what the slots
+   draw of it; the targets are met exactly, whatever the number of slots.
 
-Running totals are taken within buckets of the md5 prefix, then bucket offsets are
-added, so a source that holds a third of all rows is spread over many tasks. What is
-ordered in one task is bounded: one row per source, and ``n_slots`` slots.
+There are ``n_slots`` slots, or one a word where there are fewer words.
+
+Running totals are taken within buckets of the md5 prefix, then offsets of buckets within
+coarser buckets, then offsets of those, so a source that holds a third of all rows is
+spread over many tasks. What is ordered in one task is bounded: one row per source,
+``n_slots`` slots, and about the square root of the number of buckets.
 
 Edge cases: null text = 0 words, never taken; null source is a source of its own and
 sorts last; an empty table or one without words gives targets 0 and takes nothing; rows
-tied on doc_id are ordered by size (rows equal in both are interchangeable); repeated
-rows are documents of their own; extra columns are ignored.
+tied on doc_id are ordered by size, then by a hash of the text (rows equal in all are
+interchangeable); repeated rows are documents of their own; extra columns, whatever their
+names, are ignored by ``mix`` and kept by ``repeated_documents``.
 """
 
 from __future__ import annotations
@@ -25,6 +31,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from projclust.llm.store import free_name
 from projclust.session import written
 
 WEIGHTS = (5, 2, 1)
@@ -60,81 +67,96 @@ def source_targets(sizes: DataFrame, weights: tuple[int, ...] = WEIGHTS, max_epo
 
 
 def slots(targets: DataFrame, n_slots: int = N_SLOTS) -> DataFrame:
-    """``slot, source_no, block``: the schedule, a golden-ratio point per slot."""
+    """``slot, source_no, block, blocks``: the schedule, a golden-ratio point per slot; of
+    each slot the source, its rank there, and how many slots the source has."""
     spark = targets.sparkSession
     high = F.col("id") - F.col("id") % 1048576
     point = F.expr(f"(id % 1048576) * {PHI!r}D") + (high / 1048576) * ((1048576 * PHI) % 1.0)
-    marks = targets.where("target > 0").select((F.col("cum_lo") / F.col("total")).alias("u"), F.lit(0).alias("kind"), F.lit(None).cast("bigint").alias("slot"), "source_no")
+    marks = targets.where("take > 0").select((F.col("cum_lo") / F.col("total")).alias("u"), F.lit(0).alias("kind"), F.lit(None).cast("bigint").alias("slot"), "source_no")
     points = spark.range(n_slots).select((point - F.floor(point)).alias("u"), F.lit(1).alias("kind"), F.col("id").alias("slot"), F.lit(None).cast("int").alias("source_no"))
     line = Window.orderBy("u", "kind", "source_no").rowsBetween(Window.unboundedPreceding, 0)
-    hit = marks.unionByName(points).withColumn("source_no", F.last("source_no", ignorenulls=True).over(line)).where("kind = 1 and source_no is not null")
-    return hit.select("slot", "source_no", (F.row_number().over(Window.partitionBy("source_no").orderBy("slot")) - 1).cast("bigint").alias("block"))
+    hit = marks.unionByName(points).withColumn("source_no", F.last("source_no", ignorenulls=True).over(line)).where("kind = 1 and source_no is not null").select("slot", "source_no")
+    missed = targets.where("take > 0").select("source_no").join(hit, "source_no", "left_anti")
+    late = missed.select((F.row_number().over(Window.orderBy("source_no")) - 1 + n_slots).cast("bigint").alias("slot"), "source_no")
+    own = Window.partitionBy("source_no")
+    return hit.unionByName(late).select("slot", "source_no", (F.row_number().over(own.orderBy("slot")) - 1).cast("bigint").alias("block"), F.count("*").over(own).alias("blocks"))
 
 
 def laid_out(docs: DataFrame, digits: int) -> DataFrame:
     """Adds ``at``: words of the same source before the row in shuffled order."""
     docs = docs.withColumn("shuffle_key", F.md5(F.concat(F.lit("mix:"), F.coalesce(F.col("doc_id").cast("string"), F.lit("null")))))
     docs = docs.withColumn("bucket", F.substring("shuffle_key", 1, digits))
-    sums = docs.groupBy("source_no", "bucket").agg(F.sum("size").alias("words"))
-    before = Window.partitionBy("source_no").orderBy("bucket").rowsBetween(Window.unboundedPreceding, -1)
-    offsets = sums.select("source_no", "bucket", F.coalesce(F.sum("words").over(before), F.lit(0)).alias("offset"))
-    inner = Window.partitionBy("source_no", "bucket").orderBy("shuffle_key", "size").rowsBetween(Window.unboundedPreceding, -1)
-    local = docs.withColumn("inner_at", F.coalesce(F.sum("size").over(inner), F.lit(0)))
+    before = Window.unboundedPreceding, -1
+    total = lambda of, over: F.coalesce(F.sum(of).over(over.rowsBetween(*before)), F.lit(0))
+    sums = docs.groupBy("source_no", "bucket").agg(F.sum("size").alias("words")).withColumn("coarse", F.substring("bucket", 1, digits // 2))
+    upper = sums.groupBy("source_no", "coarse").agg(F.sum("words").alias("words"))
+    upper = upper.select("source_no", "coarse", total("words", Window.partitionBy("source_no").orderBy("coarse")).alias("far"))
+    fine = sums.select("source_no", "coarse", "bucket", total("words", Window.partitionBy("source_no", "coarse").orderBy("bucket")).alias("near"))
+    offsets = fine.join(upper, ["source_no", "coarse"]).select("source_no", "bucket", (F.col("far") + F.col("near")).alias("offset"))
+    inner = Window.partitionBy("source_no", "bucket").orderBy("shuffle_key", "size", "raw")
+    local = docs.withColumn("inner_at", total("size", inner))
     return local.join(offsets, ["source_no", "bucket"]).withColumn("at", F.col("inner_at") + F.col("offset")).drop("inner_at", "offset", "bucket", "shuffle_key")
 
 
-def mix(documents: DataFrame, weights: tuple[int, ...] = WEIGHTS, max_epochs: int = 3, n_slots: int = N_SLOTS, bucket_rows: int = 512) -> tuple[DataFrame, DataFrame]:
+def mix(documents: DataFrame, weights: tuple[int, ...] = WEIGHTS, max_epochs: int = 3, n_slots: int = N_SLOTS, bucket_rows: int = 512, schedule=slots) -> tuple[DataFrame, DataFrame]:
     """(documents with what is taken of them, schedule pieces).
 
-    Documents: ``doc_id, source_no, size, source_size, target, at, take``. Pieces, one row
-    per part of a document in a block: ``slot, source_no, block, doc_id, epoch,
-    from_word, words``; reading the pieces by slot gives the mixed stream. Slots after
-    the last of a source's own are null.
+    Documents: ``doc_id, source, raw, source_no, size, source_size, target, at, take``
+    (``raw`` a hash of the text). Pieces, one row per part of a document in a block: ``slot,
+    source_no, block, at, epoch, from_word, words``; reading the pieces by slot gives the
+    mixed stream. Only blocks that ``schedule`` gives a slot are drawn.
     """
-    base = documents.select("doc_id", "source", F.coalesce(F.regexp_count("text", F.lit(WORD)), F.lit(0)).cast("bigint").alias("size"))
+    base = documents.select("doc_id", "source", F.xxhash64("text").alias("raw"), F.coalesce(F.regexp_count("text", F.lit(WORD)), F.lit(0)).cast("bigint").alias("size"))
     base = written(base, "mix-sizes")  # words are counted once
-    targets = source_targets(base, weights, max_epochs).persist()
-    n_rows = base.count()
+    n_rows, words = base.agg(F.count("*"), F.sum("size")).first()
+    targets = written(source_targets(base, weights, max_epochs), "mix-targets")
     digits = 1
     while n_rows / 16**digits > bucket_rows:
         digits += 1
-    known = base.join(targets.select("source", "source_no", "source_size", "target", "take", "total"), base["source"].eqNullSafe(targets["source"])).drop("source")
-    docs = laid_out(known, digits)
-    block_words = F.greatest(F.lit(1), F.ceil(F.col("total") / F.lit(n_slots))).cast("bigint")
+    known = targets.select(F.col("source").alias("of"), "source_no", "source_size", "target", "take")
+    docs = laid_out(base.join(known, F.col("source").eqNullSafe(F.col("of"))).drop("of"), digits)
+    drawn = written(schedule(targets, max(1, min(n_slots, words or 0))), "mix-slots")
+    blocks = drawn.groupBy("source_no").agg(F.max("blocks").alias("blocks"))
+    parts = docs.where("size > 0").join(F.broadcast(blocks), "source_no")
+    parts = parts.withColumn("epoch", F.explode(F.sequence(F.lit(0), F.lit(max_epochs - 1))))
     start = F.col("epoch") * F.col("source_size") + F.col("at")
-    stop = F.least(start + F.col("size"), F.col("take"))
-    parts = docs.where("size > 0").withColumn("block_words", block_words)
-    parts = parts.withColumn("epoch", F.explode(F.sequence(F.lit(0), F.lit(max_epochs - 1)))).withColumns({"start": start, "stop": stop}).where("start < stop")
-    parts = parts.withColumn("block", F.explode(F.expr("sequence(start div block_words, (stop - 1) div block_words)")))
-    lo, hi = F.greatest("start", F.col("block") * F.col("block_words")), F.least("stop", (F.col("block") + 1) * F.col("block_words"))
-    parts = parts.select("doc_id", "source_no", "at", "epoch", "block", (lo - F.col("start")).alias("from_word"), (hi - lo).alias("words"))
-    pieces = parts.join(slots(targets, n_slots), ["source_no", "block"], "left")
-    return docs, pieces
+    parts = parts.withColumns({"start": start, "stop": F.least(start + F.col("size"), F.col("take"))}).where("start < stop")
+    # block r has the words from r * take div blocks on
+    parts = parts.withColumn("block", F.explode(F.expr("sequence(((start + 1) * blocks - 1) div take, (stop * blocks - 1) div take)")))
+    lo, hi = F.greatest("start", F.expr("block * take div blocks")), F.least("stop", F.expr("(block + 1) * take div blocks"))
+    parts = parts.select("source_no", "at", "epoch", "block", (lo - F.col("start")).alias("from_word"), (hi - lo).alias("words")).where("words > 0")
+    return docs, parts.join(drawn.select("source_no", "block", "slot"), ["source_no", "block"])
 
 
 def mixed_documents(documents: DataFrame, **how) -> DataFrame:
-    """Per document: ``doc_id, size, source_size, target, taken``."""
+    """Per document: ``doc_id, size, source_size, target, taken, first_slot, n_pieces``:
+    words taken, the first slot that draws any (-1 if none) and the number of parts."""
     docs, pieces = mix(documents, **how)
-    taken = pieces.groupBy("source_no", "at").agg(F.sum("words").alias("taken"))
+    taken = pieces.groupBy("source_no", "at").agg(F.sum("words").alias("taken"), F.min("slot").alias("first_slot"), F.count("*").alias("n_pieces"))
     some = docs.where("size > 0").join(taken, ["source_no", "at"], "left")
-    none = docs.where("size = 0").withColumn("taken", F.lit(0).cast("bigint"))
-    columns = ["doc_id", "size", "source_size", "target", F.coalesce("taken", F.lit(0)).cast("bigint").alias("taken")]
+    none = docs.where("size = 0").withColumns({"taken": F.lit(0), "first_slot": F.lit(-1), "n_pieces": F.lit(0)})
+    zero = lambda c: F.coalesce(c, F.lit(0)).cast("bigint").alias(c)
+    columns = ["doc_id", "size", "source_size", "target", zero("taken"), F.coalesce("first_slot", F.lit(-1)).cast("bigint").alias("first_slot"), zero("n_pieces")]
     return some.select(*columns).unionByName(none.select(*columns))
 
 
 def repeated_documents(documents: DataFrame, **how) -> DataFrame:
-    """The documents as the mix repeats them: a whole document stands for each epoch in
-    which at least half of its words are taken. Documents without words stay once; rows
-    that share a doc_id share its copies evenly (rounded up)."""
+    """The documents as the mix repeats them, in the order of the slots: a whole document
+    stands for each epoch in which at least half of its words are taken, at the first slot
+    that draws some of them there. Documents without words stay once, at the end; rows that
+    share doc_id, source and text share their copies evenly (rounded up)."""
     names = documents.columns
     docs, pieces = mix(documents, **how)
-    per_epoch = pieces.groupBy("source_no", "at", "doc_id", "epoch").agg(F.sum("words").alias("words"))
-    sizes = docs.where("size > 0").select("source_no", "at", "size")
-    taken = per_epoch.join(sizes, ["source_no", "at"]).where("2 * words >= size").groupBy("doc_id").agg(F.count("*").alias("n"))
-    rows = docs.groupBy("doc_id").agg(F.count_if(F.col("size") > 0).alias("same"))
-    copies = rows.join(taken.withColumnRenamed("doc_id", "_id"), F.col("doc_id").eqNullSafe(F.col("_id")), "left")
-    copies = copies.select(F.col("doc_id").alias("_id"), F.ceil(F.coalesce("n", F.lit(0)) / F.greatest("same", F.lit(1))).cast("int").alias("_n"))
-    sized = documents.withColumn("_words", F.coalesce(F.regexp_count("text", F.lit(WORD)), F.lit(0)))
-    joined = sized.join(copies, F.col("doc_id").eqNullSafe(F.col("_id")), "left")
-    many = F.when(F.col("_words") == 0, F.lit(1)).otherwise(F.col("_n"))
-    return joined.withColumn("_many", many).where("_many > 0").withColumn("_copy", F.explode(F.sequence(F.lit(1), F.col("_many")))).select(*names)
+    per_epoch = pieces.groupBy("source_no", "at", "epoch").agg(F.sum("words").alias("words"), F.min("slot").alias("slot"))
+    kept = per_epoch.join(docs.where("size > 0").select("source_no", "at", "size", "doc_id", "source", "raw"), ["source_no", "at"], "right")
+    enough = F.when(2 * F.col("words") >= F.col("size"), F.col("slot"))
+    per_row = kept.groupBy("source_no", "at").agg(*[F.first(c).alias(c) for c in ("doc_id", "source", "raw")], F.array_compact(F.collect_list(enough)).alias("slots"))
+    copies = per_row.groupBy("doc_id", "source", "raw").agg(F.sort_array(F.flatten(F.collect_list("slots"))).alias("slots"), F.count("*").alias("rows"))
+    key = [free_name(names, f"mix_{c}") for c in ("doc_id", "source", "raw", "slots", "slot")]
+    share = F.slice("slots", F.lit(1), F.ceil(F.size("slots") / F.col("rows")).cast("int"))
+    copies = copies.select(*[F.col(c).alias(k) for c, k in zip(("doc_id", "source", "raw"), key, strict=False)], share.alias(key[3]))
+    same = documents["doc_id"].eqNullSafe(F.col(key[0])) & documents["source"].eqNullSafe(F.col(key[1])) & (F.xxhash64(documents["text"]) == F.col(key[2]))
+    some = F.coalesce(F.regexp_count(documents["text"], F.lit(WORD)), F.lit(0)) > 0
+    last = documents.where(~some).withColumn(key[4], F.lit(1 << 62))
+    repeated = documents.where(some).join(copies, same).withColumn(key[4], F.explode(key[3])).select(*names, key[4])
+    return repeated.unionByName(last).sortWithinPartitions(key[4]).select(*names)

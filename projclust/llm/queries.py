@@ -120,7 +120,7 @@ FROM sized GROUP BY conv_id
 
 _OP10_SQL = r"""
 WITH base AS (
-  SELECT doc_id, source, coalesce(len(regexp_extract_all(text, '[^\x20\x09-\x0D]+')), 0) AS size FROM documents
+  SELECT row_number() OVER () AS row, doc_id, source, coalesce(len(regexp_extract_all(text, '[^\x20\x09-\x0D]+')), 0) AS size FROM documents
 ), per AS (
   SELECT source, CAST(sum(size) AS DOUBLE) AS source_size, row_number() OVER (ORDER BY source NULLS LAST) - 1 AS source_no FROM base GROUP BY source
 ), weighed AS (
@@ -133,15 +133,33 @@ WITH base AS (
 ), target AS (
   SELECT *, CASE WHEN capped THEN 3 * source_size
     ELSE w * (total - coalesce(sum(3 * source_size) FILTER (capped) OVER (), 0)) / coalesce(sum(w) FILTER (NOT capped) OVER (), 1) END AS target FROM capped
+), cum AS (
+  SELECT *, floor(target + 0.5)::BIGINT AS take, coalesce(sum(target) OVER (ORDER BY source_no ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) / total AS lo FROM target
+), points AS (
+  SELECT i AS slot, i * 0.6180339887498949::DOUBLE - floor(i * 0.6180339887498949::DOUBLE) AS u FROM range(65536) t(i), (SELECT any_value(total) AS words FROM cum) WHERE i < greatest(1, words)
+), hit AS (
+  SELECT slot, source_no FROM points ASOF JOIN (SELECT lo, max(source_no) AS source_no FROM cum WHERE take > 0 GROUP BY lo) c ON u >= lo
+), drawn AS (
+  SELECT slot, source_no, row_number() OVER (PARTITION BY source_no ORDER BY slot) - 1 AS block, count(*) OVER (PARTITION BY source_no) AS blocks FROM (
+    FROM hit UNION ALL SELECT (SELECT count(*) FROM points) + row_number() OVER (ORDER BY source_no) - 1, source_no FROM cum WHERE take > 0 AND source_no NOT IN (SELECT source_no FROM hit))
 ), laid AS (
-  SELECT b.doc_id, b.size, t.source_size, t.target, floor(t.target + 0.5) AS take,
-    coalesce(sum(b.size) OVER (PARTITION BY t.source_no ORDER BY md5('mix:' || coalesce(CAST(b.doc_id AS VARCHAR), 'null')), b.size ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS pos
-  FROM base b JOIN target t ON b.source IS NOT DISTINCT FROM t.source
+  SELECT b.row, b.doc_id, b.size, CAST(t.source_size AS BIGINT) AS source_size, t.target, t.take, t.source_no,
+    CAST(coalesce(sum(b.size) OVER (PARTITION BY t.source_no ORDER BY md5('mix:' || coalesce(CAST(b.doc_id AS VARCHAR), 'null')), b.size ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS BIGINT) AS pos
+  FROM base b JOIN cum t ON b.source IS NOT DISTINCT FROM t.source
+), epochs AS (
+  SELECT l.*, k.blocks, e * source_size + pos AS start, least(e * source_size + pos + size, take) AS stop
+  FROM laid l JOIN (SELECT DISTINCT source_no, blocks FROM drawn) k USING (source_no), range(3) t(e) WHERE size > 0 AND e * source_size + pos < take
+), cut AS (
+  SELECT *, unnest(range(((start + 1) * blocks - 1) // take, (stop * blocks - 1) // take + 1)) AS block FROM epochs
+), piece AS (
+  SELECT c.row, d.slot, least(stop, (c.block + 1) * take // c.blocks) - greatest(start, c.block * take // c.blocks) AS words
+  FROM cut c JOIN drawn d ON d.source_no = c.source_no AND d.block = c.block
+), summed AS (
+  SELECT row, sum(words) AS taken, min(slot) AS first_slot, count(*) AS n_pieces FROM piece WHERE words > 0 GROUP BY row
 )
-SELECT doc_id, CAST(size AS BIGINT) AS size, CAST(source_size AS BIGINT) AS source_size, target,
-  CAST(greatest(0, least(pos + size, take) - least(pos, take)) + greatest(0, least(source_size + pos + size, take) - least(source_size + pos, take))
-     + greatest(0, least(2 * source_size + pos + size, take) - least(2 * source_size + pos, take)) AS BIGINT) AS taken
-FROM laid
+SELECT doc_id, CAST(size AS BIGINT) AS size, source_size, target, CAST(coalesce(taken, 0) AS BIGINT) AS taken,
+  CAST(coalesce(first_slot, -1) AS BIGINT) AS first_slot, CAST(coalesce(n_pieces, 0) AS BIGINT) AS n_pieces
+FROM laid LEFT JOIN summed USING (row)
 """
 
 

@@ -16,14 +16,15 @@ too. A bucket gives a spanning forest of its links, not all pairs; components ov
 forests are those over all links.
 
 A bucket of more than ``split`` fingerprints (near copies by the thousand) is cut, in Gray
-order, into pieces, and each pair of pieces becomes a task of its own, so no task holds
-the bucket.
+order, into pieces. The same index over the pieces' shared bit patterns tells which pairs
+of pieces can hold a link, and each such pair becomes a task of its own, so no task holds
+the bucket and far pieces never meet.
 
 Edge cases: null or empty text, or one without words, has fingerprint zero and is linked
 like any other; texts of fewer words than the width are one shingle; repeated rows with
 one doc_id are one member; rows with null doc_id get a fingerprint and the component's
-smallest doc_id (null if none has one); an empty table gives no rows; extra columns are
-ignored. Long texts are read in whole.
+smallest doc_id (null if none has one); an empty table gives no rows; extra columns,
+whatever their names, are ignored. Long texts are read in whole.
 """
 
 from __future__ import annotations
@@ -38,7 +39,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from projclust.llm.components import components
-from projclust.llm.store import tidy
+from projclust.llm.store import free_name, tidy
 from projclust.session import ship_package, written
 
 FANOUT = 16
@@ -93,18 +94,13 @@ def part_masks(blocks: int, keep: int) -> list[int]:
 
 
 class _Forest:
-    """Labels of the entries, merged in batches; remembers the edges that merged.
-    Edges in ``used`` (numbers ``a * n + b``) are left out."""
+    """Labels of the entries, merged in batches; remembers the edges that merged."""
 
-    def __init__(self, n: int, used: np.ndarray | None = None):
+    def __init__(self, n: int):
         self.label = np.arange(n)
         self.edges: list[np.ndarray] = []
-        self.used = used
 
     def merge(self, a: np.ndarray, b: np.ndarray) -> None:
-        if self.used is not None and len(a):
-            new = ~np.isin(a * len(self.label) + b, self.used)
-            a, b = a[new], b[new]
         while len(a):
             la, lb = self.label[a], self.label[b]
             open_ = la != lb
@@ -129,14 +125,15 @@ class GrayIndex:
     """Hierarchical index over fingerprints grouped in buckets.
 
     ``bucket`` must be sorted, and within a bucket the codes be in Gray order. A node
-    never spans buckets.
+    never spans buckets. Entries may be groups themselves: then ``masks`` has the bits that
+    all of a group share, and ``codes`` those bits.
     """
 
-    def __init__(self, bucket: np.ndarray, codes: np.ndarray):
+    def __init__(self, bucket: np.ndarray, codes: np.ndarray, masks: np.ndarray | None = None):
         self.codes = codes
         n = len(codes)
         lo = np.arange(n)
-        self.levels = [(codes, np.full(n, ~np.uint64(0)), lo, lo + 1)]  # pattern, mask, children from, to
+        self.levels = [(codes, np.full(n, ~np.uint64(0)) if masks is None else masks, lo, lo + 1)]  # pattern, mask, children from, to
         group = bucket
         while True:
             starts = np.flatnonzero(np.concatenate(([True], group[1:] != group[:-1]))) if len(group) else np.empty(0, np.int64)
@@ -153,34 +150,31 @@ class GrayIndex:
             shared = np.bitwise_and.reduceat(mask, first) & ~(ones ^ any_)
             self.levels.append((ones & shared, shared, first, last))
             group = np.repeat(group[starts], counts)
-        self.root_group = group
 
-    def _expand(self, level: int, a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """Pairs of children of node pairs (a <= b), each unordered pair once."""
+    def _expand(self, level: int, a: np.ndarray, b: np.ndarray, max_diff: int, own: bool) -> tuple[np.ndarray, np.ndarray]:
+        """Pairs of children of node pairs (a <= b) that aren't too far apart, each
+        unordered pair once; ``own``: also each child with itself."""
         _, _, lo, hi = self.levels[level]
         na, nb = hi[a] - lo[a], hi[b] - lo[b]
         total = na * nb
         pair = np.repeat(np.arange(len(a)), total)
         k = np.arange(total.sum()) - np.repeat(np.cumsum(total) - total, total)
         x, y = lo[a][pair] + k // nb[pair], lo[b][pair] + k % nb[pair]
-        keep = x <= y if level > 1 else x < y
-        return x[keep], y[keep]
-
-    def forest(self, max_diff: int, found: _Forest | None = None, chunk: int = 1 << 12) -> np.ndarray:
-        """Index pairs of a spanning forest of all links within buckets, or what they add
-        to a forest found before."""
-        found = found or _Forest(len(self.codes))
+        keep = x <= y if own else x < y
+        x, y = x[keep], y[keep]
+        pattern, mask, _, _ = self.levels[level - 1]
+        near = np.bitwise_count((pattern[x] ^ pattern[y]) & mask[x] & mask[y]) <= max_diff
+        return x[near], y[near]
+
+    def forest(self, max_diff: int, chunk: int = 1 << 12) -> np.ndarray:
+        """Index pairs of a spanning forest of all links within buckets."""
+        found = _Forest(len(self.codes))
         top = len(self.levels) - 1
-        if top < 1:
-            return np.empty((0, 2), np.int64)
-        roots = np.arange(len(self.levels[top][0]))
+        roots = np.arange(len(self.levels[top][0])) if top else np.empty(0, np.int64)
         stack = [(top, roots[i : i + chunk], roots[i : i + chunk]) for i in range(0, len(roots), chunk)]
         while stack:
             level, a, b = stack.pop()
-            a, b = self._expand(level, a, b)
-            pattern, mask, _, _ = self.levels[level - 1]
-            near = np.bitwise_count((pattern[a] ^ pattern[b]) & mask[a] & mask[b]) <= max_diff
-            a, b = a[near], b[near]
+            a, b = self._expand(level, a, b, max_diff, level > 1)
             if level == 1:
                 found.merge(a, b)
                 continue
@@ -193,6 +187,22 @@ class GrayIndex:
             stack += [(level - 1, a[i : i + chunk], b[i : i + chunk]) for i in range(0, len(a), chunk)]
         return np.concatenate(found.edges) if found.edges else np.empty((0, 2), np.int64)
 
+    def near(self, max_diff: int, chunk: int = 1 << 12) -> Iterator[np.ndarray]:
+        """All pairs of entries (each with itself too) that can be within ``max_diff``."""
+        top = len(self.levels) - 1
+        roots = np.arange(len(self.levels[top][0]))
+        if not top:
+            yield np.stack((roots, roots), 1)
+            return
+        stack = [(top, roots[i : i + chunk], roots[i : i + chunk]) for i in range(0, len(roots), chunk)]
+        while stack:
+            level, a, b = stack.pop()
+            a, b = self._expand(level, a, b, max_diff, True)
+            if level == 1:
+                yield np.stack((a, b), 1)
+            else:
+                stack += [(level - 1, a[i : i + chunk], b[i : i + chunk]) for i in range(0, len(a), chunk)]
+
     def _uniform(self, level: int, label: np.ndarray) -> np.ndarray:
         """For each node the label that all entries under it share, else -1."""
         for _, _, lo, hi in self.levels[1 : level + 1]:
@@ -201,56 +211,27 @@ class GrayIndex:
         return label
 
 
-def linked_within(bucket: np.ndarray, fps: np.ndarray, max_diff: int, forests: int = 0, groups: np.ndarray | None = None, names: np.ndarray | None = None) -> np.ndarray:
-    """Fingerprint pairs of a spanning forest of each bucket's links. With ``forests``, as
-    many forests without a common edge, each taking links of fewer bits before longer
-    ones: at most ``forests`` times the entries, and a link is left out only if as many
-    separate paths of links no longer than it (up to a bit) join its ends. Entries of one
-    number in ``groups`` count as joined before the search; with it entries of one
-    fingerprint stay apart, and ``names`` are returned in place of fingerprints."""
+def linked_within(bucket: np.ndarray, fps: np.ndarray, max_diff: int) -> np.ndarray:
+    """Fingerprint pairs of a spanning forest of each bucket's links."""
     codes = fps.view(np.uint64)
     order = np.lexsort((gray_rank(codes), bucket))
     bucket, codes = bucket[order], codes[order]
-    if groups is not None:
-        return names[order][_forests(bucket, codes, max_diff, forests, groups[order])]
     once = np.concatenate(([True], (bucket[1:] != bucket[:-1]) | (codes[1:] != codes[:-1]))) if len(codes) else np.empty(0, bool)
     bucket, codes = bucket[once], codes[once]
-    return codes.view(np.int64)[_forests(bucket, codes, max_diff, forests)]
-
-
-def _forests(bucket: np.ndarray, codes: np.ndarray, max_diff: int, forests: int, groups: np.ndarray | None = None) -> np.ndarray:
-    index, n = GrayIndex(bucket, codes), len(codes)
-    if not forests:
-        return index.forest(max_diff)
-    every = np.empty((0, 2), np.int64)
-    for _ in range(forests):
-        found, pairs = _Forest(n, every[:, 0] * n + every[:, 1]), every[:0]
-        if groups is not None and n:
-            order = np.lexsort((groups, bucket))
-            new = np.concatenate(([True], (groups[order][1:] != groups[order][:-1]) | (bucket[order][1:] != bucket[order][:-1])))
-            found.label[order] = np.minimum.reduceat(order, np.flatnonzero(new))[np.cumsum(new) - 1]
-        for most in range(2 - max_diff % 2, max_diff + 1, 2):
-            pairs = index.forest(most, found)
-        every = np.concatenate((every, pairs))
-        if not len(pairs):
-            break
-    return every
-
-
-def links(distinct: DataFrame, max_diff: int = 4, blocks: int = 6, split: int = SPLIT, forests: int = 0) -> DataFrame:
+    return codes.view(np.int64)[GrayIndex(bucket, codes).forest(max_diff)]
+
+
+def links(distinct: DataFrame, max_diff: int = 4, blocks: int = 6, split: int = SPLIT) -> DataFrame:
     """``a, b``: links between distinct fingerprints (column ``fp``) whose components are
-    those of all links at ``max_diff`` or fewer bits; with ``forests``, links of as many
-    forests of each bucket. With columns ``known`` and ``name``, rows of one ``known`` count
-    as joined before, and the links are between names."""
+    those of all links at ``max_diff`` or fewer bits."""
     ship_package(distinct.sparkSession)
     masks = part_masks(blocks, blocks - max_diff)
     # a mask's bits of the fingerprint, hashed with the mask's number: equal keys for equal bits
     keys = F.array(*[F.xxhash64(F.lit(i), F.col("fp").bitwiseAND(F.lit(m - (1 << 64) if m >> 63 else m))) for i, m in enumerate(masks)])
-    cols = [c for c in ("fp", "known", "name") if c in distinct.columns]
-    filed = distinct.select(*cols, F.explode(keys).alias("bucket"))
+    filed = distinct.select("fp", F.explode(keys).alias("bucket"))
 
-    def within(bucket: np.ndarray, rows: np.ndarray) -> np.ndarray:
-        return linked_within(bucket, rows[:, 0].copy(), max_diff, forests, *rows[:, 1:].T)
+    def within(bucket: np.ndarray, fps: np.ndarray) -> np.ndarray:
+        return linked_within(bucket, fps, max_diff)
 
     def edges(pairs: np.ndarray) -> pa.RecordBatch:
         return pa.RecordBatch.from_arrays([pa.array(pairs[:, 0]), pa.array(pairs[:, 1])], ["a", "b"])
@@ -265,10 +246,10 @@ def links(distinct: DataFrame, max_diff: int = 4, blocks: int = 6, split: int =
             return pa.RecordBatch.from_arrays([pa.array(pairs[:, 0]), pa.array(pairs[:, 1]), pa.nulls(n, pa.int64()), pa.nulls(n, pa.int32()), pa.nulls(n, pa.list_(pa.int64()))], ["a", "b", "bucket", "piece", "fps"])
 
         def pass_on(bucket, piece, fps):
-            return pa.RecordBatch.from_arrays([pa.nulls(1, pa.int64()), pa.nulls(1, pa.int64()), pa.array([bucket], pa.int64()), pa.array([piece], pa.int32()), pa.array([fps.ravel()], pa.list_(pa.int64()))], ["a", "b", "bucket", "piece", "fps"])
+            return pa.RecordBatch.from_arrays([pa.nulls(1, pa.int64()), pa.nulls(1, pa.int64()), pa.array([bucket], pa.int64()), pa.array([piece], pa.int32()), pa.array([fps], pa.list_(pa.int64()))], ["a", "b", "bucket", "piece", "fps"])
 
         for b in batches:
-            held.append((b["bucket"].to_numpy(), np.stack([b[c].to_numpy() for c in cols], 1)))
+            held.append((b["bucket"].to_numpy(), b["fp"].to_numpy()))
             size += len(b)
             if size < split:
                 continue
@@ -305,21 +286,34 @@ def links(distinct: DataFrame, max_diff: int = 4, blocks: int = 6, split: int =
     gray = F.col("fp")
     for shift in (1, 2, 4, 8, 16, 32):
         gray = gray.bitwiseXOR(F.shiftrightunsigned(gray, shift))
-    sorted_ = filed.withColumn("rank", gray).repartition("bucket").sortWithinPartitions("bucket", "rank").select("bucket", *cols)
+    sorted_ = filed.withColumn("rank", gray).repartition("bucket").sortWithinPartitions("bucket", "rank").select("bucket", "fp")
     staged = written(sorted_.mapInArrow(tidy(first), "a bigint, b bigint, bucket bigint, piece int, fps array<bigint>"), "gray-links")
     pieces = staged.where("bucket is not null").select("bucket", "piece", "fps")
-    most = pieces.groupBy("bucket").agg((F.max("piece") + 1).alias("n"))
-    other = F.explode(F.sequence(F.lit(0), F.col("n") - 1)).alias("other")
-    paired = pieces.join(most, "bucket").select("bucket", "piece", "fps", other).select("bucket", F.least("piece", "other").alias("i"), F.greatest("piece", "other").alias("j"), "fps")
-    paired = paired.groupBy("bucket", "i", "j").agg(F.flatten(F.collect_list("fps")).alias("fps"))
+
+    def meeting(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """The pairs of a bucket's pieces that can hold a link."""
+        for b in batches:
+            for bucket, own in zip(b["bucket"].to_pylist(), b["own"], strict=True):
+                piece, ones, any_ = (own.values.field(c).to_numpy() for c in ("piece", "ones", "any"))
+                by = np.argsort(piece)
+                piece, ones, any_ = piece[by], ones[by].view(np.uint64), any_[by].view(np.uint64)
+                shared = ~(ones ^ any_)
+                for pairs in GrayIndex(np.zeros(len(piece), np.int64), ones & shared, shared).near(max_diff):
+                    yield pa.RecordBatch.from_arrays([pa.array(np.full(len(pairs), bucket)), *(pa.array(piece[x]) for x in pairs.T)], ["bucket", "i", "j"])
+
+    fold = lambda f: F.aggregate(F.col("fps"), F.col("fps")[0], f)
+    summary = pieces.select("bucket", F.struct("piece", fold(lambda a, x: a.bitwiseAND(x)).alias("ones"), fold(lambda a, x: a.bitwiseOR(x)).alias("any")).alias("s"))
+    near = summary.groupBy("bucket").agg(F.collect_list("s").alias("own")).mapInArrow(tidy(meeting), "bucket bigint, i int, j int")
+    paired = near.join(pieces.toDF("bucket", "i", "x"), ["bucket", "i"]).join(pieces.toDF("bucket", "j", "y"), ["bucket", "j"])
+    paired = paired.select(F.when(F.col("i") == F.col("j"), F.col("x")).otherwise(F.concat("x", "y")).alias("fps"))
 
     def second(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             for fps in b["fps"]:
-                x = fps.values.to_numpy().reshape(-1, len(cols))
+                x = fps.values.to_numpy()
                 yield edges(within(np.zeros(len(x), np.int64), x))
 
-    return staged.where("a is not null").select("a", "b").union(paired.select("fps").mapInArrow(tidy(second), "a bigint, b bigint"))
+    return staged.where("a is not null").select("a", "b").union(paired.mapInArrow(tidy(second), "a bigint, b bigint"))
 
 
 def near_duplicates(documents: DataFrame, max_diff: int = 4, width: int = 4, blocks: int = 6) -> DataFrame:
@@ -357,7 +351,8 @@ def word_fingerprint(words: list[bytes], seed: int = 42) -> int:
 
 
 def _traits(documents: DataFrame) -> DataFrame:
-    """``doc_id, fp, words`` for each row with a doc_id; ``words`` names the word sequence."""
+    """``doc_id, words, raw, fp, rows`` for each doc_id: ``words`` names the word sequence,
+    ``raw`` the text. Of several texts of one doc_id the one that sorts first stands."""
     ship_package(documents.sparkSession)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -367,13 +362,19 @@ def _traits(documents: DataFrame) -> DataFrame:
                 words = (text.as_py() or "").encode("utf-8", "surrogatepass").lower().split()
                 fps.append(word_fingerprint(words))
                 names.append(xxhash.xxh3_128_digest(b" ".join(words)))
-            yield pa.RecordBatch.from_arrays([b["doc_id"], pa.array(np.array(fps, np.uint64).view(np.int64)), pa.array(names, pa.binary())], ["doc_id", "fp", "words"])
+            yield pa.RecordBatch.from_arrays([b["doc_id"], pa.array(names, pa.binary()), b["raw"], pa.array(np.array(fps, np.uint64).view(np.int64))], ["doc_id", "words", "raw", "fp"])
+
+    each = _texts(documents).mapInArrow(tidy(run), "doc_id bigint, words binary, raw bigint, fp bigint")
+    one = each.groupBy("doc_id").agg(F.min(F.struct("words", "raw", "fp")).alias("t"), F.count("*").alias("rows"))
+    return one.select("doc_id", "t.words", "t.raw", "t.fp", "rows")
 
-    named = documents.where("doc_id is not null").select(F.col("doc_id").cast("bigint"), "text")
-    return named.mapInArrow(tidy(run), "doc_id bigint, fp bigint, words binary")
 
+def _texts(documents: DataFrame) -> DataFrame:
+    """``doc_id, text, raw`` of the rows with a doc_id; ``raw`` is a hash of the text."""
+    return documents.where("doc_id is not null").select(F.col("doc_id").cast("bigint"), "text", F.xxhash64("text").alias("raw"))
 
-def _sets(candidates: DataFrame, documents: DataFrame, width: int) -> DataFrame:
+
+def _sets(candidates: DataFrame, texts: DataFrame, width: int) -> DataFrame:
     """``doc_id, grams``: the shingle set of each document in the candidate pairs."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -383,8 +384,9 @@ def _sets(candidates: DataFrame, documents: DataFrame, width: int) -> DataFrame:
                 yield pa.RecordBatch.from_arrays([pa.array([doc_id.as_py()], pa.int64()), grams], ["doc_id", "grams"])
 
     wanted = candidates.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct()
-    texts = documents.select(F.col("doc_id").cast("bigint"), "text").join(wanted, "doc_id", "left_semi")
-    return written(texts.mapInArrow(tidy(run), "doc_id bigint, grams array<bigint>"), "shingle-sets").dropDuplicates(["doc_id"])
+    found = texts.join(wanted, "doc_id", "left_semi").select("doc_id", "text")
+    # rows of one doc_id here are equal in their text
+    return written(found.mapInArrow(tidy(run), "doc_id bigint, grams array<bigint>"), "shingle-sets").dropDuplicates(["doc_id"])
 
 
 def _alike(candidates: DataFrame, sets: DataFrame, similarity: float) -> DataFrame:
@@ -399,14 +401,14 @@ def _fingerprint_pairs(nodes: DataFrame, max_diff: int = 2, blocks: int = 4) ->
     others of it, and with those of linked fingerprints."""
     own = written(nodes.groupBy("fp").agg(F.min("doc_id").alias("name")), "own-fingerprints")
     near = links(own.select("fp"), max_diff, blocks).join(own.toDF("a", "_a"), "a").join(own.toDF("b", "_b"), "b").select("_a", "_b")
-    same = nodes.join(own, "fp").where("doc_id <> name").select("doc_id", "name")
-    return near.union(same).select(F.greatest("_a", "_b").alias("a"), F.least("_a", "_b").alias("b")).distinct()
+    same = nodes.select("doc_id", "fp").join(own, "fp").where("doc_id <> name").select("doc_id", "name")
+    return near.union(same).select(F.greatest("_a", "_b").alias("a"), F.least("_a", "_b").alias("b"))
 
 
-def _join_groups(nodes: DataFrame, pairs: DataFrame, documents: DataFrame, similarity: float, width: int) -> DataFrame:
+def _join_groups(nodes: DataFrame, pairs: DataFrame, texts: DataFrame, similarity: float, width: int) -> DataFrame:
     """The nodes with the groups joined of all ``pairs`` that reach the similarity."""
     pairs = written(pairs, "candidates")
-    alike = _alike(pairs, _sets(pairs, documents, width), similarity)
+    alike = _alike(pairs, _sets(pairs, texts, width), similarity)
     groups = nodes.select("doc_id", "root")
     edges = alike.join(groups.toDF("a", "x"), "a").join(groups.toDF("b", "y"), "b").select(F.col("x").alias("a"), F.col("y").alias("b"))
     roots = components(edges).select(F.col("node").alias("root"), F.col("root").alias("_least"))
@@ -468,45 +470,52 @@ def _reach(at: str, size: str, at2: str, size2: str, similarity: float) -> F.Col
     return both + F.lit(1e-6) >= F.lit(similarity / (1 + similarity)) * (F.col(size) + F.col(size2))
 
 
-def similar_documents(documents: DataFrame, similarity: float = 0.8, width: int = 5) -> DataFrame:
-    """``doc_id``: all but one of each group of documents alike in their shingles.
-
-    Documents of one word sequence are one text, held by its smallest doc_id. Groups are
-    the components of all pairs of texts whose sets of ``width``-word shingles reach the
-    Jaccard similarity; of each the smallest doc_id is left. Two quick searches join most
-    copies: texts whose fingerprints (of the set of words) differ in at most 2 bits, then
-    the texts of each shared prefix shingle with one of them. What they miss is found by
-    the third, which is exact: each text is filed under its prefix shingles (``prefix``),
-    of which any text alike has one, and all pairs met there of texts not yet of one group
-    are compared, unless their sizes and places rule them out. Rows with null doc_id take
-    no part.
-    """
-    traits = written(_traits(documents).groupBy("doc_id").agg(F.min(F.struct("words", "fp")).alias("t")).select("doc_id", "t.fp", "t.words"), "traits")
-    first = traits.groupBy("words").agg(F.min(F.struct("doc_id", "fp")).alias("t"))
-    nodes = written(first.select("t.doc_id", "t.fp", F.col("t.doc_id").alias("root")), "texts")
+def _similar(documents: DataFrame, traits: DataFrame, similarity: float, width: int) -> DataFrame:
+    """``doc_id``: see ``similar_documents``."""
+    first = traits.groupBy("words").agg(F.min(F.struct("doc_id", "fp", "raw")).alias("t"))
+    nodes = written(first.select("t.doc_id", "t.fp", "t.raw", F.col("t.doc_id").alias("root")), "texts")
     gone = traits.select("doc_id").join(nodes, "doc_id", "left_anti")
-    texts = documents.select(F.col("doc_id").cast("bigint"), "text").join(nodes.select("doc_id"), "doc_id", "left_semi")
-    nodes = _join_groups(nodes, _fingerprint_pairs(nodes), documents, similarity, width)
-
+    texts = _texts(documents).join(nodes.select("doc_id", "raw"), ["doc_id", "raw"], "left_semi").select("doc_id", "text")
     filed = _shared_prefixes(texts, similarity, width)
-    groups = nodes.select("doc_id", "root")
-    star = filed.where(F.col("doc_id") != F.col("doc0")).where(_reach("at", "size", "at0", "size0", similarity)).select(F.col("doc_id").alias("a"), F.col("doc0").alias("b")).distinct()
-    star = star.join(groups.toDF("a", "x"), "a").join(groups.toDF("b", "y"), "b").where("x <> y").select("a", "b")
-    nodes = _join_groups(nodes, star, documents, similarity, width)
+    star = filed.where(F.col("doc_id") != F.col("doc0")).where(_reach("at", "size", "at0", "size0", similarity)).select("doc_id", "doc0")
+    nodes = _join_groups(nodes, _fingerprint_pairs(nodes).union(star).distinct(), texts, similarity, width)
 
     rows = filed.select("gram", "doc_id", "at", "size").join(nodes.select("doc_id", "root"), "doc_id")
     other = rows.select(*[F.col(c).alias(f"{c}2") for c in rows.columns])
     met = (F.col("gram") == F.col("gram2")) & (F.col("doc_id") > F.col("doc_id2")) & (F.col("root") != F.col("root2"))
     every = rows.join(other.hint("merge"), met & _reach("at", "size", "at2", "size2", similarity))
-    nodes = _join_groups(nodes, every.select(F.col("doc_id").alias("a"), F.col("doc_id2").alias("b")).distinct(), documents, similarity, width)
+    nodes = _join_groups(nodes, every.select(F.col("doc_id").alias("a"), F.col("doc_id2").alias("b")).distinct(), texts, similarity, width)
     return gone.union(nodes.where("doc_id <> root").select("doc_id"))
 
 
+def similar_documents(documents: DataFrame, similarity: float = 0.8, width: int = 5) -> DataFrame:
+    """``doc_id``: all but one of each group of documents alike in their shingles.
+
+    Documents of one word sequence are one text, held by its smallest doc_id. Groups are
+    the components of all pairs of texts whose sets of ``width``-word shingles reach the
+    Jaccard similarity; of each the smallest doc_id is left. A quick search joins most
+    copies: texts whose fingerprints (of the set of words) differ in at most 2 bits, and
+    the texts of each shared prefix shingle with one of them. What that misses is found by
+    a second one, which is exact: each text is filed under its prefix shingles (``prefix``),
+    of which any text alike has one, and all pairs met there of texts not yet of one group
+    are compared, unless their sizes and places rule them out. Rows with null doc_id take
+    no part; of several texts of one doc_id the one whose words' hash is smallest counts.
+    """
+    return _similar(documents, written(_traits(documents), "traits"), similarity, width)
+
+
 def one_of_each(documents: DataFrame, similarity: float = 0.8, width: int = 5) -> DataFrame:
     """The documents, with all their columns, without all but one of each group of
-    ``similar_documents``: the one with the smallest doc_id stays. Repeated rows of one
-    doc_id count once; rows with null doc_id stay."""
-    gone = written(similar_documents(documents, similarity, width).select(F.col("doc_id").alias("_gone")), "near-copies")
-    kept = documents.join(gone, documents["doc_id"] == F.col("_gone"), "left_anti")
-    named = kept.where("doc_id is not null").dropDuplicates(["doc_id"])
-    return named.unionByName(kept.where("doc_id is null"))
+    ``similar_documents``: the one with the smallest doc_id stays. Of several rows of one
+    doc_id one stays, which holds the text that counted (then the first as JSON); rows
+    with null doc_id stay."""
+    names = documents.columns
+    traits = written(_traits(documents), "traits")
+    key, raw = free_name(names, "key"), free_name(names, "raw")
+    several = traits.where("rows > 1").select(F.col("doc_id").alias(key), F.col("raw").alias(raw))
+    gone = written(_similar(documents, traits, similarity, width).select(F.col("doc_id").alias(key)), "near-copies")
+    same = documents["doc_id"].cast("bigint") == F.col(key)
+    kept = documents.join(gone, same, "left_anti")
+    own = F.struct(F.xxhash64("text") != F.col(raw), F.to_json(F.struct(*[F.col(c) for c in names])))
+    picked = kept.join(several, same).groupBy(key).agg(F.min_by(F.struct(*[F.col(c) for c in names]), own).alias("row"))
+    return kept.join(several, same, "left_anti").unionByName(picked.select("row.*"))

@@ -31,6 +31,14 @@ def tidy(run: Callable[[Iterator], Iterator]) -> Callable[[Iterator], Iterator]:
     return wrapped
 
 
+def free_name(taken: list[str], stem: str) -> str:
+    """A column name that begins with ``stem`` and that no column of ``taken`` has."""
+    have, name = {c.lower() for c in taken}, f"_{stem}"
+    while name.lower() in have:
+        name += "_"
+    return name
+
+
 class _Reader:
     def __init__(self, stream, size: int):
         self.stream, self.size = stream, size

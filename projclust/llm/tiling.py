@@ -11,13 +11,15 @@ full. The coverage of an item is the share of its tokens that end up marked; at
 ``min_match`` are compared as one seed of their own length.
 
 Every document is compared with every item it shares a seed with; there is no cap. The
-benchmark is broadcast in slices of at most ``slice_bytes`` of text, one pass for each
-slice, so a larger benchmark costs more passes, not more memory.
+benchmark is broadcast in slices of about ``slice_bytes`` of text, one after the other:
+with more than one, each pass is written before the next slice is fetched, so a larger
+benchmark costs more passes, not more memory. Seeds are paired ``PAIRS`` at a time.
 
 Edge cases: null or empty text on either side never matches; items without a token are
 ignored; repeated benchmark rows or items with equal text each give their own rows;
-repeated documents are judged each; empty tables give no rows; extra columns are
-ignored; long texts are compared in whole. Ties: the match first in the item, then first
+repeated documents are judged each, also where they share a doc_id or have none; empty
+tables give no rows; extra columns, whatever their names, are ignored by
+``contaminated`` and kept by ``clean_documents``; long texts are compared in whole. Ties: the match first in the item, then first
 in the document, is marked first; the best item is the one with the highest coverage,
 then the smallest item_id.
 """
@@ -32,13 +34,16 @@ from functools import reduce
 
 import numpy as np
 import pyarrow as pa
+from pyspark import Broadcast
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from projclust.llm.store import tidy
-from projclust.session import ship_package
+from projclust.session import ship_package, written
 
 MIN_MATCH, THRESHOLD, SLICE_BYTES = 5, 0.8, 16 << 20
+#: Pairs of equal seeds that are held at once.
+PAIRS = 1 << 21
 _WORD = re.compile(r"\w+")
 _B = np.uint64(0x100000001B3)
 
@@ -65,22 +70,29 @@ def maximal_matches(item: np.ndarray, doc: np.ndarray, at: np.ndarray, width: in
     order = np.argsort(item_hash, kind="stable")
     sorted_ = item_hash[order]
     lo, hi = np.searchsorted(sorted_, doc_hash[at], "left"), np.searchsorted(sorted_, doc_hash[at], "right")
-    n = hi - lo
-    d = np.repeat(at, n)
-    i = order[np.repeat(lo, n) + np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)]
-    # hashes only propose: every token of the seed must agree
-    good = np.ones(len(d), bool)
-    for k in range(width):
-        good &= item[i + k] == doc[d + k]
-    d, i = d[good], i[good]
+    upto = np.cumsum(hi - lo)
+    cuts = np.unique(np.searchsorted(upto, np.arange(PAIRS, upto[-1] if len(upto) else 0, PAIRS)) + 1)
+    runs = [np.empty((3, 0), np.int64)]
+    for part in np.split(np.arange(len(at)), cuts):
+        n = hi[part] - lo[part]
+        d = np.repeat(at[part], n)
+        i = order[np.repeat(lo[part], n) + np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)]
+        # hashes only propose: every token of the seed must agree
+        good = np.ones(len(d), bool)
+        for k in range(width):
+            good &= item[i + k] == doc[d + k]
+        runs.append(_along_diagonals(i[good], d[good], np.ones(good.sum(), np.int64)))
+    i, d, n = _along_diagonals(*np.concatenate(runs, 1))
+    return list(zip(i.tolist(), d.tolist(), (n + width - 1).tolist(), strict=True))
+
+
+def _along_diagonals(i: np.ndarray, d: np.ndarray, n: np.ndarray) -> np.ndarray:
+    """Runs of seeds (start in item, start in doc, seeds), joined where one run begins
+    right behind another on its diagonal."""
     by = np.lexsort((i, d - i))
-    d, i = d[by], i[by]
-    if not len(d):
-        return []
-    new = np.concatenate(([True], (np.diff(d - i) != 0) | (np.diff(i) != 1)))
-    first = np.flatnonzero(new)
-    last = np.concatenate((first[1:], [len(d)])) - 1
-    return list(zip(i[first].tolist(), d[first].tolist(), (i[last] - i[first] + width).tolist(), strict=True))
+    i, d, n = i[by], d[by], n[by]
+    first = np.flatnonzero(np.concatenate(([True], (np.diff(d - i) != 0) | (i[1:] != i[:-1] + n[:-1])))) if len(i) else np.empty(0, np.int64)
+    return np.stack((i[first], d[first], np.add.reduceat(n, first) if len(i) else n))
 
 
 def tile(matches: list[tuple[int, int, int]], n_item: int, min_match: int) -> list[tuple[int, int, int]]:
@@ -96,6 +108,9 @@ def tile(matches: list[tuple[int, int, int]], n_item: int, min_match: int) -> li
             tiles.append((i, d, -n))
             in_item[i : i - n] = True
             in_doc.update(range(d, d - n))
+            marked = np.flatnonzero(np.concatenate(([True], in_item, [True])))
+            if np.diff(marked).max() <= min_match:  # no free run of the item is long enough
+                break
             continue
         k = 0
         while k < -n:
@@ -157,20 +172,24 @@ class Benchmark:
         return out
 
 
-def contaminated(documents: DataFrame, benchmark: DataFrame, threshold: float = THRESHOLD, min_match: int = MIN_MATCH, slice_bytes: int = SLICE_BYTES) -> DataFrame:
-    """``doc_id, item_id, coverage, n_tiles``: one row for each document and each item
-    that it covers to ``threshold`` or more."""
-    spark = documents.sparkSession
-    ship_package(spark)
+def _slices(benchmark: DataFrame, slice_bytes: int, min_match: int) -> Iterator[tuple[Broadcast, bool]]:
+    """The benchmark's slices, each broadcast when its turn comes, and whether it's the last."""
     n_bytes = benchmark.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     n_slices = max(1, -(-2 * n_bytes // slice_bytes))
     part = F.pmod(F.xxhash64("item_id", "text"), F.lit(n_slices))
+    for k in range(n_slices):
+        rows = [tuple(r) for r in benchmark.where(part == k).select("item_id", "text").collect()]
+        yield benchmark.sparkSession.sparkContext.broadcast((rows, min_match)), k == n_slices - 1
+
 
-    def one(k: int) -> DataFrame:
-        rows = benchmark.where(part == k).select("item_id", "text").collect()
-        shared = spark.sparkContext.broadcast(([(r["item_id"], r["text"]) for r in rows], min_match))
+def contaminated(documents: DataFrame, benchmark: DataFrame, threshold: float = THRESHOLD, min_match: int = MIN_MATCH, slice_bytes: int = SLICE_BYTES) -> DataFrame:
+    """``doc_id, item_id, coverage, n_tiles``: one row for each document and each item
+    that it covers to ``threshold`` or more."""
+    ship_package(documents.sparkSession)
+    texts, found = documents.select(F.col("doc_id").cast("bigint"), "text"), []
+    for shared, last in _slices(benchmark, slice_bytes, min_match):
 
-        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        def run(batches: Iterator[pa.RecordBatch], shared=shared) -> Iterator[pa.RecordBatch]:
             bench = Benchmark(*shared.value)
             for b in batches:
                 out = [(doc_id, *x) for doc_id, text in zip(b["doc_id"].to_pylist(), b["text"].to_pylist(), strict=True) for x in bench.compare(text, threshold)]
@@ -178,13 +197,27 @@ def contaminated(documents: DataFrame, benchmark: DataFrame, threshold: float =
                     columns = zip(zip(*out, strict=True), (pa.int64(), pa.int64(), pa.float64(), pa.int32()), strict=True)
                     yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in columns], ["doc_id", "item_id", "coverage", "n_tiles"])
 
-        return documents.select(F.col("doc_id").cast("bigint"), "text").mapInArrow(tidy(run), "doc_id bigint, item_id bigint, coverage double, n_tiles int")
+        rows = texts.mapInArrow(tidy(run), "doc_id bigint, item_id bigint, coverage double, n_tiles int")
+        if not last:
+            rows = written(rows, "contaminated")
+            shared.destroy()
+        found.append(rows)
+    return reduce(DataFrame.union, found)
 
-    return reduce(DataFrame.union, [one(k) for k in range(n_slices)])
 
+def clean_documents(documents: DataFrame, benchmark: DataFrame, threshold: float = THRESHOLD, min_match: int = MIN_MATCH, slice_bytes: int = SLICE_BYTES) -> DataFrame:
+    """The rows, with all their columns, whose own text no item contaminates (map-only)."""
+    ship_package(documents.sparkSession)
+    for shared, last in _slices(benchmark, slice_bytes, min_match):
 
-def clean_documents(documents: DataFrame, benchmark: DataFrame, **how) -> DataFrame:
-    """The documents that no item contaminates, with all their columns. Documents with a
-    null doc_id are judged by themselves under that id."""
-    bad = contaminated(documents, benchmark, **how).select(F.col("doc_id").alias("_bad")).distinct()
-    return documents.join(bad, documents["doc_id"].eqNullSafe(F.col("_bad")), "left_anti")
+        def run(batches: Iterator[pa.RecordBatch], shared=shared) -> Iterator[pa.RecordBatch]:
+            bench = Benchmark(*shared.value)
+            for b in batches:
+                keep = [not bench.compare(text, threshold) for text in b["text"].to_pylist()]
+                yield b.filter(pa.array(keep, pa.bool_()))
+
+        documents = documents.mapInArrow(tidy(run), documents.schema)
+        if not last:
+            documents = written(documents, "clean")
+            shared.destroy()
+    return documents
