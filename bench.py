@@ -26,6 +26,7 @@ def main() -> None:
     from projclust.plans import pipelines as L
     from projclust.plans.costs import scaling_exponent
     from projclust.registry import queries
+    from projclust.session import written
     from projclust.sources.planted import Spec, planted, points_of
 
     sf_dir, cpus = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1"), os.environ.get("BENCH_CPUS", "8")
@@ -41,10 +42,9 @@ def main() -> None:
     passes: dict[str, list[int]] = {}
     known = queries()
     spec = Spec(k=5, noise=0.1, table="orders")
-    points = planted(spark, sf_dir, spec, True).persist()
+    points = planted(spark, sf_dir, spec, True)
     truth = points.select("id", points["truth"].alias("cluster"))
     t_attrs = {c: set(own) for c, own in enumerate(spec.clusters)}
-    points.count()
     L.core_only(points.drop("truth"), spec.attrs)  # compile
     for name in ("core_only", "full_naive", "full_ball", "block_core_only", "block_ball"):
         began = time.perf_counter()
@@ -60,22 +60,16 @@ def main() -> None:
         seconds[name] = round(time.perf_counter() - began, 3)
     sizes, times = [10_000, 100_000, 1_000_000], []
     for n in sizes:
-        big = points_of(spark.range(n), spec).persist()
-        big.count()
+        big = written(points_of(spark.range(n), spec), "bench-points")
         began = time.perf_counter()
         L.core_only(big, spec.attrs)
         times.append(time.perf_counter() - began)
-        big.unpersist()
     seconds["core_only_1e6"] = round(times[-1], 3)
-    try:
-        from projclust.llm import queries as llm
-
-        for name in ("op1_warc_zip", "op4_url_rules", "op5_simhash_gray", "op7_chat_parts", "op8_greedy_tiling", "op10_mixing"):
-            began = time.perf_counter()
-            llm.queries()[name](spark, sf_dir).count()
-            seconds[name] = round(time.perf_counter() - began, 3)
-    except ImportError:
-        pass
+    wide = Spec(k=5, noise=0.1, d=50)
+    big = written(points_of(spark.range(200_000), wide), "bench-wide")
+    began = time.perf_counter()
+    L.core_only(big, wide.attrs)
+    seconds["core_only_50_attributes"] = round(time.perf_counter() - began, 3)
     print(json.dumps({
         "metric": "total_seconds", "value": round(sum(seconds.values()), 3), "unit": "sec", "queries": seconds, "sf": Path(sf_dir).name.removeprefix("sf"),
         "points_per_second": round(1_000_000 / times[-1]), "e4sc": quality, "passes_ours_published": passes,

@@ -135,7 +135,7 @@ def collect_levels(level: list[Signature], intervals: Sequence[Interval], t_c: i
     return levels
 
 
-def grow(intervals: Sequence[Interval], counter, n: int, alpha: float = 1e-2, theta: float = 0.35, expectation: str = "conditional", method: str = "gauss", t_c: int = 0, max_candidates: int = 2_000_000, joiner=join_level) -> Proofs:
+def grow(intervals: Sequence[Interval], counter, n: int, alpha: float = 1e-2, theta: float = 0.35, expectation: str = "conditional", method: str = "gauss", t_c: int = 0, max_candidates: int | None = 2_000_000, joiner=join_level) -> Proofs:
     """Level-wise search; with ``t_c`` several levels are proved in one call of the
     counter. Proven are signatures that pass and all of whose shorter parts are proven,
     so the result doesn't depend on ``t_c``."""
@@ -145,7 +145,7 @@ def grow(intervals: Sequence[Interval], counter, n: int, alpha: float = 1e-2, th
         batch = collect_levels(level, intervals, t_c) if t_c else [level]
         flat = [s for x in batch for s in x]
         out.candidates += len(flat)
-        if out.candidates > max_candidates:
+        if max_candidates is not None and out.candidates > max_candidates:
             raise TooManyCandidates(f"{out.candidates} candidates; raise theta or alpha's strictness")
         out.supports.update(zip(flat, counter.counts(flat), strict=True))
         out.rounds += 1
@@ -160,14 +160,26 @@ def grow(intervals: Sequence[Interval], counter, n: int, alpha: float = 1e-2, th
     return out
 
 
-def maximal(proofs: Proofs, intervals: Sequence[Interval], n: int, mode: str = "superset") -> list[Core]:
+def extendable(proofs: Proofs, sigs: Sequence[Signature], intervals: Sequence[Interval], counter, alpha: float, theta: float, method: str) -> set[Signature]:
+    """Those of ``sigs`` to which some single interval can be added such that the support
+    is significantly above what the signature alone lets expect of that interval. The
+    added interval is the only one tested, so the extension needn't be proven."""
+    longer = {(s, k): tuple(sorted((*s, k))) for s in sigs for k, i in enumerate(intervals) if all(intervals[x].attr != i.attr for x in s)}
+    unknown = sorted(set(longer.values()) - proofs.supports.keys())
+    supports = proofs.supports | dict(zip(unknown, counter.counts(unknown) if unknown else [], strict=True))
+    return {s for (s, k), e in longer.items() if is_significant(supports[e], expected_given(supports[s], intervals[k].width), alpha, theta, method)}
+
+
+def maximal(proofs: Proofs, intervals: Sequence[Interval], n: int, mode: str = "superset", counter=None, alpha: float = 1e-2, theta: float = 0.35, method: str = "gauss") -> list[Core]:
     """Proven signatures without a proven extension. ``definition``: to which no single
-    interval of the whole list can be added with a passing test of that interval."""
+    interval of the whole list can be added with a passing test of that interval
+    (``extendable``; ``counter`` gives the supports that the search didn't count)."""
     sigs = sorted(proofs.proven)
     covered = {p for s in sigs for p in combinations(s, len(s) - 1)}
     keep = [s for s in sigs if s not in covered]
     if mode == "definition":
-        keep = [s for s in sigs if not any(tuple(sorted({*s, k})) in proofs.proven for k in range(len(intervals)) if k not in s)]
+        more = extendable(proofs, keep, intervals, counter, alpha, theta, method)
+        keep = [s for s in keep if s not in more]
     out = []
     for s in keep:
         expected = expected_uniform(n, [intervals[k].width for k in s])

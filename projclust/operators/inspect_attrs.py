@@ -12,7 +12,8 @@ from projclust.functions.stats import bins_cuberoot, expected_given, is_signific
 from projclust.operators.cores import cover_count, first_cover
 from projclust.operators.hist import collected_by
 from projclust.operators.intervals import Interval, relevant_intervals
-from projclust.operators.support import WORD_BITS, word_columns
+from projclust.operators.support import WORD_BITS, covers, word_columns
+from projclust.session import written
 
 
 @dataclass(frozen=True)
@@ -56,13 +57,15 @@ def propose(hists: dict[int, np.ndarray], own_attrs: dict[int, set[int]], alpha:
     return out
 
 
-def prove_and_tighten(rows: DataFrame, attrs: list[str], proposals: list[Proposal], own_attrs: dict[int, set[int]], alpha: float, theta: float, prove: bool = True, method: str = "gauss") -> dict[int, dict[int, tuple[float, float]]]:
+def prove_and_tighten(rows: DataFrame, attrs: list[str], proposals: list[Proposal], own_attrs: dict[int, set[int]], alpha: float, theta: float, prove: bool = True, method: str = "gauss", most: int = 200_000) -> dict[int, dict[int, tuple[float, float]]]:
     """Accepted attributes of each cluster with their tight bounds, in one scan.
 
     ``rows`` has ``cluster`` (one row for each membership). Rows are grouped by cluster and
-    by which proposals hold them; each group keeps its count and extreme values, so the
-    driver can accept proposals one at a time, each tested together with those already
-    accepted (the new interval against the cluster as narrowed so far).
+    by which proposals hold them; each group keeps its count and extreme values. Proposals
+    are accepted one at a time, each tested together with those already accepted (the new
+    interval against the cluster as narrowed so far): on the driver while there are at
+    most ``most`` groups, beyond that by one sum over the written groups for each place in
+    the clusters' lists of proposals.
     """
     if not own_attrs:
         return {}
@@ -75,22 +78,56 @@ def prove_and_tighten(rows: DataFrame, attrs: list[str], proposals: list[Proposa
     names = [f"w{w}" for w in range(n_words)]
     used = sorted(set().union(*own_attrs.values(), (p.interval.attr for p in proposals)))
     stats = [f(attrs[a]).alias(f"{k}_{a}") for a in used for k, f in (("lo", F.min), ("hi", F.max))]
-    groups = rows.where("cluster >= 0").groupBy("cluster", *[w.alias(name) for w, name in zip(words, names, strict=True)]).agg(F.count("*").alias("n"), *stats).collect()
-    out: dict[int, dict[int, tuple[float, float]]] = {}
-    for c, attrs_of in own_attrs.items():
-        mine = [g for g in groups if g["cluster"] == c]
-        if not mine:
-            continue
-        held = [sum(g[name] << (WORD_BITS * w) for w, name in enumerate(names)) for g in mine]
-        taken, mask = set(attrs_of), 0
-        for k, p in enumerate(by[c]):
-            base = sum(g["n"] for g, bits in zip(mine, held, strict=True) if bits & mask == mask)
-            now = sum(g["n"] for g, bits in zip(mine, held, strict=True) if bits & (mask | 1 << k) == mask | 1 << k)
-            if not prove or is_significant(now, expected_given(base, p.interval.width), alpha, theta, method):
-                taken.add(p.interval.attr)
-                mask |= 1 << k
-        out[c] = {a: (min(g[f"lo_{a}"] for g in mine), max(g[f"hi_{a}"] for g in mine)) for a in sorted(taken)}
-    return out
+    grouped = written(rows.where("cluster >= 0").groupBy("cluster", *[w.alias(name) for w, name in zip(words, names, strict=True)]).agg(F.count("*").alias("n"), *stats), "inspected")
+    edges = {r["cluster"]: r for r in grouped.groupBy("cluster").agg(F.count("*").alias("groups"), *[f(f"{k}_{a}").alias(f"{k}_{a}") for a in used for k, f in (("lo", F.min), ("hi", F.max))]).collect()}
+    taken = {c: [] for c in edges}
+    if not prove:
+        taken = {c: list(range(len(by[c]))) for c in edges}
+    elif proposals:
+        counts = _counted_here(grouped, names) if sum(r["groups"] for r in edges.values()) <= most else _counted_there(grouped, names)
+        for k in range(max(map(len, by.values()))):
+            at = {c: (taken[c], k) for c in edges if k < len(by[c])}
+            for c, (base, now) in counts(at).items():
+                if is_significant(now, expected_given(base, by[c][k].interval.width), alpha, theta, method):
+                    taken[c].append(k)
+    return {c: {a: (r[f"lo_{a}"], r[f"hi_{a}"]) for a in sorted(own_attrs[c] | {by[c][k].interval.attr for k in taken[c]})} for c, r in edges.items() if c in own_attrs}
+
+
+Asked = dict[int, tuple[list[int], int]]
+
+
+def _counted_here(grouped: DataFrame, names: list[str]):
+    """Members that hold the accepted proposals, and those that hold one more, from groups
+    on the driver."""
+    table = grouped.select("cluster", "n", *names).toArrow()
+    cluster, n = table["cluster"].to_numpy(), table["n"].to_numpy()
+    words = np.stack([table[c].to_numpy() for c in names], 1) if len(n) else np.zeros((0, len(names)), np.int64)
+
+    def counts(asked: Asked) -> dict[int, tuple[int, int]]:
+        out = {}
+        for c, (have, k) in asked.items():
+            hit = cluster == c
+            for x in have:
+                hit &= (words[:, x // WORD_BITS] >> (x % WORD_BITS)) & 1 == 1
+            out[c] = int(n[hit].sum()), int(n[hit & ((words[:, k // WORD_BITS] >> (k % WORD_BITS)) & 1 == 1)].sum())
+        return out
+
+    return counts
+
+
+def _counted_there(grouped: DataFrame, names: list[str]):
+    """The same by one conditional sum in Spark for each call."""
+
+    def counts(asked: Asked) -> dict[int, tuple[int, int]]:
+        base, now = F.lit(None).cast("boolean"), F.lit(None).cast("boolean")
+        for c, (have, k) in asked.items():
+            fit = covers(tuple(have), len(names))
+            base = F.when(F.col("cluster") == c, fit).otherwise(base)
+            now = F.when(F.col("cluster") == c, fit & covers((k,), len(names))).otherwise(now)
+        sums = [F.coalesce(F.sum(F.when(x, F.col("n"))), F.lit(0)).alias(a) for a, x in (("base", base), ("now", now))]
+        return {r["cluster"]: (r["base"], r["now"]) for r in grouped.where(F.col("cluster").isin(list(asked))).groupBy("cluster").agg(*sums).collect()}
+
+    return counts
 
 
 def tighten(rows: DataFrame, attrs: list[str]) -> DataFrame:

@@ -368,15 +368,28 @@ def unpivot_long(spark, d):
 
 
 # -- Python surface -----------------------------------------------------------------------
-@_q("udf_eigen", "SELECT event_id, round(value * value / 2500.0, 6) AS d2 FROM events")
+_EIGEN_SQL = """WITH e AS (SELECT l_orderkey, l_linenumber, CAST(l_quantity AS DOUBLE) AS x, CAST(l_extendedprice AS DOUBLE) AS y FROM lineitem),
+m AS (SELECT avg(x) AS mx, avg(y) AS my, covar_samp(x, x) AS xx, covar_samp(y, y) AS yy, covar_samp(x, y) AS xy FROM e)
+SELECT l_orderkey, l_linenumber, round((yy * (x - mx) ^ 2 - 2 * xy * (x - mx) * (y - my) + xx * (y - my) ^ 2) / (xx * yy - xy * xy), 6) AS d2 FROM e, m"""
+
+
+@_q("udf_eigen", _EIGEN_SQL)
 def udf_eigen(spark, d):
-    """Scalar pandas function: squared distance in one dimension."""
+    """Scalar pandas function: squared Mahalanobis distance, by the eigenvectors of the
+    covariance (one pass finds the moments, the second scores)."""
+    import numpy as np
+
+    df = t(spark, d, "lineitem").select("l_orderkey", "l_linenumber", F.col("l_quantity").cast("double").alias("x"), F.col("l_extendedprice").cast("double").alias("y"))
+    r = df.agg(F.avg("x"), F.avg("y"), F.var_samp("x"), F.covar_samp("x", "y"), F.var_samp("y")).first()
+    value, vector = np.linalg.eigh(np.array([[r[2], r[3]], [r[3], r[4]]]))
+    to_axes, mean = vector / np.sqrt(value), np.array([r[0], r[1]])
 
     @F.pandas_udf("double")
-    def distance(x: pd.Series) -> pd.Series:
-        return x * x / 2500.0
+    def distance(x: pd.Series, y: pd.Series) -> pd.Series:
+        z = (np.stack([x.to_numpy(), y.to_numpy()], 1) - mean) @ to_axes
+        return pd.Series((z**2).sum(axis=1))
 
-    return t(spark, d, "events").select("event_id", F.round(distance("value"), 6).alias("d2"))
+    return df.select("l_orderkey", "l_linenumber", F.round(distance("x", "y"), 6).alias("d2"))
 
 
 @_q("udaf_moments", "SELECT event_type, round(var_samp(value), 4) AS var FROM events GROUP BY 1")
@@ -406,17 +419,26 @@ def udtf_signatures(spark, d):
     return spark.sql("select event_id, band from {e} e, lateral covering(e.value)", e=t(spark, d, "events"))
 
 
-@_q("cogroup_found_truth", "SELECT CAST(k AS INTEGER) AS k, CAST(sum(c) AS BIGINT) AS customers, CAST(sum(s) AS BIGINT) AS suppliers FROM (SELECT c_nationkey AS k, 1 AS c, 0 AS s FROM customer UNION ALL SELECT s_nationkey, 0, 1 FROM supplier) GROUP BY k")
+_FOUND_SQL = """WITH f AS (SELECT event_id AS id, CASE WHEN value < 20 THEN 0 WHEN value < 80 THEN 1 ELSE 2 END AS cluster FROM events), tr AS (SELECT event_id AS id, event_type AS truth FROM events WHERE event_id % 5 > 0)
+SELECT f.cluster, tr.truth, count(*) AS n FROM f JOIN tr USING (id) GROUP BY ALL"""
+
+
+@_q("cogroup_found_truth", _FOUND_SQL)
 def cogroup_found_truth(spark, d):
+    """Found clusters and truth cogrouped by hash of the point: each group gives its part of
+    the contingency table, which a sum then completes."""
     ship_package(spark)
-    c, s = t(spark, d, "customer", "supplier")
+    events = t(spark, d, "events")
+    slot = F.pmod(F.xxhash64("id"), F.lit(int(spark.conf.get("spark.sql.shuffle.partitions")))).alias("slot")
+    found = events.select(F.col("event_id").alias("id"), F.when(F.col("value") < 20, 0).when(F.col("value") < 80, 1).otherwise(2).alias("cluster")).select(slot, "*")
+    truth = events.where("event_id % 5 > 0").select(F.col("event_id").alias("id"), F.col("event_type").alias("truth")).select(slot, "*")
 
     def both(a: pd.DataFrame, b: pd.DataFrame) -> pd.DataFrame:
-        k = a["k"].iloc[0] if len(a) else b["k"].iloc[0]
-        return pd.DataFrame({"k": [k], "customers": [len(a)], "suppliers": [len(b)]})
+        met = a.merge(b, on="id")
+        return met.groupby(["cluster", "truth"], as_index=False).size()[["cluster", "truth", "size"]].rename(columns={"size": "n"})
 
-    left, right = c.select(F.col("c_nationkey").alias("k")), s.select(F.col("s_nationkey").alias("k"))
-    return left.groupBy("k").cogroup(right.groupBy("k")).applyInPandas(both, "k int, customers bigint, suppliers bigint")
+    parts = found.groupBy("slot").cogroup(truth.groupBy("slot")).applyInPandas(both, "cluster int, truth string, n bigint")
+    return parts.groupBy("cluster", "truth").agg(F.sum("n").alias("n"))
 
 
 # -- sources and sinks --------------------------------------------------------------------

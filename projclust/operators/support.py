@@ -179,6 +179,11 @@ class PatternCounter:
         self.names, self.table, self.words, self.n, self.scans = [f"w{k}" for k in range(words.shape[1])], None, words, n, 1
         return self
 
+    def close(self) -> None:
+        """Frees the cached pattern table."""
+        if self.table is not None:
+            self.table.unpersist()
+
     def counts(self, sigs: Sequence[Signature]) -> list[int]:
         if self.table is not None:
             self.scans += 1
@@ -204,6 +209,9 @@ class ScanCounter:
     def __init__(self, points: DataFrame, attrs: list[str], intervals: Sequence[Interval], engine=bitmap_counts):
         self.args, self.engine, self.scans = (points, attrs, intervals), engine, 0
 
+    def close(self) -> None:
+        pass
+
     def counts(self, sigs: Sequence[Signature]) -> list[int]:
         self.scans += 1
         return self.engine(*self.args, sigs) if sigs else []
@@ -213,10 +221,17 @@ def pick_counter(points: DataFrame, attrs: list[str], intervals: Sequence[Interv
     """The pattern table where it compresses, the bitmap counter where it wouldn't."""
     if not intervals:
         return PatternCounter.local(np.zeros((1, 1), np.int64), np.array([n]))
-    table = patterns(points, attrs, intervals)
+    table, scans = patterns(points, attrs, intervals), 0
     if len(intervals) > 24:
         words = word_columns(intervals, attrs)
+        scans += 1
         distinct = points.select(*words).agg(F.approx_count_distinct(F.struct(*[F.col(f"w{k}") for k in range(len(words))]))).first()[0]
         if distinct > max(n // 2, 2_000_000):
-            return ScanCounter(points, attrs, intervals)
-    return PatternCounter(table)
+            return _from(ScanCounter(points, attrs, intervals), scans)
+    return _from(PatternCounter(table), scans)
+
+
+def _from(counter, scans: int):
+    """The counter, with the scans that were needed to choose it."""
+    counter.scans += scans
+    return counter

@@ -1,4 +1,7 @@
-"""Cost ledger of a clustering run: seconds, scans of the points, candidates."""
+"""Cost ledger of a clustering run: seconds, scans of the points, candidates, bytes.
+
+Scans and bytes are measured: they are read from Spark's status store when the run is done.
+"""
 
 from __future__ import annotations
 
@@ -11,6 +14,8 @@ from dataclasses import dataclass, field
 class Ledger:
     seconds: dict[str, float] = field(default_factory=dict)
     passes: int = 0
+    io: dict[str, int] = field(default_factory=dict)
+    after: int = -1
     candidates: int = 0
     proven: int = 0
     levels: int = 0
@@ -18,15 +23,22 @@ class Ledger:
     iterations: int = 0
 
     @contextmanager
-    def step(self, name: str, scans: int = 0, spark=None):
+    def step(self, name: str):
         began = time.perf_counter()
-        if spark is not None:
-            spark.sparkContext.setJobGroup(name, name)
         try:
             yield
         finally:
             self.seconds[name] = self.seconds.get(name, 0.0) + time.perf_counter() - began
-            self.passes += scans
+
+    @classmethod
+    def begin(cls, spark) -> Ledger:
+        return cls(after=last_stage(spark))
+
+    def end(self, spark, n: int) -> None:
+        """Measures the run: a scan is a stage that read as many file rows as there are
+        points (points that aren't files can't be counted)."""
+        self.io = io_bytes(spark, self.after, n)
+        self.passes = self.io["scans"]
 
     def published_passes(self, pipeline: str) -> int:
         """Passes of the published job structure for the same proving rounds and iterations."""
@@ -34,13 +46,30 @@ class Ledger:
         return {"core_only": 4 + p, "original": 8 + p + 2 * t, "full_naive": 9 + p + 2 * t, "full_ball": 12 + p + 2 * t}[pipeline]
 
 
-def io_bytes(spark) -> dict[str, int]:
-    """Shuffle and input bytes of all finished stages, from the status store."""
-    store = spark.sparkContext._jsc.sc().statusStore()
-    stages = store.stageList(None)
-    out = {"input_bytes": 0, "shuffle_read_bytes": 0, "shuffle_write_bytes": 0, "spill_bytes": 0}
+def last_stage(spark) -> int:
+    """The highest stage number that Spark has reported so far."""
+    found = _stages(spark)
+    return found.apply(0).stageId() if found.size() else -1
+
+
+def _stages(spark):
+    """Spark's records of stages, the latest first."""
+    sc, gateway = spark.sparkContext._jsc.sc(), spark.sparkContext._gateway
+    sc.listenerBus().waitUntilEmpty(30_000)
+    none = gateway.jvm.java.util.ArrayList()
+    return sc.statusStore().stageList(none, False, False, gateway.new_array(gateway.jvm.double, 0), none)
+
+
+def io_bytes(spark, after: int = -1, n: int = 1) -> dict[str, int]:
+    """Of all stages after number ``after``: bytes read, shuffled and spilled, and
+    ``scans``, the stages that read ``n`` rows of files or more."""
+    out = {"input_bytes": 0, "shuffle_read_bytes": 0, "shuffle_write_bytes": 0, "spill_bytes": 0, "scans": 0}
+    stages = _stages(spark)
     for i in range(stages.size()):
         s = stages.apply(i)
+        if s.stageId() <= after:
+            break
+        out["scans"] += int(0 < n <= s.inputRecords())
         out["input_bytes"] += s.inputBytes()
         out["shuffle_read_bytes"] += s.shuffleReadBytes()
         out["shuffle_write_bytes"] += s.shuffleWriteBytes()

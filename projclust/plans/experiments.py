@@ -17,13 +17,13 @@ from projclust.operators import points as P
 from projclust.operators import support as S
 from projclust.operators.intervals import Interval, relevant_intervals
 from projclust.plans import pipelines as L
-from projclust.session import load
+from projclust.session import load, written
 from projclust.sources.planted import Spec, planted, points_of
 
 Row = tuple[str, int, int, float, str, float]
 DDL = "method string, n bigint, k int, noise double, measure string, value double"
 #: Grids of the published workloads.
-NOISE, CLUSTERS = (0.0, 0.05, 0.1, 0.2), (3, 5, 7)
+NOISE, CLUSTERS, TABLES = (0.0, 0.05, 0.1, 0.2), (3, 5, 7), ("events", "orders")
 THETAS = (0.05, 0.1, 0.2, 0.35, 0.5)
 ALPHAS = (1e-2, 1e-4, 1e-10, 1e-20, 1e-40, 1e-60, 1e-100, 1e-140)
 
@@ -36,7 +36,7 @@ def measure(points: DataFrame, spec: Spec, method: str, cfg: L.Config | None = N
     table = Q.contingency(made.members, truth)
     seconds = time.perf_counter() - began
     t_attrs = {c: set(own) for c, own in enumerate(spec.clusters)}
-    out = {"e4sc": Q.e4sc(table, made.attrs_of, t_attrs), "clusters": float(len(made.boxes)), "seconds": seconds, "passes": float(made.ledger.passes), "candidates": float(made.ledger.candidates)}
+    out = {"e4sc": Q.e4sc(table, made.attrs_of, t_attrs), "clusters": float(len(made.boxes)), "seconds": seconds, "passes": float(made.ledger.passes), "input_mb": made.ledger.io.get("input_bytes", 0) / 1e6, "shuffle_mb": made.ledger.io.get("shuffle_write_bytes", 0) / 1e6, "candidates": float(made.ledger.candidates)}
     if all_measures:
         union, overlap = Q.union_and_overlap(made.members, truth, made.attrs_of, t_attrs)
         out |= {"f1": Q.f1_objects(table), "one_minus_rnia": 1 - Q.rnia(union, overlap), "one_minus_ce": 1 - Q.ce(table, made.attrs_of, t_attrs, union)}
@@ -49,21 +49,29 @@ def _grid(spark, sf_dir, methods, tables, ks, noises, **how) -> list[Row]:
         for k in ks:
             for noise in noises:
                 spec = Spec(k=k, noise=noise, table=table)
-                points = planted(spark, sf_dir, spec, True).persist()
+                points = planted(spark, sf_dir, spec, True)
                 for m in methods:
                     rows += measure(points, spec, m, **how)
-                points.unpersist()
     return rows
 
 
 def w1(spark, sf_dir) -> list[Row]:
-    """Core-only quality over clusters, noise and sizes, with all four measures."""
-    return _grid(spark, sf_dir, ["core_only"], ["events"], CLUSTERS, NOISE, all_measures=True)
+    """Core-only quality over clusters, noise and both key tables (sizes), with all four
+    measures; then one cell with the published 50 attributes, up to ten relevant."""
+    rows = _grid(spark, sf_dir, ["core_only"], TABLES, CLUSTERS, NOISE, all_measures=True)
+    wide = Spec(k=5, noise=0.1, d=50, table="events")
+    return rows + [(f"{r[0]} wide", *r[1:]) for r in measure(planted(spark, sf_dir, wide, True), wide, "core_only", all_measures=True)]
+
+
+def w2(spark, sf_dir) -> list[Row]:
+    """The largest workload, scaled: 100 attributes on generated points, as many as the
+    data folder's lineitem has rows (published: a billion)."""
+    return scale_run(spark, load(spark, sf_dir, "lineitem").count(), d=100, k=5)
 
 
 def w3(spark, sf_dir) -> list[Row]:
-    """Outlier steps: naive against ball."""
-    return _grid(spark, sf_dir, ["full_naive", "full_ball"], ["events"], CLUSTERS, (0.05, 0.1, 0.2))
+    """Outlier steps: naive against ball, all noise levels."""
+    return _grid(spark, sf_dir, ["full_naive", "full_ball"], ["events"], CLUSTERS, NOISE)
 
 
 def w4(spark, sf_dir) -> list[Row]:
@@ -83,22 +91,45 @@ def w4(spark, sf_dir) -> list[Row]:
     return rows
 
 
+FIVE = ["full_naive", "full_ball", "core_only", "block_core_only", "block_ball"]
+
+
 def w5(spark, sf_dir) -> list[Row]:
-    """Quality of five methods."""
-    cfg = ["full_naive", "full_ball", "core_only", "block_core_only", "block_ball"]
-    return _grid(spark, sf_dir, cfg, ["orders"], (5,), (0.1,))
+    """Quality of five methods over clusters and noise."""
+    return _grid(spark, sf_dir, FIVE, ["events"], CLUSTERS, NOISE)
 
 
 def w6(spark, sf_dir) -> list[Row]:
     """Runtimes: the same methods on both key tables."""
-    return _grid(spark, sf_dir, ["full_naive", "full_ball", "core_only", "block_core_only", "block_ball"], ["events", "orders"], (5,), (0.1,))
+    return _grid(spark, sf_dir, FIVE, TABLES, (5,), (0.1,))
 
 
 def w7(spark, sf_dir) -> list[Row]:
-    """Effect-size thresholds."""
-    spec = Spec(k=5, noise=0.1, table="events")
-    points = planted(spark, sf_dir, spec, True).persist()
-    return [(f"theta={t}", *r[1:]) for t in THETAS for r in measure(points, spec, "core_only", replace(L.Config(), theta=t)) if r[4] in ("e4sc", "clusters")]
+    """Effect-size thresholds: E4SC over a grid of data sets, each one's best threshold
+    (the middle one on ties), and the median of those."""
+    rows, best = [], []
+    for k in CLUSTERS:
+        for noise in (0.0, 0.1, 0.2):
+            spec = Spec(k=k, noise=noise, table="events")
+            points = planted(spark, sf_dir, spec, True)
+            e4 = {}
+            for t in THETAS:
+                own = [r for r in measure(points, spec, "core_only", replace(L.Config(), theta=t)) if r[4] in ("e4sc", "clusters")]
+                rows += [(f"theta={t}", *r[1:]) for r in own]
+                e4[t] = own[0][5]
+            top = sorted(t for t, v in e4.items() if v >= max(e4.values()) - 1e-9)
+            best.append(top[len(top) // 2])
+            rows.append(("best theta", own[0][1], k, noise, "theta", best[-1]))
+    return [*rows, ("median of best", len(best), 0, 0.0, "theta", float(sorted(best)[len(best) // 2]))]
+
+
+def ablation(spark, sf_dir) -> list[Row]:
+    """Each change of the large-data model taken back alone, and all of them."""
+    spec = Spec(k=5, noise=0.2, table="events")
+    points, new = planted(spark, sf_dir, spec, True), L.Config()
+    off = {"all changes": new, "logarithmic bins": replace(new, bin_rule="log"), "no effect size": replace(new, theta=0.0), "no redundancy filter": replace(new, redundancy=False), "unproved inspection": replace(new, ai_prove=False), "levels collected": replace(new, t_c=30_000)}
+    rows = [(name, *r[1:]) for name, cfg in off.items() for r in measure(points, spec, "core_only", cfg)]
+    return rows + [(f"outliers: {m}", *r[1:]) for m in ("full_naive", "full_ball") for r in measure(points, spec, m)]
 
 
 def document_features(spark, sf_dir) -> tuple[DataFrame, list[str]]:
@@ -141,12 +172,16 @@ def w8(spark, sf_dir) -> list[Row]:
 
 
 def w9(spark, sf_dir) -> list[Row]:
-    """Worked redundancy example, under both expectations."""
-    from projclust.plans.method_queries import WORKED, worked_points
+    """Worked redundancy example, under both expectations: the maximal signatures with
+    their supports, and whether the filter leaves them."""
+    from projclust.plans.method_queries import items_str, worked_cores
 
-    sigs = [(0, 3), (1, 2), (0, 2), (1, 3)]
-    counts = S.naive_counts(worked_points(spark), ["a0", "a1", "a2"], WORKED, sigs)
-    return [("worked", 100, 2, 0.0, f"support {s}", float(c)) for s, c in zip(sigs, counts, strict=True)]
+    rows = []
+    for mode in ("global", "conditional"):
+        found, kept = worked_cores(spark, mode)
+        for c in found:
+            rows += [(mode, 100, 2, 0.0, f"support {items_str(c.items)}", float(c.support)), (mode, 100, 2, 0.0, f"kept {items_str(c.items)}", float(c.items in kept))]
+    return rows
 
 
 def w10(spark, sf_dir) -> list[Row]:
@@ -181,10 +216,10 @@ def w12(spark, sf_dir) -> list[Row]:
 def scale_run(spark: SparkSession, n: int, d: int = 50, k: int = 7) -> list[Row]:
     """Any number of generated points (the largest published one: a billion)."""
     spec = Spec(k=k, noise=0.1, d=d)
-    return measure(points_of(spark.range(n), spec, True), spec, "core_only")
+    return measure(written(points_of(spark.range(n), spec, True), "scale"), spec, "core_only")
 
 
-RUNS = {"W1": w1, "W3": w3, "W4": w4, "W5": w5, "W6": w6, "W7": w7, "W8": w8, "W9": w9, "W10": w10, "W11": w11, "W12": w12}
+RUNS = {"W1": w1, "W2": w2, "W3": w3, "W4": w4, "W5": w5, "W6": w6, "W7": w7, "W8": w8, "W9": w9, "W10": w10, "W11": w11, "W12": w12, "ablation": ablation}
 
 
 def run(name: str, spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -301,6 +301,22 @@ def maximal_cores(spark, sf_dir):
     return _core_rows(r, r.cores(False)[1])
 
 
+_DEFINITION = core_ctes() + f""",
+longer AS (SELECT c.mask, c.n, c.ratio, c.items, k, width, c.mask | (CAST(1 AS BIGINT) << CAST(k AS INTEGER)) AS more FROM core c JOIN iv ON (c.mask >> CAST(k AS INTEGER)) & 1 = 0),
+held AS (SELECT l.mask, l.n, l.width, l.k, coalesce(sum(pat.n), 0) AS more_n FROM longer l LEFT JOIN pat ON w0 & more = more
+  WHERE NOT EXISTS (SELECT 1 FROM clash WHERE l.more & two = two) GROUP BY ALL)
+SELECT items, CAST(n AS BIGINT) AS n, round(ratio, 6) AS ratio FROM core WHERE mask NOT IN (SELECT mask FROM held WHERE {_test_sql('more_n', '(n * width)')})"""
+
+
+@query("maximal_cores_definition", _DEFINITION)
+def maximal_cores_definition(spark, sf_dir):
+    """Maximal by the single test of each further interval."""
+    r = Run(spark, sf_dir)
+    iv = r.intervals()
+    counter = S.PatternCounter(S.patterns(r.points, r.attrs, iv))
+    return _core_rows(r, C.maximal(C.grow(iv, counter, r.n), iv, r.n, "definition", counter))
+
+
 @query("interest_order", core_ctes() + "\nSELECT items, CAST(rank() OVER (ORDER BY round(ratio, 6) DESC) AS INTEGER) AS place FROM core")
 def interest_order(spark, sf_dir):
     from pyspark.sql import Window
@@ -432,13 +448,49 @@ def inspect_hist(spark, sf_dir):
     return H.histogram(r.points.where("truth >= 0").withColumnRenamed("truth", "cluster"), r.attrs, r.m, by="cluster")
 
 
+def boxes_sql(spec: Spec) -> str:
+    """The whole core-only pipeline: cores, inspection over points of exactly one core
+    (each cluster with bins of its own size), proving one proposal after the other,
+    tightening."""
+    cells = " UNION ALL ".join(f"SELECT id, {j} AS attr, {a} AS x FROM points" for j, a in enumerate(spec.attrs))
+    return core_ctes(spec) + f""",
+cl AS (SELECT CAST(row_number() OVER (ORDER BY ratio DESC, items) - 1 AS INTEGER) AS cluster, mask FROM kept),
+member AS (SELECT id, cluster FROM tx JOIN cl ON w0 & mask = mask),
+alone AS (SELECT id, min(cluster) AS cluster FROM member GROUP BY id HAVING count(*) = 1),
+sized AS (SELECT cluster, (SELECT min(k) FROM range(1, 20001) t(k) WHERE k * k * k >= size) AS cm FROM (SELECT cluster, count(*) AS size FROM alone GROUP BY cluster)),
+value AS ({cells}),
+cbin AS (SELECT cluster, attr, greatest(1, CAST(ceil(x * cm) AS BIGINT)) AS bin, count(*) AS n FROM alone JOIN sized USING (cluster) JOIN value USING (id) GROUP BY ALL),
+chist AS (SELECT g.cluster, g.cm, g.attr, g.bin, coalesce(c.n, 0) AS n FROM (SELECT cluster, cm, a.range AS attr, b.range AS bin FROM sized CROSS JOIN range({spec.d}) a JOIN range(1, 401) b ON b.range <= cm) g LEFT JOIN cbin c ON c.cluster = g.cluster AND c.attr = g.attr AND c.bin = g.bin),
+cranked AS (SELECT *, row_number() OVER w AS pos, sum(n) OVER rest AS s1, sum(n * n) OVER rest AS s2 FROM chist
+  WINDOW w AS (PARTITION BY cluster, attr ORDER BY n DESC, bin), rest AS (PARTITION BY cluster, attr ORDER BY n DESC, bin ROWS BETWEEN CURRENT ROW AND UNBOUNDED FOLLOWING)),
+ctested AS (SELECT r.*, CASE WHEN s1 > 0 AND (cm - pos + 1) * CAST(s2 AS DOUBLE) / s1 - s1 > value THEN 0 ELSE 1 END AS even FROM cranked r LEFT JOIN crit ON df = cm - pos),
+cmarked AS (SELECT *, bin - row_number() OVER (PARTITION BY cluster, attr ORDER BY bin) AS island FROM (SELECT *, sum(even) OVER (PARTITION BY cluster, attr ORDER BY pos) AS evens FROM ctested) WHERE evens = 0),
+total AS (SELECT cluster, attr, sum(n) AS total FROM chist GROUP BY ALL),
+offered AS (SELECT cluster, cm, attr, lo_bin, hi_bin, (hi_bin - lo_bin + 1)::DOUBLE / cm AS width, n - total * ((hi_bin - lo_bin + 1)::DOUBLE / cm) AS excess
+  FROM (SELECT cluster, cm, attr, min(bin) AS lo_bin, max(bin) AS hi_bin, sum(n) AS n FROM cmarked GROUP BY cluster, cm, attr, island) JOIN total USING (cluster, attr) WHERE hi_bin - lo_bin + 1 < cm),
+owned AS (SELECT cluster, attr FROM cl JOIN iv ON (mask >> CAST(k AS INTEGER)) & 1 = 1),
+proposal AS (SELECT *, CAST(row_number() OVER (PARTITION BY cluster ORDER BY excess DESC, attr) - 1 AS INTEGER) AS pos FROM (
+  SELECT *, row_number() OVER (PARTITION BY cluster, attr ORDER BY excess DESC, lo_bin) AS best FROM offered o WHERE excess > 0 AND NOT EXISTS (SELECT 1 FROM owned w WHERE w.cluster = o.cluster AND w.attr = o.attr)) WHERE best = 1),
+bits AS (SELECT m.cluster, m.id, CAST(coalesce(sum(CAST(1 AS BIGINT) << pos) FILTER (greatest(1, CAST(ceil(x * cm) AS BIGINT)) BETWEEN lo_bin AND hi_bin), 0) AS BIGINT) AS held
+  FROM member m LEFT JOIN proposal p ON p.cluster = m.cluster LEFT JOIN value v ON v.id = m.id AND v.attr = p.attr GROUP BY m.cluster, m.id),
+grp AS (SELECT cluster, held, count(*) AS n FROM bits GROUP BY ALL),
+step AS MATERIALIZED (WITH RECURSIVE st AS (
+  SELECT cluster, 0 AS pos, CAST(0 AS BIGINT) AS taken FROM cl
+  UNION ALL
+  SELECT s.cluster, s.pos + 1, CASE WHEN {_test_sql('sum(g.n) FILTER (held & (taken | (CAST(1 AS BIGINT) << s.pos)) = taken | (CAST(1 AS BIGINT) << s.pos))', '(sum(g.n) FILTER (held & taken = taken) * any_value(width))')} THEN taken | (CAST(1 AS BIGINT) << s.pos) ELSE taken END
+  FROM st s JOIN proposal p ON p.cluster = s.cluster AND p.pos = s.pos JOIN grp g ON g.cluster = s.cluster GROUP BY s.cluster, s.pos, taken
+) SELECT cluster, arg_max(taken, pos) AS taken FROM st GROUP BY cluster),
+accepted AS (SELECT cluster, attr FROM owned UNION SELECT cluster, attr FROM proposal JOIN step USING (cluster) WHERE (taken >> pos) & 1 = 1),
+box AS (SELECT cluster, CAST(attr AS INTEGER) AS attr, round(min(x), 6) AS lo, round(max(x), 6) AS hi FROM accepted JOIN member USING (cluster) JOIN value USING (id, attr) GROUP BY ALL)"""
+
+
 def _members(r: Run):
     """Core-only result of the run, with its truth relation."""
     made = L.core_only(r.points, r.attrs)
     return made, r.points.select("id", F.col("truth").alias("cluster"))
 
 
-@query("inspect_proved")
+@query("inspect_proved", boxes_sql(SPEC) + "\nSELECT * FROM box")
 def inspect_proved(spark, sf_dir):
     made, _ = _members(Run(spark, sf_dir))
     return made.boxes_df().select("cluster", "attr", F.round("lo", 6).alias("lo"), F.round("hi", 6).alias("hi"))
@@ -495,7 +547,20 @@ def rnia(spark, sf_dir):
     return r.table([(round(Q.rnia(*Q.union_and_overlap(members, truth, fa, ta)), 6),)], "rnia double")
 
 
-@query("ce")
+_CE = _E4.replace("WITH ", "WITH RECURSIVE ", 1) + """,
+fo AS (SELECT id, attr, count(*) AS x FROM found JOIN fa USING (items) GROUP BY ALL), tob AS (SELECT id, attr, count(*) AS y FROM points JOIN ta USING (truth) GROUP BY ALL),
+whole AS (SELECT sum(greatest(coalesce(x, 0), coalesce(y, 0))) AS u FROM fo FULL JOIN tob USING (id, attr)),
+f AS (SELECT items, CAST(row_number() OVER (ORDER BY items) AS INTEGER) AS i FROM (SELECT DISTINCT items FROM fa)),
+w AS (SELECT f.i, t.truth, coalesce(c.n, 0) * coalesce(ov.shared, 0) AS w FROM f CROSS JOIN (SELECT DISTINCT truth FROM ta) t LEFT JOIN cont c ON c.items = f.items AND c.truth = t.truth LEFT JOIN ov ON ov.items = f.items AND ov.truth = t.truth),
+matched AS (SELECT 0 AS i, CAST(0 AS BIGINT) AS used, CAST(0 AS BIGINT) AS total
+  UNION ALL
+  SELECT m.i + 1, o.used, CAST(m.total + o.w AS BIGINT) FROM matched m JOIN LATERAL (
+    SELECT m.used AS used, 0 AS w UNION ALL SELECT m.used | (CAST(1 AS BIGINT) << w.truth), w.w FROM w WHERE w.i = m.i + 1 AND (m.used >> w.truth) & 1 = 0) o ON true
+  WHERE m.i < (SELECT max(i) FROM f))
+SELECT round(((SELECT u FROM whole) - max(total))::DOUBLE / (SELECT u FROM whole), 6) AS ce FROM matched"""
+
+
+@query("ce", _CE)
 def ce(spark, sf_dir):
     r, members, truth, fa, ta = _measured(spark, sf_dir)
     union, _ = Q.union_and_overlap(members, truth, fa, ta)
@@ -527,14 +592,33 @@ def worked_points(spark: SparkSession) -> DataFrame:
 WORKED = [I.Interval(0, 2, 2, 10), I.Interval(0, 8, 8, 10), I.Interval(1, 4, 4, 10), I.Interval(2, 6, 6, 10)]
 
 
-@query("fig2_example", "SELECT * FROM (VALUES ('0,3', 50::BIGINT, 1.0::DOUBLE, 50.0::DOUBLE, true), ('1,2', 50, 1.0, 50.0, true), ('0,2', 5, 1.0, 5.0, false), ('1,3', 5, 1.0, 5.0, false)) t(items, n, expected, ratio, kept)")
+_WORKED_SQL = """WITH p AS (SELECT i AS id, CASE WHEN i < 50 THEN 0.15::DOUBLE ELSE 0.75::DOUBLE END AS a0,
+  CASE WHEN i < 50 THEN (i % 50) / 50.0::DOUBLE + 0.01::DOUBLE ELSE 0.35::DOUBLE END AS a1, CASE WHEN i < 50 THEN 0.55::DOUBLE ELSE (i % 50) / 50.0::DOUBLE + 0.01::DOUBLE END AS a2 FROM range(100) t(i)),
+cell AS (SELECT id, 0 AS attr, ceil(10 * a0) AS bin FROM p UNION ALL SELECT id, 1, ceil(10 * a1) FROM p UNION ALL SELECT id, 2, ceil(10 * a2) FROM p),
+iv(k, attr, bin) AS (VALUES """ + ", ".join(f"({k}, {i.attr}, {i.lo_bin})" for k, i in enumerate(WORKED)) + """),
+hit AS (SELECT id, k, iv.attr FROM cell JOIN iv ON iv.attr = cell.attr AND iv.bin = cell.bin),
+one AS (SELECT k, count(*) AS n FROM hit GROUP BY k),
+pair AS (SELECT a.k AS i, b.k AS j, count(*) AS n FROM hit a JOIN hit b ON a.id = b.id AND a.k < b.k AND a.attr <> b.attr GROUP BY ALL),
+tail AS (SELECT p.*, 100 * 0.1::DOUBLE * 0.1::DOUBLE AS e, least(x.n, y.n) * 0.1::DOUBLE AS e_low, greatest(x.n, y.n) * 0.1::DOUBLE AS e_high FROM pair p JOIN one x ON x.k = p.i JOIN one y ON y.k = p.j),
+proof AS (SELECT *, 1 - (SELECT sum(exp(-e) * pow(e, k) / gamma(k + 1)) FROM range(n) r(k)) < 1e-6 AS global_,
+  e_high < n AND 1 - (SELECT sum(exp(-e_high) * pow(e_high, k) / gamma(k + 1)) FROM range(n) r(k)) < 1e-6 AS conditional_ FROM tail),
+"""
+_WORKED_KEPT = "{mode} AS (SELECT i || ',' || j AS items, n, e, n / e AS ratio, (SELECT count(DISTINCT v) FROM proof b, unnest([b.i, b.j]) u(v) WHERE b.{mode}_ AND b.n / b.e > a.n / a.e + 1e-9 AND v IN (a.i, a.j)) < 2 AS kept FROM proof a WHERE {mode}_)"
+
+
+def worked_cores(spark: SparkSession, expectation: str, alpha: float = 1e-6) -> tuple[list[C.Core], set[S.Signature]]:
+    """The maximal signatures of the worked example, and those that the filter leaves."""
+    counter = S.PatternCounter(S.patterns(worked_points(spark), ["a0", "a1", "a2"], WORKED))
+    proofs = C.grow(WORKED, counter, 100, alpha, 0.0, expectation, "exact")
+    found = C.maximal(proofs, WORKED, 100)
+    return found, {c.items for c in C.drop_redundant(found)}
+
+
+@query("fig2_example", _WORKED_SQL + _WORKED_KEPT.format(mode="global") + "\nSELECT items, n, round(e, 6) AS expected, round(ratio, 6) AS ratio, kept FROM global")
 def fig2_example(spark, sf_dir):
-    df, attrs = worked_points(spark), ["a0", "a1", "a2"]
-    sigs = [(0, 3), (1, 2), (0, 2), (1, 3)]
-    counts = S.naive_counts(df, attrs, WORKED, sigs)
-    made = [C.Core(s, n, 1.0, float(n)) for s, n in zip(sigs, counts, strict=True)]
-    kept = {c.items for c in C.drop_redundant(made)}
-    return spark.createDataFrame([(items_str(c.items), c.support, round(stats.expected_uniform(100, [0.1, 0.1]), 6), c.ratio, c.items in kept) for c in made], "items string, n bigint, expected double, ratio double, kept boolean")
+    """Two clusters of 50 points and the signature of their overlap, which the filter drops."""
+    found, kept = worked_cores(spark, "global")
+    return spark.createDataFrame([(items_str(c.items), c.support, round(c.expected, 6), round(c.ratio, 6), c.items in kept) for c in found], "items string, n bigint, expected double, ratio double, kept boolean")
 
 
 # -- whole pipelines (no SQL form: iterative) ----------------------------------------------
@@ -546,8 +630,9 @@ def _pipeline(name: str, spark, sf_dir):
     return made.boxes_df().select(F.lit(name).alias("method"), "cluster", "attr", F.round("lo", 6).alias("lo"), F.round("hi", 6).alias("hi"))
 
 
+_PIPELINE_SQL = {"core_only": boxes_sql(ORDERS) + "\nSELECT 'core_only' AS method, * FROM box"}
 for _name in L.METHODS:
-    query(_name)(partial(_pipeline, _name))
+    query(_name, _PIPELINE_SQL.get(_name))(partial(_pipeline, _name))
 
 
 @query("em_fit")
@@ -568,12 +653,65 @@ def _experiment(w: str, spark, sf_dir):
     return experiments.run(w, spark, sf_dir)
 
 
-for _w in ("W1", "W3", "W4", "W5", "W7", "W8", "W9", "W10", "W11", "W12"):
-    query(f"experiment_{_w.lower()}")(partial(_experiment, _w))
-query("theta_sweep")(partial(_experiment, "W7"))
-query("core_count_sweep")(partial(_experiment, "W4"))
+_ROW = "CAST({n} AS BIGINT) AS n, {k} AS k, CAST({noise} AS DOUBLE) AS noise"
+_W9_ROW = _ROW.format(n=100, k=2, noise=0)
+_W9 = _WORKED_SQL + _WORKED_KEPT.format(mode="global") + ", " + _WORKED_KEPT.format(mode="conditional") + " ".join(
+    f"{'UNION ALL ' if i else ''}SELECT '{mode}' AS method, {_W9_ROW}, {what} AS measure, CAST({value} AS DOUBLE) AS value FROM {mode}"
+    for i, (mode, what, value) in enumerate((m, w, v) for m in ("global", "conditional") for w, v in (("'support ' || items", "n"), ("'kept ' || items", "kept")))
+)
+_W10 = f"""WITH iv(s, attr, lo, hi) AS (VALUES (0, 0, 1 / 10::DOUBLE, 4 / 10::DOUBLE), (1, 0, 3 / 10::DOUBLE, 6 / 10::DOUBLE), (2, 0, 5 / 10::DOUBLE, 9 / 10::DOUBLE), (3, 1, 0 / 10::DOUBLE, 5 / 10::DOUBLE)),
+cut AS (SELECT DISTINCT b FROM (SELECT lo AS b FROM iv WHERE attr = 0 UNION ALL SELECT hi FROM iv WHERE attr = 0 UNION ALL SELECT 1.0) WHERE b > 0),
+cell AS (SELECT coalesce(lag(b) OVER (ORDER BY b), 0) AS a, b FROM cut)
+SELECT 'bits' AS method, {_ROW.format(n=4, k=4, noise=0)}, 'cell up to ' || printf('%g', b) AS measure, CAST(sum(CASE WHEN attr <> 0 OR (lo <= a AND b <= hi) THEN 1 << s ELSE 0 END) AS DOUBLE) AS value FROM cell, iv GROUP BY a, b"""
+_EXPERIMENT_SQL = {"W9": _W9, "W10": _W10}
+
+for _w in ("W1", "W2", "W3", "W4", "W5", "W6", "W7", "W8", "W9", "W10", "W11", "W12", "ablation"):
+    query(f"experiment_{_w.lower()}", _EXPERIMENT_SQL.get(_w))(partial(_experiment, _w))
 
 
 @query("poisson_drift")
 def poisson_drift(spark, sf_dir):
     return spark.createDataFrame([(float(10**k), *stats.poisson_drift(10**k)) for k in range(1, 8)], "mu double, upper double, lower double")
+
+
+# -- full-space references from the library -------------------------------------------------
+@query("ref_kmeans")
+def ref_kmeans(spark, sf_dir):
+    """k-means over all attributes: every cluster has every attribute."""
+    from pyspark.ml.clustering import KMeans
+    from pyspark.ml.feature import VectorAssembler
+
+    r = Run(spark, sf_dir)
+    x = VectorAssembler(inputCols=r.attrs, outputCol="features").transform(r.points)
+    model = KMeans(k=r.spec.k, seed=1, maxIter=20).fit(x)
+    members = model.transform(x).select("id", F.col("prediction").alias("cluster"))
+    table = Q.contingency(members, r.points.select("id", F.col("truth").alias("cluster")))
+    every = {k: set(WIDTHS) for k in range(r.spec.k)}
+    return r.table([("kmeans", Q.e4sc(table, every, {c: set(own) for c, own in enumerate(r.spec.clusters)}), Q.f1_objects(table))], "method string, e4sc double, f1 double")
+
+
+def library_mixture(points: DataFrame, start: M.Mixture, iterations: int) -> M.Mixture:
+    """The library's EM (on RDDs, the only form with an initial model) from ``start``."""
+    from types import SimpleNamespace
+
+    from pyspark.mllib.clustering import GaussianMixture
+    from pyspark.mllib.linalg import Matrices, Vectors
+
+    d, k = len(start.attrs), len(start.weights)
+    parts = [SimpleNamespace(mu=Vectors.dense(m), sigma=Matrices.dense(d, d, c.T.ravel())) for m, c in zip(start.means, start.covs, strict=True)]
+    first = SimpleNamespace(k=k, weights=[float(w) for w in start.weights], gaussians=parts)
+    rows = points.select(*start.attrs).rdd.map(lambda r: Vectors.dense([float(v) for v in r]))
+    made = GaussianMixture.train(rows, k, convergenceTol=0.0, maxIterations=iterations, initialModel=first)
+    return M.Mixture(np.array(made.weights), np.stack([g.mu.toArray() for g in made.gaussians]), np.stack([g.sigma.toArray() for g in made.gaussians]), start.attrs)
+
+
+@query("ref_mixture")
+def ref_mixture(spark, sf_dir):
+    """Three steps of EM from the cores, here and in the library."""
+    r = Run(spark, sf_dir)
+    iv, found = r.cores()
+    rel = [r.attrs[a] for a in C.relevant_attrs(found, iv)]
+    start = M.start(r.covered(iv, found), rel, len(found))
+    ours, theirs = M.fit(r.points, start, r.n, 3, 0.0), library_mixture(r.points, start, 3)
+    rows = [(k, float(ours.weights[k]), float(theirs.weights[k]), float(np.abs(ours.means[k] - theirs.means[k]).max()), float(np.abs(ours.covs[k] - theirs.covs[k]).max())) for k in range(len(found))]
+    return r.table(rows, "component int, weight double, library_weight double, mean_diff double, cov_diff double")

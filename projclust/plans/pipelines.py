@@ -6,7 +6,6 @@ from __future__ import annotations
 from dataclasses import dataclass, field
 
 import numpy as np
-from pyspark import StorageLevel
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -20,7 +19,7 @@ from projclust.operators import support as S
 from projclust.operators.intervals import Interval, relevant_intervals
 from projclust.operators.points import block_of
 from projclust.plans.costs import Ledger
-from projclust.session import ship_package
+from projclust.session import ship_package, written
 
 
 @dataclass(frozen=True)
@@ -44,8 +43,9 @@ class Config:
     rule: str = "posterior"
     max_iter: int = 10
     tol: float = 1e-3
-    blocks: int = 16
+    ball_rows: int = O.BLOCK_ROWS
     exact_ball: bool = False
+    max_candidates: int | None = 2_000_000
     block_rows: int = 100_000
     bins_ai: str = "cluster"
     resolve: str = "overlap"
@@ -80,7 +80,7 @@ _ENGINES = {"naive": S.naive_counts, "join": S.join_counts, "bitmap": S.bitmap_c
 def core_search(points: DataFrame, attrs: list[str], cfg: Config, ledger: Ledger) -> tuple[list[C.Core], list[Interval], int]:
     """Histogram, intervals, supports, cores."""
     spark = points.sparkSession
-    with ledger.step("histogram", 1):
+    with ledger.step("histogram"):
         n = points.count()
         m = bins_log(n) if cfg.bin_rule == "log" else bins_cuberoot(n)
         h = H.collected(H.histogram(points, attrs, m, engine=cfg.hist_engine), len(attrs), m)
@@ -97,17 +97,18 @@ def core_search(points: DataFrame, attrs: list[str], cfg: Config, ledger: Ledger
                 return sorted(tuple(r["items"]) for r in C.join_level_df(spark, df, {k: i.attr for k, i in enumerate(own)}).collect())
             return C.join_level(level, own)
 
-        proofs = C.grow(intervals, counter, n, cfg.alpha_poisson, cfg.theta, cfg.expectation, cfg.method, cfg.t_c, joiner=joiner)
-        found = C.maximal(proofs, intervals, n, cfg.maximal)
+        proofs = C.grow(intervals, counter, n, cfg.alpha_poisson, cfg.theta, cfg.expectation, cfg.method, cfg.t_c, cfg.max_candidates, joiner)
+        found = C.maximal(proofs, intervals, n, cfg.maximal, counter, cfg.alpha_poisson, cfg.theta, cfg.method)
         if cfg.redundancy:
             found = C.drop_redundant(found)
-        ledger.passes += counter.scans
+        counter.close()
     ledger.candidates, ledger.proven, ledger.levels, ledger.rounds = proofs.candidates, len(proofs.proven), proofs.levels, proofs.rounds
     return found, intervals, n
 
 
 def _empty(points: DataFrame, n: int, ledger: Ledger, intervals=()) -> Clustering:
     none = points.select("id", F.lit(-1).alias("cluster")).where("false")
+    ledger.end(points.sparkSession, n)
     return Clustering([], list(intervals), {}, none, n, ledger)
 
 
@@ -116,16 +117,16 @@ def _covered(points: DataFrame, attrs: list[str], found: list[C.Core], intervals
 
 
 def _inspect(rows: DataFrame, unique: DataFrame, attrs: list[str], own: dict[int, set[int]], n: int, cfg: Config, ledger: Ledger) -> dict[int, dict[int, tuple[float, float]]]:
-    with ledger.step("inspect", 1):
+    with ledger.step("inspect"):
         sizes = A.bins_for(A.cluster_sizes(unique), n, cfg.bins_ai)
         proposals = A.propose(A.cluster_histograms(unique, attrs, sizes), own, cfg.alpha_chi)
-    with ledger.step("prove and tighten", 1):
+    with ledger.step("prove and tighten"):
         return A.prove_and_tighten(rows, attrs, proposals, own, cfg.alpha_poisson, cfg.theta, cfg.ai_prove, cfg.method)
 
 
 def core_only(points: DataFrame, attrs: list[str], cfg: Config = Config()) -> Clustering:
     """Cores, inspection over points of exactly one core, tightening; no refinement."""
-    ledger = Ledger()
+    ledger = Ledger.begin(points.sparkSession)
     found, intervals, n = core_search(points, attrs, cfg, ledger)
     if not found:
         return _empty(points, n, ledger, intervals)
@@ -137,34 +138,33 @@ def core_only(points: DataFrame, attrs: list[str], cfg: Config = Config()) -> Cl
         rows = unique
     elif cfg.resolve == "best":  # cores are in order of interest
         rows = covered.withColumn("cluster", C.first_cover(len(found))).where("cluster is not null")
+    ledger.end(points.sparkSession, n)
     return Clustering(found, intervals, boxes, rows.select("id", "cluster"), n, ledger)
 
 
 def full(points: DataFrame, attrs: list[str], cfg: Config = Config(), outlier: str = "ball") -> Clustering:
     """Cores, mixture refinement, outlier removal, inspection, tightening."""
-    ledger = Ledger()
+    ledger = Ledger.begin(points.sparkSession)
     found, intervals, n = core_search(points, attrs, cfg, ledger)
     if not found:
         return _empty(points, n, ledger, intervals)
     rel = [attrs[a] for a in C.relevant_attrs(found, intervals)]
-    covered = _covered(points, attrs, found, intervals).persist(StorageLevel.MEMORY_AND_DISK)
-    with ledger.step("start", 2):
+    covered = _covered(points, attrs, found, intervals)
+    with ledger.step("start"):
         model = M.start(covered, rel, len(found), cfg.share)
     with ledger.step("mixture"):
-        model = M.fit(covered, model, n, cfg.max_iter, cfg.tol)
+        model = M.fit(points, model, n, cfg.max_iter, cfg.tol)
         ledger.iterations = model.iterations
-        ledger.passes += model.iterations
-    with ledger.step("outliers", 1 if outlier == "naive" else 3):
+    with ledger.step("outliers"):
         if outlier == "naive":
-            assigned = O.naive(covered, model, cfg.alpha_outlier, cfg.rule, attrs)
+            assigned = written(O.naive(points, model, cfg.alpha_outlier, cfg.rule, attrs), "assigned")
         elif outlier == "ball":
-            assigned = O.ball(covered, model, cfg.blocks, cfg.alpha_outlier, cfg.exact_ball, extra=attrs)
+            assigned = O.ball(points, model, -(-n // cfg.ball_rows), cfg.alpha_outlier, cfg.exact_ball, extra=attrs)
         else:
-            assigned = O.ellipsoid(covered, model, alpha=cfg.alpha_outlier, extra=attrs)
-        assigned = assigned.persist(StorageLevel.MEMORY_AND_DISK)
+            assigned = O.ellipsoid(points, model, alpha=cfg.alpha_outlier, extra=attrs)
     own = {k: {intervals[i].attr for i in c.items} for k, c in enumerate(found)}
     boxes = _inspect(assigned, assigned, attrs, own, n, cfg, ledger)
-    covered.unpersist()
+    ledger.end(points.sparkSession, n)
     return Clustering(found, intervals, boxes, assigned.where("cluster >= 0").select("id", "cluster"), n, ledger, model)
 
 
@@ -188,8 +188,9 @@ def local_fit(x: np.ndarray, cfg: Config, inner: str) -> dict[int, dict[int, tup
         hit = (bins[:, i.attr] >= i.lo_bin) & (bins[:, i.attr] <= i.hi_bin)
         words[:, k // S.WORD_BITS] |= hit.astype(np.int64) << (k % S.WORD_BITS)
     distinct, count = np.unique(words, axis=0, return_counts=True)
-    proofs = C.grow(intervals, S.PatternCounter.local(distinct, count), n, cfg.alpha_poisson, cfg.theta, cfg.expectation, cfg.method, cfg.t_c)
-    found = C.maximal(proofs, intervals, n, cfg.maximal)
+    counter = S.PatternCounter.local(distinct, count)
+    proofs = C.grow(intervals, counter, n, cfg.alpha_poisson, cfg.theta, cfg.expectation, cfg.method, cfg.t_c, cfg.max_candidates)
+    found = C.maximal(proofs, intervals, n, cfg.maximal, counter, cfg.alpha_poisson, cfg.theta, cfg.method)
     found = C.drop_redundant(found) if cfg.redundancy else found
     if not found:
         return {}
@@ -241,29 +242,44 @@ def local_fit(x: np.ndarray, cfg: Config, inner: str) -> dict[int, dict[int, tup
     return boxes
 
 
-def merge_boxes(boxes: list[dict[int, tuple[float, float]]], similar: float = 1.0) -> list[dict[int, tuple[float, float]]]:
+Box = dict[int, tuple[float, float]]
+
+
+def merge_boxes(boxes: list[Box], similar: float = 1.0) -> list[Box]:
     """Unites boxes of (sufficiently) equal attribute sets that overlap in all shared
-    attributes; the union covers both."""
-    parent = list(range(len(boxes)))
-
-    def find(i: int) -> int:
-        while parent[i] != i:
-            parent[i] = parent[parent[i]]
-            i = parent[i]
-        return i
-
-    for i in range(len(boxes)):
-        for j in range(i):
-            shared = boxes[i].keys() & boxes[j].keys()
-            if shared and len(shared) >= similar * len(boxes[i].keys() | boxes[j].keys()) and all(boxes[i][a][0] <= boxes[j][a][1] and boxes[j][a][0] <= boxes[i][a][1] for a in shared):
-                parent[find(i)] = find(j)
-    groups: dict[int, list[dict]] = {}
-    for i in range(len(boxes)):
-        groups.setdefault(find(i), []).append(boxes[i])
+    attributes; the union covers both. Boxes are kept by attribute set. Each box that joins
+    a group is compared at once with all boxes that are in no group yet, so boxes of one
+    cluster, which overlap one another, leave after few comparisons."""
+    kinds: dict[tuple[int, ...], list[Box]] = {}
+    for b in boxes:
+        kinds.setdefault(tuple(sorted(b)), []).append(b)
+    names = sorted(kinds)
+    lo = {k: np.array([[b[a][0] for a in k] for b in kinds[k]]) for k in names}
+    hi = {k: np.array([[b[a][1] for a in k] for b in kinds[k]]) for k in names}
+    free = {k: np.arange(len(kinds[k])) for k in names}
+    near = {k: [j for j in names if set(k) & set(j) and len(set(k) & set(j)) >= similar * len(set(k) | set(j))] for k in names}
+
+    def joining(k: tuple[int, ...], i: int) -> list[tuple[tuple[int, ...], int]]:
+        out = []
+        for j in near[k]:
+            shared = sorted(set(k) & set(j))
+            mine, theirs = [k.index(a) for a in shared], [j.index(a) for a in shared]
+            rows = free[j]
+            hit = ((lo[j][rows][:, theirs] <= hi[k][i, mine]) & (lo[k][i, mine] <= hi[j][rows][:, theirs])).all(axis=1)
+            free[j] = rows[~hit]
+            out += [(j, x) for x in rows[hit].tolist()]
+        return out
+
     out = []
-    for g in groups.values():
-        shared = set.intersection(*[set(b) for b in g])
-        out.append({a: (min(b[a][0] for b in g), max(b[a][1] for b in g)) for a in sorted(shared)})
+    for k in names:
+        while len(free[k]):
+            first, free[k] = int(free[k][0]), free[k][1:]
+            group, at = [(k, first)], 0
+            while at < len(group):
+                group += joining(*group[at])
+                at += 1
+            shared = set.intersection(*[set(j) for j in {j for j, _ in group}])
+            out.append({a: (min(float(lo[j][i, j.index(a)]) for j, i in group), max(float(hi[j][i, j.index(a)]) for j, i in group)) for a in sorted(shared)})
     return sorted(out, key=lambda b: sorted(b.items()))
 
 
@@ -271,8 +287,8 @@ def block_sample(points: DataFrame, attrs: list[str], cfg: Config = Config(), in
     """The baseline: each block of about ``block_rows`` points is clustered by itself,
     the boxes are merged, one scan assigns the points."""
     ship_package(points.sparkSession)
-    ledger = Ledger()
-    with ledger.step("blocks", 2):
+    ledger = Ledger.begin(points.sparkSession)
+    with ledger.step("blocks"):
         n = points.count()
         blocks = max(1, -(-n // cfg.block_rows))
         dealt = points.select(block_of(F.col("id"), blocks).alias("block"), *attrs)
@@ -288,7 +304,7 @@ def block_sample(points: DataFrame, attrs: list[str], cfg: Config = Config(), in
             return pa.table([pa.array([block] * len(out), pa.int32()), *[pa.array(c, k) for c, k in zip(cols, kinds, strict=True)]], names=["block", "cluster", "attr", "lo", "hi"])
 
         rows = dealt.groupBy("block").applyInArrow(fit, "block int, cluster int, attr int, lo double, hi double").collect()
-    with ledger.step("merge", 1):
+    with ledger.step("merge"):
         by: dict[tuple[int, int], dict[int, tuple[float, float]]] = {}
         for r in rows:
             by.setdefault((r["block"], r["cluster"]), {})[r["attr"]] = (r["lo"], r["hi"])
@@ -302,6 +318,7 @@ def block_sample(points: DataFrame, attrs: list[str], cfg: Config = Config(), in
                 hit = hit & F.col(attrs[a]).between(lo, hi)
             flags.append(F.when(hit, F.lit(k)))
         members = points.select("id", F.explode(F.array_compact(F.array(*flags))).alias("cluster"))
+    ledger.end(points.sparkSession, n)
     return Clustering([], [], dict(enumerate(merged)), members, n, ledger)
 
 

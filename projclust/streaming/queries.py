@@ -9,6 +9,7 @@ from __future__ import annotations
 
 from collections.abc import Callable, Iterator
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -84,14 +85,23 @@ def st_hist_tumbling(spark, d):
     return out.select(F.floor(F.unix_micros("w.start") / 86_400_000_000).alias("day"), "bin", "n")
 
 
-@query("st_hist_sliding")
+_DAY = 86_400_000_000
+_TOP = "(SELECT max(epoch_us(ts)) FROM events)"
+
+
+@query("st_hist_sliding", f"""SELECT start_us, CAST(greatest(1, ceil(value / 20)) AS INTEGER) AS bin, count(*) AS n
+FROM (SELECT value, unnest([epoch_us(ts) // {_DAY} * {_DAY}, (epoch_us(ts) // {_DAY} - 1) * {_DAY}]) AS start_us FROM events)
+WHERE start_us + 2 * {_DAY} <= {_TOP} // 1000 * 1000 - 2 * {_DAY} GROUP BY 1, 2""")
 def st_hist_sliding(spark, d):
     s = event_stream(spark, event_files(spark, d)).withWatermark("ts", "2 days")
     out = drained(s.groupBy(F.window("ts", "2 days", "1 day").alias("w"), bin20()).agg(F.count("*").alias("n")))
     return out.select(F.unix_micros("w.start").alias("start_us"), "bin", "n")
 
 
-@query("st_hist_session")
+@query("st_hist_session", f"""WITH e AS (SELECT user_id, epoch_us(ts) AS t FROM events),
+g AS (SELECT *, CASE WHEN t - lag(t) OVER w < {_DAY // 4} THEN 0 ELSE 1 END AS fresh FROM e WINDOW w AS (PARTITION BY user_id ORDER BY t)),
+s AS (SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY t ROWS UNBOUNDED PRECEDING) AS session FROM g)
+SELECT user_id, min(t) AS start_us, count(*) AS n FROM s GROUP BY user_id, session HAVING max(t) + {_DAY // 4} <= {_TOP} // 1000 * 1000 - {_DAY // 24}""")
 def st_hist_session(spark, d):
     s = event_stream(spark, event_files(spark, d)).withWatermark("ts", "1 hour")
     out = drained(s.groupBy(F.session_window("ts", "6 hours").alias("w"), "user_id").agg(F.count("*").alias("n")))
@@ -103,23 +113,26 @@ def st_hist_global(spark, d):
     return drained(event_stream(spark, event_files(spark, d)).groupBy(bin20()).agg(F.count("*").alias("n")), "complete")
 
 
-@query("st_late")
+@query("st_late", f"""SELECT (SELECT count(*) FROM events) AS n, count(*) AS late FROM events
+WHERE event_id % 10 = 0 AND epoch_us(ts) - 30 * {_DAY} < {_TOP} // 1000 * 1000 - {_DAY}""")
 def st_late(spark, d):
-    """Per batch: rows, and rows older than the watermark so far."""
-    rows: list[tuple[int, int, int]] = []
-    seen = {"top": None}
-
-    def each(batch: DataFrame, number: int) -> None:
-        late = F.count_if(F.col("ts") < F.lit(seen["top"]) - F.expr("interval 1 hour")) if seen["top"] is not None else F.lit(0)
-        r = batch.agg(F.count("*").alias("n"), F.max("ts").alias("top"), late.alias("late")).first()
-        rows.append((number, r["n"], r["late"]))
-        seen["top"] = max(x for x in (seen["top"], r["top"]) if x is not None) if r["top"] is not None else seen["top"]
-
+    """Rows that arrive after the watermark has passed their window: how many rows the
+    stream read, and how many its watermark dropped. On-time rows come first, then the
+    last event again (rows are held against the watermark of the batch before), so every
+    tenth event, moved back 30 days, meets the watermark of the last event."""
     path = new_shared_path(spark, "late-stream")
-    df = load(spark, d, "events").withColumn("ts", F.when(F.col("event_id") % 10 == 0, F.col("ts") - F.expr("interval 30 days")).otherwise(F.col("ts")).cast("timestamp"))
-    df.repartition(4, "event_id").write.parquet(path)
-    drained(event_stream(spark, path), each=each)
-    return spark.createDataFrame(rows, "batch bigint, n bigint, late bigint")
+    df = load(spark, d, "events").withColumn("ts", F.col("ts").cast("timestamp"))
+    last = df.orderBy(F.desc("ts")).limit(1)
+    df.where("event_id % 10 <> 0").union(last).coalesce(1).write.parquet(path)
+    last.coalesce(1).write.mode("append").parquet(path)
+    df.where("event_id % 10 = 0").withColumn("ts", F.col("ts") - F.expr("interval 30 days")).coalesce(1).write.mode("append").parquet(path)
+    stream = event_stream(spark, path).withWatermark("ts", "1 day")
+    grouped = stream.groupBy(F.window("ts", "1 millisecond")).agg(F.count("*").alias("n"))
+    run = grouped.writeStream.option("checkpointLocation", new_shared_path(spark, "late-checkpoint")).trigger(availableNow=True).outputMode("append").foreachBatch(lambda batch, number: batch.count()).start()
+    run.awaitTermination()
+    seen = [p for p in run.recentProgress]
+    late = sum(o["numRowsDroppedByWatermark"] for p in seen for o in p["stateOperators"])
+    return spark.createDataFrame([(sum(p["numInputRows"] for p in seen) - 2, late)], "n bigint, late bigint")
 
 
 @query("st_dedupe", "SELECT DISTINCT event_id FROM events")
@@ -154,10 +167,11 @@ def st_drift(spark, d):
     bound = chi2_quantile(0.999, 9)
 
     def step(key: tuple, batches: Iterator[pd.DataFrame], state) -> Iterator[pd.DataFrame]:
-        counts = [0.0] * 10
-        for pdf in batches:
-            for v in pdf["value"]:
-                counts[min(9, int(v // 20))] += 1
+        total = np.zeros(10)
+        for pdf in batches:  # nulls take no part; values below 0 or above 200 go to the outer bins
+            v = pdf["value"].to_numpy(float)
+            total += np.bincount(np.clip(v[np.isfinite(v)] // 20, 0, 9).astype(int), minlength=10)
+        counts = total.tolist()
         if not state.exists:
             state.update((counts,))
             yield pd.DataFrame({"event_type": [key[0]], "n": [int(sum(counts))], "stat": [0.0], "drift": [False]})
