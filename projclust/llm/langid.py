@@ -38,6 +38,8 @@ from projclust.session import ship_package, written
 ORDER = 5
 TRAIN_CHARS = 6_000_000
 SLICE = 1 << 21
+#: Rows a file of the tables that the model is estimated from.
+FILE_ROWS = 250_000
 _BASE = np.uint64(0x9E3779B97F4A7C15)
 _STEP = np.uint64(0xD6E8FEB86659FD93)
 _FLOOR = np.float32(-20.0)
@@ -185,14 +187,15 @@ def _each(n: int, of) -> Column:
     return F.array(*[of(j) for j in range(n)])
 
 
-def fit(counts: DataFrame, languages: list[str]) -> Model:
-    """The model of ``_counts``, estimated in Spark; only the finished arrays, one order at
-    a time, come to the driver. Below the highest order an n-gram counts once for each
-    n-gram one longer that it ends (the Kneser-Ney continuation count)."""
-    m, order = len(languages), ORDER
+def fit(counts: DataFrame, languages: list[str], n_rows: int) -> Model:
+    """The model of ``_counts`` (of ``n_rows`` rows), estimated in Spark; only the finished
+    arrays, one order at a time, come to the driver. Below the highest order an n-gram
+    counts once for each n-gram one longer that it ends (the Kneser-Ney continuation
+    count)."""
+    m, order, parts = len(languages), ORDER, -(-n_rows // FILE_ROWS)
     longer = counts.where("k > 0").groupBy((F.col("k") - 1).alias("k"), F.col("low").alias("gram")).agg(_each(m, lambda j: F.count_if(F.col("n")[j] > 0)).alias("ends"))
     counts = counts.join(longer, ["k", "gram"], "left").select("k", "gram", "ctx", "low", F.coalesce("ends", "n").alias("n"))
-    counts = written(counts, "kneser-ney-counts")
+    counts = written(counts.coalesce(parts), "kneser-ney-counts")
     seen = counts.groupBy("k").agg(F.count("*").alias("grams"), *[F.count_if(F.col("n")[j] == c).alias(f"n{c}_{j}") for j in range(m) for c in (1, 2)]).collect()
     if not seen:
         raise ValueError("no n-grams")
@@ -202,9 +205,9 @@ def fit(counts: DataFrame, languages: list[str]) -> Model:
     discount = _each(m, lambda j: F.element_at(F.array(*[F.lit(cut[k, j]) for k in range(order)]), F.col("k") + 1))
     counts = counts.withColumn("d", discount)
     held = counts.groupBy("k", "ctx").agg(_each(m, lambda j: F.sum(F.col("n")[j])).alias("total"), _each(m, lambda j: F.sum(F.least(F.col("n")[j].cast("double"), F.col("d")[j]))).alias("kept"))
-    held = written(held.select("k", "ctx", "total", _each(m, lambda j: F.when(F.col("total")[j] > 0, F.col("kept")[j] / F.col("total")[j]).otherwise(1.0)).alias("weight")), "kneser-ney-contexts")
+    held = written(held.select("k", "ctx", "total", _each(m, lambda j: F.when(F.col("total")[j] > 0, F.col("kept")[j] / F.col("total")[j]).otherwise(1.0)).alias("weight")).coalesce(parts), "kneser-ney-contexts")
     own = _each(m, lambda j: F.greatest(F.col("n")[j] - F.col("d")[j], F.lit(0.0)) / F.greatest(F.col("total")[j], F.lit(1)))
-    rows = written(counts.join(held, ["k", "ctx"]).select("k", "gram", "low", "weight", own.alias("own")), "kneser-ney-grams")
+    rows = written(counts.join(held, ["k", "ctx"]).select("k", "gram", "low", "weight", own.alias("own")).coalesce(parts), "kneser-ney-grams")
     lower, hashes, logp, context, back = None, [], [], [np.empty(0, np.uint64)], [np.empty((0, m), np.float32)]
     for k in range(order):
         level = rows.where(F.col("k") == k)
@@ -213,7 +216,7 @@ def fit(counts: DataFrame, languages: list[str]) -> Model:
         else:
             level = level.join(lower, "low")
         level = level.select("gram", _each(m, lambda j: F.col("own")[j] + F.col("weight")[j] * F.col("base")[j]).alias("p"))
-        level = written(level, "kneser-ney-order")
+        level = written(level.coalesce(-(-size[k] // FILE_ROWS)), "kneser-ney-order")
         lower = level.select(F.col("gram").alias("low"), F.col("p").alias("base"))
         made = _arrays(level.select("gram", "p"), m)
         hashes.append(made[0])
@@ -255,23 +258,23 @@ def train(labelled: DataFrame, train_chars: int = TRAIN_CHARS) -> Model | None:
         share = F.when(F.col("lang") == x, F.lit(min(1 << 20, 1 + (train_chars << 20) // sizes[x]))).otherwise(share)
     sample = labelled.where(F.col("lang").isin(languages)).where(ticket < share)
     fold = F.pmod(F.xxhash64("text", F.lit("fold")), F.lit(10))
-    counts, learned = _learned(sample.where(fold != 0), languages)
+    counts, learned, n_rows = _learned(sample.where(fold != 0), languages)
     if len(learned) < len(languages):  # too few rows to set some aside
-        counts, learned = _learned(sample, languages)
+        counts, learned, n_rows = _learned(sample, languages)
     if not learned:
         return None
     if len(learned) < len(languages):  # texts without a letter teach nothing
         counts = counts.withColumn("n", F.array(*[F.col("n")[languages.index(x)] for x in learned]))
-    model = fit(counts, learned)
+    model = fit(counts, learned, n_rows)
     _calibrate(model, sample.where(fold == 0))
     return model
 
 
-def _learned(sample: DataFrame, languages: list[str]) -> tuple[DataFrame, list[str]]:
-    """The counts, and the languages that have any."""
+def _learned(sample: DataFrame, languages: list[str]) -> tuple[DataFrame, list[str], int]:
+    """The counts, the languages that have any, and the number of rows."""
     counts = written(_counts(sample, languages), "kneser-ney-raw")
-    has = counts.agg(*[F.max(F.col("n")[j]).alias(f"l{j}") for j in range(len(languages))]).first()
-    return counts, [x for x, n in zip(languages, has, strict=True) if n]
+    *has, n_rows = counts.agg(*[F.max(F.col("n")[j]).alias(f"l{j}") for j in range(len(languages))], F.count("*")).first()
+    return counts, [x for x, n in zip(languages, has, strict=True) if n], n_rows
 
 
 def _calibrate(model: Model, rows: DataFrame) -> None:
