@@ -1,8 +1,9 @@
 """Approximate nearest neighbours by learned partitions.
 
-Fit, on a sample of at most about ``sample`` vectors (a documented bound; rows are taken
-by the hash of the vector): the exact neighbour graph of the sample is cut into
-``parts`` balanced parts (median splits along random directions, then balanced moves to the
+Fit, on a sample of at most about ``sample`` vectors (a documented bound, ``SAMPLE`` or
+48 a part if that is more; rows are taken by the hash of the vector): the exact neighbour
+graph of the sample is cut into ``parts`` balanced parts (more for a larger table, see
+``parts_for``) (median splits along random directions, then balanced moves to the
 part that holds most neighbours), and a small classifier with one hidden layer learns
 from a vector which parts its neighbours lie in. Held-out sample queries choose how many
 of the most probable parts a query must visit for a recall of ``target``.
@@ -36,6 +37,16 @@ from projclust.llm.store import tidy
 from projclust.session import ship_package, written
 
 SAMPLE, PARTS, BLOCK, TARGET = 6000, 32, 4096, 0.96
+#: Rows of a part that the number of parts aims at, and the bounds of parts.
+PART_ROWS, MOST_PARTS = 32_768, 4096
+
+
+def parts_for(n: int) -> int:
+    """Parts for ``n`` rows: a power of two, so that parts don't grow with the table."""
+    parts = PARTS
+    while parts < MOST_PARTS and n > parts * PART_ROWS:
+        parts *= 2
+    return parts
 
 
 def usable(vectors: DataFrame) -> DataFrame:
@@ -153,9 +164,9 @@ def fit_router(x: np.ndarray, parts: int = PARTS, k: int = 20, target: float = T
     return router
 
 
-def sample_matrix(rows: DataFrame, bound: int) -> np.ndarray:
-    """About ``bound`` of the rows' vectors at most, by the hash of the vector."""
-    n = rows.count()
+def sample_matrix(rows: DataFrame, bound: int, n: int | None = None) -> np.ndarray:
+    """About ``bound`` of the ``n`` rows' vectors at most, by the hash of the vector."""
+    n = rows.count() if n is None else n
     share = F.pmod(F.xxhash64("v", F.lit("sample")), F.lit(1 << 20)) < min(1 << 20, (bound << 20) // max(n, 1) + 1)
     # one row for each distinct vector: a common vector is one point of the sample
     picked = rows.where(share).groupBy("v").agg(F.min("vec_id").alias("vec_id")).orderBy("vec_id").limit(2 * bound).select("v").toArrow()
@@ -199,13 +210,15 @@ def _top(q_ids: np.ndarray, q: np.ndarray, ids: np.ndarray, x: np.ndarray, k: in
     return [np.concatenate(c) for c in zip(*out, strict=True)]
 
 
-def search(vectors: DataFrame, queries: F.Column, k: int = 20, parts: int = PARTS, sample: int = SAMPLE, block: int = BLOCK, target: float = TARGET, probes: int | None = None) -> DataFrame:
+def search(vectors: DataFrame, queries: F.Column, k: int = 20, parts: int | None = None, sample: int | None = None, block: int = BLOCK, target: float = TARGET, probes: int | None = None) -> DataFrame:
     """``query_id, rank, vec_id, score``: for each row that ``queries`` selects the ``k``
     nearest found among all other rows."""
     spark = vectors.sparkSession
     ship_package(spark)
     rows = usable(vectors)
-    router = fit_router(sample_matrix(rows, sample), parts, target=target)
+    n = rows.count()
+    parts = parts_for(n) if parts is None else parts
+    router = fit_router(sample_matrix(rows, max(SAMPLE, 48 * parts) if sample is None else sample, n), parts, target=target)
     if probes is not None:
         router.probes = max(1, min(probes, router.parts))
     shared = spark.sparkContext.broadcast(router)

@@ -7,7 +7,8 @@ are then laid out in a marked template; ``segments`` carries the loss mask.
 
 Escaping is reversible: a backslash is doubled, then ``<|`` becomes ``<\\|`` (and in
 roles a newline becomes ``<\\n>``), so a control string in a text can't be taken for
-one of the template. Runs of backslashes of odd length occur only where escaping put
+one of the template. Neighbouring text parts are escaped as one text: where one ends in
+``<`` and the next begins with ``|``, the backslash goes between them. Runs of backslashes of odd length occur only where escaping put
 them, which is why undoing the two steps in reverse order is exact.
 
 Edge cases: null text or null part list = empty body; null role = empty role; null
@@ -51,10 +52,18 @@ def text_part(c: Column) -> Column:
     return F.array(F.struct(F.lit("text").alias("type"), c.alias("text"), F.lit(None).cast("string").alias("ref"), F.lit(None).cast("int").alias("units")))
 
 
-def _visit_body(part: Column) -> Column:
-    """One part as body text."""
+def _said(part: Column) -> Column:
+    """Whether a part has anything to show: text parts without text have not."""
+    return ~F.coalesce((part["type"] == "text") & (F.coalesce(part["text"], F.lit("")) == ""), F.lit(False))
+
+
+def _visit_body(parts: Column, at: Column) -> Column:
+    """One of the parts that have something to show, as body text."""
+    part, before = F.get(parts, at), F.get(parts, at - 1)
     placeholder = F.concat(F.lit("<|"), part["type"], F.lit("|>"))
-    return F.when(part["type"] == "text", escape_text(part["text"])).when(part["type"].isin(*TOKENS_PER_UNIT), placeholder).otherwise(F.lit("<|unknown|>"))
+    split = F.coalesce((before["type"] == "text") & before["text"].endswith("<") & part["text"].startswith("|"), F.lit(False))
+    text = F.concat(F.when(split, F.lit("\\")).otherwise(F.lit("")), escape_text(part["text"]))
+    return F.when(part["type"] == "text", text).when(part["type"].isin(*TOKENS_PER_UNIT), placeholder).otherwise(F.lit("<|unknown|>"))
 
 
 def _visit_attachment(part: Column) -> Column:
@@ -71,12 +80,13 @@ def format_conversations(turns: DataFrame, conv: str = "conv_id", turn: str = "t
     of the segments' texts; the loss mask covers the bodies of ``trained_role``.
     """
     visited = F.coalesce(F.col(parts), F.array().cast(PART_TYPE))
+    shown = F.filter(visited, _said)
     rendered = turns.select(
         F.col(conv).alias("conv_id"),
         F.struct(
             F.col(turn).alias("turn"),
             F.coalesce(F.col(role), F.lit("")).alias("role"),
-            F.array_join(F.transform(visited, _visit_body), "").alias("body"),
+            F.array_join(F.transform(shown, lambda _, at: _visit_body(shown, at)), "").alias("body"),
             F.transform(F.filter(visited, lambda p: ~F.coalesce(p["type"], F.lit("")).isin("text")), _visit_attachment).alias("attachments"),
         ).alias("t"),
     )

@@ -83,7 +83,8 @@ def slots(targets: DataFrame, n_slots: int = N_SLOTS) -> DataFrame:
 
 
 def laid_out(docs: DataFrame, digits: int) -> DataFrame:
-    """Adds ``at``: words of the same source before the row in shuffled order."""
+    """Adds ``at``, the words of the same source before the row in shuffled order, and
+    ``same``, the number of rows with its doc_id, source and text."""
     docs = docs.withColumn("shuffle_key", F.md5(F.concat(F.lit("mix:"), F.coalesce(F.col("doc_id").cast("string"), F.lit("null")))))
     docs = docs.withColumn("bucket", F.substring("shuffle_key", 1, digits))
     before = Window.unboundedPreceding, -1
@@ -94,16 +95,17 @@ def laid_out(docs: DataFrame, digits: int) -> DataFrame:
     fine = sums.select("source_no", "coarse", "bucket", total("words", Window.partitionBy("source_no", "coarse").orderBy("bucket")).alias("near"))
     offsets = fine.join(upper, ["source_no", "coarse"]).select("source_no", "bucket", (F.col("far") + F.col("near")).alias("offset"))
     inner = Window.partitionBy("source_no", "bucket").orderBy("shuffle_key", "size", "raw")
-    local = docs.withColumn("inner_at", total("size", inner))
+    tied = Window.partitionBy("source_no", "bucket", "shuffle_key", "size", "raw")
+    local = docs.withColumns({"inner_at": total("size", inner), "same": F.count("*").over(tied)})
     return local.join(offsets, ["source_no", "bucket"]).withColumn("at", F.col("inner_at") + F.col("offset")).drop("inner_at", "offset", "bucket", "shuffle_key")
 
 
 def mix(documents: DataFrame, weights: tuple[int, ...] = WEIGHTS, max_epochs: int = 3, n_slots: int = N_SLOTS, bucket_rows: int = 512, schedule=slots) -> tuple[DataFrame, DataFrame]:
     """(documents with what is taken of them, schedule pieces).
 
-    Documents: ``doc_id, source, raw, source_no, size, source_size, target, at, take``
-    (``raw`` a hash of the text). Pieces, one row per part of a document in a block: ``slot,
-    source_no, block, at, epoch, from_word, words``; reading the pieces by slot gives the
+    Documents: ``doc_id, source, raw, source_no, size, source_size, target, at, same,
+    take`` (``raw`` a hash of the text). Pieces, one row per part of a document in a block:
+    ``slot, source_no, block, doc_id, source, raw, same, size, at, epoch, from_word, words``; reading the pieces by slot gives the
     mixed stream. Only blocks that ``schedule`` gives a slot are drawn.
     """
     base = documents.select("doc_id", "source", F.xxhash64("text").alias("raw"), F.coalesce(F.regexp_count("text", F.lit(WORD)), F.lit(0)).cast("bigint").alias("size"))
@@ -114,7 +116,7 @@ def mix(documents: DataFrame, weights: tuple[int, ...] = WEIGHTS, max_epochs: in
     while n_rows / 16**digits > bucket_rows:
         digits += 1
     known = targets.select(F.col("source").alias("of"), "source_no", "source_size", "target", "take")
-    docs = laid_out(base.join(known, F.col("source").eqNullSafe(F.col("of"))).drop("of"), digits)
+    docs = written(laid_out(base.join(known, F.col("source").eqNullSafe(F.col("of"))).drop("of"), digits), "mix-order")
     drawn = written(schedule(targets, max(1, min(n_slots, words or 0))), "mix-slots")
     blocks = drawn.groupBy("source_no").agg(F.max("blocks").alias("blocks"))
     parts = docs.where("size > 0").join(F.broadcast(blocks), "source_no")
@@ -124,7 +126,7 @@ def mix(documents: DataFrame, weights: tuple[int, ...] = WEIGHTS, max_epochs: in
     # block r has the words from r * take div blocks on
     parts = parts.withColumn("block", F.explode(F.expr("sequence(((start + 1) * blocks - 1) div take, (stop * blocks - 1) div take)")))
     lo, hi = F.greatest("start", F.expr("block * take div blocks")), F.least("stop", F.expr("(block + 1) * take div blocks"))
-    parts = parts.select("source_no", "at", "epoch", "block", (lo - F.col("start")).alias("from_word"), (hi - lo).alias("words")).where("words > 0")
+    parts = parts.select("source_no", "doc_id", "source", "raw", "same", "size", "at", "epoch", "block", (lo - F.col("start")).alias("from_word"), (hi - lo).alias("words")).where("words > 0")
     return docs, parts.join(drawn.select("source_no", "block", "slot"), ["source_no", "block"])
 
 
@@ -146,17 +148,14 @@ def repeated_documents(documents: DataFrame, **how) -> DataFrame:
     that draws some of them there. Documents without words stay once, at the end; rows that
     share doc_id, source and text share their copies evenly (rounded up)."""
     names = documents.columns
-    docs, pieces = mix(documents, **how)
-    per_epoch = pieces.groupBy("source_no", "at", "epoch").agg(F.sum("words").alias("words"), F.min("slot").alias("slot"))
-    kept = per_epoch.join(docs.where("size > 0").select("source_no", "at", "size", "doc_id", "source", "raw"), ["source_no", "at"], "right")
-    enough = F.when(2 * F.col("words") >= F.col("size"), F.col("slot"))
-    per_row = kept.groupBy("source_no", "at").agg(*[F.first(c).alias(c) for c in ("doc_id", "source", "raw")], F.array_compact(F.collect_list(enough)).alias("slots"))
-    copies = per_row.groupBy("doc_id", "source", "raw").agg(F.sort_array(F.flatten(F.collect_list("slots"))).alias("slots"), F.count("*").alias("rows"))
+    _, pieces = mix(documents, **how)
+    per_epoch = pieces.groupBy("source_no", "at", "epoch", "doc_id", "source", "raw", "same", "size").agg(F.sum("words").alias("words"), F.min("slot").alias("slot"))
+    copies = per_epoch.where("2 * words >= size").groupBy("doc_id", "source", "raw").agg(F.sort_array(F.collect_list("slot")).alias("slots"), F.max("same").alias("rows"))
     key = [free_name(names, f"mix_{c}") for c in ("doc_id", "source", "raw", "slots", "slot")]
     share = F.slice("slots", F.lit(1), F.ceil(F.size("slots") / F.col("rows")).cast("int"))
     copies = copies.select(*[F.col(c).alias(k) for c, k in zip(("doc_id", "source", "raw"), key, strict=False)], share.alias(key[3]))
     same = documents["doc_id"].eqNullSafe(F.col(key[0])) & documents["source"].eqNullSafe(F.col(key[1])) & (F.xxhash64(documents["text"]) == F.col(key[2]))
-    some = F.coalesce(F.regexp_count(documents["text"], F.lit(WORD)), F.lit(0)) > 0
+    some = F.coalesce(documents["text"].rlike(WORD), F.lit(False))
     last = documents.where(~some).withColumn(key[4], F.lit(1 << 62))
     repeated = documents.where(some).join(copies, same).withColumn(key[4], F.explode(key[3])).select(*names, key[4])
     return repeated.unionByName(last).sortWithinPartitions(key[4]).select(*names)

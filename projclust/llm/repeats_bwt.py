@@ -19,6 +19,11 @@ anchors, so that it can be dealt out:
    intervals of one occurrence, and occurrences whose prefix can't suffice at any depth
    left, are dropped on the way.
 
+A hot anchor (in more than ``hot`` runs: a passage that a third of all texts share) would
+gather its occurrences in one task, so its windows are told apart before: each of them
+goes by its own 128-bit hash, as if every depth were expanded at once, equal ones are
+counted by partial sums, and no task holds the anchor.
+
 Exact copies of a text are collapsed first: a text of ``min_bytes`` or more that occurs
 twice is removed whole, and one of its copies stands for it in the search. Runs of equal
 bytes that meet in one task are sent on once.
@@ -207,7 +212,7 @@ def expand(group: np.ndarray, texts: list[bytes], omin: np.ndarray, omax: np.nda
     return found, least[found], top[found]
 
 
-def repeated_spans(documents: DataFrame, min_bytes: int = 200, bucket_bytes: int = 128 << 20) -> tuple[DataFrame, DataFrame]:
+def repeated_spans(documents: DataFrame, min_bytes: int = 200, bucket_bytes: int = 128 << 20, hot: int = 60_000) -> tuple[DataFrame, DataFrame]:
     """(staged table, spans). Staged: ``rid, doc_id, body, whole`` with ``whole`` true
     where the text has a copy; spans: ``rid, spans(start, stop)`` for other texts."""
     spark = documents.sparkSession
@@ -242,37 +247,51 @@ def repeated_spans(documents: DataFrame, min_bytes: int = 200, bucket_bytes: int
     found = staged.join(firsts.hint("shuffle_hash"), "rid", "left_semi").select("rid", "body").mapInArrow(tidy(anchors), "h bigint, rid bigint, a int, s int, e int, known boolean")
     met = F.when(F.col("known"), F.xxhash64("rid", "a", "s")).otherwise(F.col("h"))
     again = found.withColumn("met", met).withColumn("n", F.count("*").over(Window.partitionBy("met"))).where("rid is not null and (known or n > 1)")
-    per_text = again.groupBy("rid").agg(F.collect_list(F.struct("h", "a", "s", "e")).alias("runs"))
+    again = written(again.select("h", "rid", "a", "s", "e"), "repeated-anchors")
+    many = written(again.groupBy("h").count().where(F.col("count") > hot).select("h", F.lit(True).alias("hot")), "hot-anchors")
+    again = again.join(many, "h", "left")
+    per_text = again.groupBy("rid").agg(F.collect_list(F.struct("h", "a", "s", "e", F.coalesce("hot", F.lit(False)).alias("hot"))).alias("runs"))
 
     def contexts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        names, kinds = ["key", "h", "rid", "a", "s", "e", "bytes"], [pa.int64()] * 3 + [pa.int32()] * 3 + [pa.binary()]
+        names, kinds = ["key", "h", "rid", "a", "s", "e", "bytes", "window"], [pa.int64()] * 3 + [pa.int32()] * 3 + [pa.binary()] * 2
         seen: dict[bytes, tuple] = {}
         for b in batches:
             out = []
             for rid, text, own in zip(b["rid"].to_pylist(), b["body"].to_pylist(), b["runs"], strict=True):
                 own = own.values
-                for h, a, s, e in zip(*(own.field(c).to_pylist() for c in ("h", "a", "s", "e")), strict=True):
+                for h, a, s, e, is_hot in zip(*(own.field(c).to_pylist() for c in ("h", "a", "s", "e", "hot")), strict=True):
+                    if is_hot:
+                        out += [(None, h, rid, a, x, x, None, hashlib.blake2b(text[x : x + size], digest_size=16).digest()) for x in range(s, e + 1)]
+                        continue
                     part = text[s : e + size]
                     mark = hashlib.blake2b(part, digest_size=16, key=h.to_bytes(8, "little", signed=True)).digest()
                     if mark in seen:  # equal bytes: both repeat, one copy goes on
-                        out.append((rid, h, rid, a, s, e, None))
+                        out.append((rid, h, rid, a, s, e, None, None))
                         first = seen[mark]
                         if first:
-                            out.append((first[0], h, *first, None))
+                            out.append((first[0], h, *first, None, None))
                             seen[mark] = ()
                     else:
                         if len(seen) > 300_000:
                             seen.clear()
                         seen[mark] = rid, a, s, e
-                        out.append((h, h, rid, a, s, e, part))
+                        out.append((h, h, rid, a, s, e, part, None))
                 if len(out) > 20_000:
                     yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*out, strict=True), kinds, strict=True)], names)
                     out = []
             if out:
                 yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*out, strict=True), kinds, strict=True)], names)
 
-    sent = staged.select("rid", "body").join(per_text.hint("shuffle_hash"), "rid").mapInArrow(tidy(contexts), "key bigint, h bigint, rid bigint, a int, s int, e int, bytes binary")
-    dealt = sent.repartition("key").sortWithinPartitions("key")
+    sent = staged.select("rid", "body").join(per_text.hint("shuffle_hash"), "rid").mapInArrow(tidy(contexts), "key bigint, h bigint, rid bigint, a int, s int, e int, bytes binary, window binary")
+    if many.limit(1).count():
+        sent = written(sent, "anchor-contexts")
+        windows = sent.where("window is not null").select("window", "rid", "s")
+        twice = windows.groupBy("window").count().where("count > 1").select("window")
+        told = windows.join(twice, "window", "left_semi").select("rid", F.col("s").cast("bigint").alias("start"), (F.col("s") + size).cast("bigint").alias("stop"))
+        sent = sent.where("window is null")
+    else:
+        told = None
+    dealt = sent.drop("window").repartition("key").sortWithinPartitions("key")
 
     def resolve(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         def spans(t: pa.Table) -> pa.RecordBatch:
@@ -302,6 +321,7 @@ def repeated_spans(documents: DataFrame, min_bytes: int = 200, bucket_bytes: int
             yield spans(pa.concat_tables(held))
 
     spans = dealt.mapInArrow(tidy(resolve), "rid bigint, start bigint, stop bigint")
+    spans = spans.unionByName(told) if told is not None else spans
     spans = written(spans.groupBy("rid").agg(F.collect_list(F.struct("start", "stop")).alias("spans")), "spans")
     twice = firsts.where("copies > 1").select(F.col("rid").alias("first"))
     twice = staged.select(F.col("rid").alias("first"), "sum").join(twice, "first").select("sum")
@@ -310,9 +330,9 @@ def repeated_spans(documents: DataFrame, min_bytes: int = 200, bucket_bytes: int
     return staged.select("rid", "doc_id", "body"), marks
 
 
-def without_repeats(documents: DataFrame, min_bytes: int = 200) -> DataFrame:
+def without_repeats(documents: DataFrame, min_bytes: int = 200, **how) -> DataFrame:
     """``doc_id, n_bytes, n_removed, n_spans, kept_sha256, removed(start, stop)`` per row."""
-    staged, marks = repeated_spans(documents, min_bytes)
+    staged, marks = repeated_spans(documents, min_bytes, **how)
     span = pa.list_(pa.struct([("start", pa.int64()), ("stop", pa.int64())]))
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

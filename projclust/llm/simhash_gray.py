@@ -405,14 +405,18 @@ def _fingerprint_pairs(nodes: DataFrame, max_diff: int = 2, blocks: int = 4) ->
     return near.union(same).select(F.greatest("_a", "_b").alias("a"), F.least("_a", "_b").alias("b"))
 
 
-def _join_groups(nodes: DataFrame, pairs: DataFrame, texts: DataFrame, similarity: float, width: int) -> DataFrame:
-    """The nodes with the groups joined of all ``pairs`` that reach the similarity."""
+def _verified(pairs: DataFrame, texts: DataFrame, similarity: float, width: int) -> DataFrame:
+    """``a, b``: the candidate pairs that reach the similarity."""
     pairs = written(pairs, "candidates")
-    alike = _alike(pairs, _sets(pairs, texts, width), similarity)
-    groups = nodes.select("doc_id", "root")
-    edges = alike.join(groups.toDF("a", "x"), "a").join(groups.toDF("b", "y"), "b").select(F.col("x").alias("a"), F.col("y").alias("b"))
-    roots = components(edges).select(F.col("node").alias("root"), F.col("root").alias("_least"))
-    return written(nodes.join(roots, "root", "left").select("doc_id", "fp", F.coalesce("_least", "root").alias("root")), "texts")
+    return written(_alike(pairs, _sets(pairs, texts, width), similarity), "alike")
+
+
+def _first_met(nodes: DataFrame, edges: DataFrame) -> DataFrame:
+    """``doc_id, label``: two steps along each text's edge to its smallest partner. Texts
+    of one label are surely joined; texts that are joined may have several."""
+    least = edges.groupBy("a").agg(F.min("b").alias("b"))
+    one = nodes.select("doc_id").join(least.toDF("doc_id", "b"), "doc_id", "left").select("doc_id", F.coalesce("b", "doc_id").alias("a"))
+    return one.join(least, "a", "left").select("doc_id", F.coalesce("b", "a").alias("label"))
 
 
 def prefix(grams: np.ndarray, similarity: float, common: np.ndarray) -> np.ndarray:
@@ -473,19 +477,26 @@ def _reach(at: str, size: str, at2: str, size2: str, similarity: float) -> F.Col
 def _similar(documents: DataFrame, traits: DataFrame, similarity: float, width: int) -> DataFrame:
     """``doc_id``: see ``similar_documents``."""
     first = traits.groupBy("words").agg(F.min(F.struct("doc_id", "fp", "raw")).alias("t"))
-    nodes = written(first.select("t.doc_id", "t.fp", "t.raw", F.col("t.doc_id").alias("root")), "texts")
+    nodes = written(first.select("t.doc_id", "t.fp", "t.raw"), "texts")
     gone = traits.select("doc_id").join(nodes, "doc_id", "left_anti")
     texts = _texts(documents).join(nodes.select("doc_id", "raw"), ["doc_id", "raw"], "left_semi").select("doc_id", "text")
+    linked = _verified(_fingerprint_pairs(nodes).distinct(), texts, similarity, width)
+    met = written(_first_met(nodes, linked), "first-met")
     filed = _shared_prefixes(texts, similarity, width)
-    star = filed.where(F.col("doc_id") != F.col("doc0")).where(_reach("at", "size", "at0", "size0", similarity)).select("doc_id", "doc0")
-    nodes = _join_groups(nodes, _fingerprint_pairs(nodes).union(star).distinct(), texts, similarity, width)
+    star = filed.where(F.col("doc_id") != F.col("doc0")).where(_reach("at", "size", "at0", "size0", similarity)).select(F.col("doc_id").alias("a"), F.col("doc0").alias("b")).distinct()
+    star = star.join(met.toDF("a", "x"), "a").join(met.toDF("b", "y"), "b").where("x <> y").select("a", "b")
+    joined = components(linked.union(_verified(star, texts, similarity, width)))
+    nodes = written(nodes.select("doc_id").join(joined.toDF("doc_id", "root"), "doc_id", "left").select("doc_id", F.coalesce("root", "doc_id").alias("root")), "texts")
 
-    rows = filed.select("gram", "doc_id", "at", "size").join(nodes.select("doc_id", "root"), "doc_id")
+    rows = filed.select("gram", "doc_id", "at", "size").join(nodes, "doc_id")
     other = rows.select(*[F.col(c).alias(f"{c}2") for c in rows.columns])
-    met = (F.col("gram") == F.col("gram2")) & (F.col("doc_id") > F.col("doc_id2")) & (F.col("root") != F.col("root2"))
-    every = rows.join(other.hint("merge"), met & _reach("at", "size", "at2", "size2", similarity))
-    nodes = _join_groups(nodes, every.select(F.col("doc_id").alias("a"), F.col("doc_id2").alias("b")).distinct(), texts, similarity, width)
-    return gone.union(nodes.where("doc_id <> root").select("doc_id"))
+    meet = (F.col("gram") == F.col("gram2")) & (F.col("doc_id") > F.col("doc_id2")) & (F.col("root") != F.col("root2"))
+    every = rows.join(other.hint("merge"), meet & _reach("at", "size", "at2", "size2", similarity))
+    found = _verified(every.select(F.col("doc_id").alias("a"), F.col("doc_id2").alias("b")).distinct(), texts, similarity, width)
+    edges = found.join(nodes.toDF("a", "x"), "a").join(nodes.toDF("b", "y"), "b").select(F.col("x").alias("a"), F.col("y").alias("b"))
+    # the root of a group is its smallest text, so only roots can be left
+    least = components(edges).where("node <> root").select(F.col("node").alias("doc_id"))
+    return gone.union(nodes.where("doc_id <> root").select("doc_id")).union(least)
 
 
 def similar_documents(documents: DataFrame, similarity: float = 0.8, width: int = 5) -> DataFrame:
@@ -493,10 +504,10 @@ def similar_documents(documents: DataFrame, similarity: float = 0.8, width: int
 
     Documents of one word sequence are one text, held by its smallest doc_id. Groups are
     the components of all pairs of texts whose sets of ``width``-word shingles reach the
-    Jaccard similarity; of each the smallest doc_id is left. A quick search joins most
-    copies: texts whose fingerprints (of the set of words) differ in at most 2 bits, and
-    the texts of each shared prefix shingle with one of them. What that misses is found by
-    a second one, which is exact: each text is filed under its prefix shingles (``prefix``),
+    Jaccard similarity; of each the smallest doc_id is left. Two quick searches join most
+    copies: texts whose fingerprints (of the set of words) differ in at most 2 bits, then
+    the texts of each shared prefix shingle with one of them. What they miss is found by
+    the third, which is exact: each text is filed under its prefix shingles (``prefix``),
     of which any text alike has one, and all pairs met there of texts not yet of one group
     are compared, unless their sizes and places rule them out. Rows with null doc_id take
     no part; of several texts of one doc_id the one whose words' hash is smallest counts.

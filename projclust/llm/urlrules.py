@@ -14,8 +14,9 @@ rule fits is allowed.
 
 Edge cases: a null URL, or one without ``://``, has empty host and path, fits no
 host/path rule and is allowed; empty tables give no rows; repeated rows are judged each;
-extra columns are ignored. The rule set is broadcast; more than ``MAX_RULE_BYTES`` of
-rules are refused with an error, and slicing them is left to the caller.
+extra columns are ignored. The rules are broadcast in slices of at most
+``MAX_RULE_BYTES`` of names, each a written pass that carries the best rule so far along.
+A task compiles a rule's regular expression when a URL first fetches it.
 """
 
 from __future__ import annotations
@@ -29,7 +30,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from projclust.session import ship_package
+from projclust.session import ship_package, written
 
 _TOKEN = re.compile(r"[0-9a-z%_]+")
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
@@ -80,7 +81,8 @@ def token_counts(urls: DataFrame, tokens: list[str], url: str = "url") -> dict[s
     if not tokens:
         return {}
     own = F.explode(F.regexp_extract_all(F.translate(F.col(url), UPPER, LOWER), F.lit(r"([0-9a-z%_]+)")))
-    found = urls.select(own.alias("token")).where(F.col("token").isin(tokens)).groupBy("token").count()
+    wanted = urls.sparkSession.createDataFrame([(x,) for x in tokens], "token string")
+    found = urls.select(own.alias("token")).join(F.broadcast(wanted), "token", "left_semi").groupBy("token").count()
     return {r["token"]: r["count"] for r in found.collect()}
 
 
@@ -91,7 +93,7 @@ class RuleIndex:
         self.by_token: dict[str, list[int]] = defaultdict(list)
         self.always: list[int] = []
         self.rules = rules
-        self.compiled = [re.compile(r.regex()) for r in rules]
+        self.compiled: dict[int, re.Pattern] = {}
         for i, rule in enumerate(rules):
             tokens = rule.tokens()
             if tokens:
@@ -99,39 +101,67 @@ class RuleIndex:
             else:
                 self.always.append(i)
 
+    def _fits(self, i: int, url: str) -> bool:
+        if i not in self.compiled:
+            self.compiled[i] = re.compile(self.rules[i].regex())
+        own = self.compiled[i]
+        return bool(own.search(url) if self.rules[i].pattern else own.match(url))
+
     def fitting(self, url: str, host: str) -> list[Rule]:
         at = url.find("://")
         folded = (url[: at + 3] + host + url[at + 3 + len(host) :]) if at >= 0 else url
         tokens = set(_TOKEN.findall(folded.translate(_FOLD)))
         some = [i for t in tokens if t in self.by_token for i in self.by_token[t]] + self.always
-        return [self.rules[i] for i in some if self.compiled[i].match(folded) or (self.rules[i].pattern and self.compiled[i].search(folded))]
+        return [self.rules[i] for i in some if self._fits(i, folded)]
+
+
+def best(fit: list[Rule]) -> Rule | None:
+    """The longest host/path rule of those that fit, the smaller name on ties."""
+    return min((r for r in fit if not r.pattern), key=lambda r: (-len(r.name), r.name), default=None)
 
 
-def decide(fit: list[Rule]) -> tuple[str | None, str]:
-    """(rule, verdict) of the rules that fit one URL."""
-    plain = sorted((r for r in fit if not r.pattern), key=lambda r: (-len(r.name), r.name))
-    if plain:
-        return plain[0].name, plain[0].verdict
-    return None, "block" if any(r.verdict == "block" for r in fit) else "allow"
+def rule_slices(rules: list[Rule], most: int) -> list[list[Rule]]:
+    """The rules in runs of at most ``most`` bytes of names (one rule at least)."""
+    out, size = [[]], 0
+    for r in rules:
+        own = len(r.name.encode())
+        if out[-1] and size + own > most:
+            out.append([])
+            size = 0
+        out[-1].append(r)
+        size += own
+    return out
 
 
-def judge_urls(pages: DataFrame, rules: list[Rule], key: str = "page_id", url: str = "url") -> DataFrame:
+def judge_urls(pages: DataFrame, rules: list[Rule], key: str = "page_id", url: str = "url", rule_bytes: int = MAX_RULE_BYTES) -> DataFrame:
     """``key, host, path, rule, verdict, n_fitting``: one row for each row of ``pages``."""
-    if sum(len(r.name) for r in rules) > MAX_RULE_BYTES:
-        raise ValueError("rule set above MAX_RULE_BYTES: call judge_urls for slices of it and keep the longest rule")
-    ship_package(pages.sparkSession)
-    counts = token_counts(pages, sorted({t for r in rules for t in r.tokens()}), url)
-    shared = pages.sparkSession.sparkContext.broadcast((rules, counts))
+    spark = pages.sparkSession
+    ship_package(spark)
     host, path = split_url(url)
-    rows = pages.select(F.col(key).alias("k"), F.col(url).alias("u"), host.alias("host"), path.alias("path"))
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        index = RuleIndex(*shared.value)
-        for b in batches:
-            fits = [index.fitting(u or "", h) for u, h in zip(b["u"].to_pylist(), b["host"].to_pylist(), strict=True)]
-            said = [decide(f) for f in fits]
-            yield pa.RecordBatch.from_arrays([b["k"], b["host"], b["path"], pa.array([r for r, _ in said], pa.string()), pa.array([v for _, v in said], pa.string()), pa.array([len(f) for f in fits], pa.int64())], ["k", "host", "path", "rule", "verdict", "n_fitting"])
-
-    kind = dict(pages.dtypes)[key]
-    out = rows.mapInArrow(run, f"k {kind}, host string, path string, rule string, verdict string, n_fitting bigint")
-    return out.withColumnRenamed("k", key)
+    state = {"rule": "string", "plain": "string", "blocked": "boolean", "n_fitting": "bigint"}
+    start = [F.lit(None).cast("string"), F.lit(None).cast("string"), F.lit(False), F.lit(0).cast("bigint")]
+    rows = pages.select(F.col(key).alias("k"), F.col(url).alias("u"), host.alias("host"), path.alias("path"), *[c.alias(n) for c, n in zip(start, state, strict=True)])
+    ddl = f"k {dict(pages.dtypes)[key]}, u string, host string, path string, " + ", ".join(f"{n} {t}" for n, t in state.items())
+    slices = rule_slices(rules, rule_bytes)
+    for number, part in enumerate(slices):
+        shared = spark.sparkContext.broadcast((part, token_counts(pages, sorted({t for r in part for t in r.tokens()}), url)))
+
+        def run(batches: Iterator[pa.RecordBatch], shared=shared) -> Iterator[pa.RecordBatch]:
+            index = RuleIndex(*shared.value)
+            for b in batches:
+                out = []
+                for u, h, rule, plain, blocked, n in zip(*(b[c].to_pylist() for c in ("u", "host", *state)), strict=True):
+                    fit = index.fitting(u or "", h)
+                    top = best(fit)
+                    if top and (rule is None or (-len(top.name), top.name) < (-len(rule), rule)):
+                        rule, plain = top.name, top.verdict
+                    out.append((rule, plain, blocked or any(r.pattern and r.verdict == "block" for r in fit), n + len(fit)))
+                made = [pa.array(c, t) for c, t in zip(zip(*out, strict=True) if out else [()] * 4, (pa.string(), pa.string(), pa.bool_(), pa.int64()), strict=True)]
+                yield pa.RecordBatch.from_arrays([b["k"], b["u"], b["host"], b["path"], *made], ["k", "u", "host", "path", *state])
+
+        rows = rows.mapInArrow(run, ddl)
+        if number < len(slices) - 1:
+            rows = written(rows, "judged-urls")
+            shared.destroy()
+    verdict = F.coalesce("plain", F.when(F.col("blocked"), "block").otherwise("allow"))
+    return rows.select(F.col("k").alias(key), "host", "path", "rule", verdict.alias("verdict"), "n_fitting")

@@ -6,7 +6,7 @@ import base64
 import hashlib
 import re
 import zlib
-from collections import Counter, defaultdict
+from collections import Counter
 
 import numpy as np
 import xxhash
@@ -66,24 +66,6 @@ def simhash_components(docs, width=4, max_diff=4):
     return [(d, f"{fps[d]:016x}", ids[find(i)]) for i, d in enumerate(ids)]
 
 
-def one_per_group(docs, searches=(2, 8)):
-    """doc_ids left when each group alike in five-word shingles keeps its smallest."""
-    words = {d: tuple(WORD.findall((t or "").encode().lower())) for d, t in docs}
-    left = sorted({w: d for d, w in sorted(words.items(), reverse=True)}.values())
-    grams = {d: {w[i : i + 5] for i in range(max(1, len(w) - 4))} if (w := words[d]) else set() for d in left}
-    texts = dict(docs)
-    codes = {d: simhash(texts[d], 2) for d in left}
-    for most in searches:
-        root = {d: d for d in left}
-        for i, a in enumerate(left):
-            for b in left[i + 1 :]:
-                if (codes[a] ^ codes[b]).bit_count() <= most and len(grams[a] & grams[b]) >= 0.8 * len(grams[a] | grams[b]):
-                    x, y = root[a], root[b]
-                    root = {d: min(x, y) if r in (x, y) else r for d, r in root.items()}
-        left = [d for d in left if root[d] == d]
-    return left
-
-
 def one_per_alike_group(docs):
     """doc_ids left when each group alike in five-word shingles keeps its smallest: all
     pairs compared by their shingles alone."""
@@ -133,24 +115,21 @@ def repeats(docs, size=200):
 def coverage(doc, item, min_match=5):
     """Greedy string tiling by scanning all pairs of positions in every round."""
     a, b = re.findall(r"\w+", (item or "").lower()), re.findall(r"\w+", (doc or "").lower())
-    if not a:
-        return 0.0
     width = min(min_match, len(a))
-    used_a, used_b = [False] * len(a), [False] * len(b)
-    places = defaultdict(list)
-    for j, w in enumerate(b):
-        places[w].append(j)
+    if not a or len(b) < width:
+        return 0.0
+    number = {w: k for k, w in enumerate(dict.fromkeys(a))}
+    x, y = np.array([number[w] for w in a]), np.array([number.get(w, -1) for w in b])
+    free_a, free_b = np.ones(len(a), bool), np.ones(len(b), bool)
     while True:
-        best = (width - 1, 0, 0)
-        for i in range(len(a)):
-            for j in places[a[i]]:
-                n = 0
-                while i + n < len(a) and j + n < len(b) and a[i + n] == b[j + n] and not used_a[i + n] and not used_b[j + n]:
-                    n += 1
-                if n > best[0]:
-                    best = (n, i, j)
+        run, best = np.zeros(len(b) + 1, int), (width - 1, 0, 0)
+        for i in range(len(a) - 1, -1, -1):  # run[j]: common free tokens from (i, j) on
+            run = np.append(np.where((y == x[i]) & free_b & free_a[i], run[1:] + 1, 0), 0)
+            j = int(run.argmax())
+            if run[j] >= best[0] and run[j] >= width:
+                best = (int(run[j]), i, j)
         n, i, j = best
         if n < width:
-            return sum(used_a) / len(a)
-        used_a[i : i + n] = [True] * n
-        used_b[j : j + n] = [True] * n
+            return float(1 - free_a.mean())
+        free_a[i : i + n] = False
+        free_b[j : j + n] = False
