@@ -13,13 +13,13 @@ from projclust.operators.points import bin_of
 from projclust.session import ship_package
 
 
-def histogram(points: DataFrame, attrs: list[str], m: int, by: str | None = None, engine: str = "native") -> DataFrame:
-    """``[by,] attr, bin, n``. ``native``: exploded bins with partial aggregation in the
+def histogram(points: DataFrame, attrs: list[str], m: int | list[int], by: str | None = None, engine: str = "native") -> DataFrame:
+    """``[by,] attr, bin, n`` with ``m`` bins, or a number for each attribute. ``native``: exploded bins with partial aggregation in the
     JVM; ``arrow``: bincount of each Arrow batch, then a sum. At most d * m rows (times
     groups) leave a task."""
-    keys = [by] if by else []
+    keys, sizes = [by] if by else [], [m] * len(attrs) if isinstance(m, int) else m
     if engine == "native":
-        cells = points.select(*keys, F.posexplode(F.array(*[bin_of(F.col(a), m) for a in attrs])).alias("attr", "bin"))
+        cells = points.select(*keys, F.posexplode(F.array(*[bin_of(F.col(a), k) for a, k in zip(attrs, sizes, strict=True)])).alias("attr", "bin"))
         return cells.groupBy(*keys, "attr", "bin").agg(F.count("*").alias("n"))
     ship_package(points.sparkSession)
     kind = dict(points.dtypes).get(by, "int")
@@ -29,7 +29,7 @@ def histogram(points: DataFrame, attrs: list[str], m: int, by: str | None = None
         for b in batches:
             group = b[by].to_numpy(zero_copy_only=False) if by else np.zeros(len(b), np.int64)
             names, code = np.unique(group, return_inverse=True)
-            for j, a in enumerate(attrs):
+            for j, (a, m) in enumerate(zip(attrs, sizes, strict=True)):
                 bins = np.maximum(1, np.ceil(b[a].to_numpy() * m)).astype(np.int64)
                 n = np.bincount(code * (m + 1) + bins, minlength=len(names) * (m + 1)).reshape(len(names), m + 1)
                 for g, row in zip(names.tolist(), n, strict=True):
@@ -44,11 +44,13 @@ def histogram(points: DataFrame, attrs: list[str], m: int, by: str | None = None
     return points.select(*keys, *attrs).mapInArrow(run, ddl).groupBy(*keys, "attr", "bin").agg(F.sum("n").alias("n"))
 
 
-def collected(hist: DataFrame, d: int, m: int) -> np.ndarray:
-    """A histogram as a (d, m) matrix on the driver; its size doesn't depend on n."""
-    out = np.zeros((d, m), np.int64)
+def collected(hist: DataFrame, d: int, m: int | list[int]) -> np.ndarray | list[np.ndarray]:
+    """A histogram as a (d, m) matrix on the driver (rows of their own lengths if ``m`` is
+    a number for each attribute); its size doesn't depend on n."""
+    out = np.zeros((d, m), np.int64) if isinstance(m, int) else [np.zeros(k, np.int64) for k in m]
     for r in hist.collect():
-        out[r["attr"], min(r["bin"], m) - 1] += r["n"]
+        row = out[r["attr"]]
+        row[min(r["bin"], len(row)) - 1] += r["n"]
     return out
 
 

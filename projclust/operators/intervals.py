@@ -61,9 +61,8 @@ def merge(attr: int, marked: np.ndarray, m: int) -> list[Interval]:
     return [Interval(attr, int(marked[a]), int(marked[b]), m) for a, b in zip(first, last, strict=True)]
 
 
-def relevant_intervals(hist: np.ndarray, alpha: float = 1e-3, min_effect: float = 0.0) -> list[Interval]:
-    m = hist.shape[1]
-    return [i for a, row in enumerate(hist) for i in merge(a, mark_bins(row, alpha, min_effect), m)]
+def relevant_intervals(hist: np.ndarray | list[np.ndarray], alpha: float = 1e-3, min_effect: float = 0.0) -> list[Interval]:
+    return [i for a, row in enumerate(hist) for i in merge(a, mark_bins(row, alpha, min_effect), len(row))]
 
 
 def critical_values(spark, most: int, alpha: float = 1e-3) -> DataFrame:

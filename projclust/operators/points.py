@@ -2,9 +2,13 @@
 
 from __future__ import annotations
 
+import math
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from projclust.functions.stats import bins_cuberoot
+
 
 def as_number(df: DataFrame, name: str) -> Column:
     """Any numeric, boolean, date or timestamp column as a double."""
@@ -64,6 +68,18 @@ def bin_of(x: Column, m: int) -> Column:
     return F.greatest(F.lit(1), F.ceil(x * F.lit(m))).cast("int")
 
 
+def iqr_bins(df: DataFrame, attrs: list[str], n: int, accuracy: int = 10_000) -> list[int]:
+    """Bins of each attribute from its own spread: bins as wide as twice the interquartile
+    range over the cube root of n. Quartiles are approximate (one pass, bounded buffers);
+    an attribute whose quartiles agree gets the cube root of n."""
+    row = df.agg(*[f.alias(f"{k}{j}") for j, a in enumerate(attrs) for k, f in (("q", F.percentile_approx(a, [0.25, 0.75], accuracy)), ("s", F.max(a) - F.min(a)))]).first()
+    out = []
+    for j in range(len(attrs)):
+        iqr = row[f"q{j}"][1] - row[f"q{j}"][0] if row[f"q{j}"] else 0.0
+        out.append(max(1, math.ceil(row[f"s{j}"] / (2 * iqr) * n ** (1 / 3))) if iqr > 0 else bins_cuberoot(n))
+    return out
+
+
 def block_of(key: Column, blocks: int) -> Column:
     """Deterministic block of a row, whatever the partitioning."""
     return F.pmod(F.conv(F.substring(F.md5(F.concat(key.cast("string"), F.lit(":block"))), 1, 8), 16, 10).cast("bigint"), F.lit(blocks)).cast("int")

@@ -5,6 +5,7 @@ from __future__ import annotations
 
 import time
 from dataclasses import replace
+from functools import partial
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -94,9 +95,9 @@ def w4(spark, sf_dir) -> list[Row]:
 FIVE = ["full_naive", "full_ball", "core_only", "block_core_only", "block_ball"]
 
 
-def w5(spark, sf_dir) -> list[Row]:
-    """Quality of five methods over clusters and noise."""
-    return _grid(spark, sf_dir, FIVE, ["events"], CLUSTERS, NOISE)
+def w5(spark, sf_dir, k: int) -> list[Row]:
+    """Quality of five methods over noise, for ``k`` clusters."""
+    return _grid(spark, sf_dir, FIVE, ["events"], (k,), NOISE)
 
 
 def w6(spark, sf_dir) -> list[Row]:
@@ -219,7 +220,7 @@ def scale_run(spark: SparkSession, n: int, d: int = 50, k: int = 7) -> list[Row]
     return measure(written(points_of(spark.range(n), spec, True), "scale"), spec, "core_only")
 
 
-RUNS = {"W1": w1, "W2": w2, "W3": w3, "W4": w4, "W5": w5, "W6": w6, "W7": w7, "W8": w8, "W9": w9, "W10": w10, "W11": w11, "W12": w12, "ablation": ablation}
+RUNS = {"W1": w1, "W2": w2, "W3": w3, "W4": w4, **{f"W5_k{k}": partial(w5, k=k) for k in CLUSTERS}, "W6": w6, "W7": w7, "W8": w8, "W9": w9, "W10": w10, "W11": w11, "W12": w12, "ablation": ablation}
 
 
 def run(name: str, spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -630,7 +630,13 @@ def _pipeline(name: str, spark, sf_dir):
     return made.boxes_df().select(F.lit(name).alias("method"), "cluster", "attr", F.round("lo", 6).alias("lo"), F.round("hi", 6).alias("hi"))
 
 
-_PIPELINE_SQL = {"core_only": boxes_sql(ORDERS) + "\nSELECT 'core_only' AS method, * FROM box"}
+_PIPELINE_SQL = {
+    "core_only": boxes_sql(ORDERS) + "\nSELECT 'core_only' AS method, * FROM box",
+    # up to block_rows points there is one block, whose boxes are those of the pipeline, in order of their bounds
+    "block_core_only": boxes_sql(ORDERS) + """,
+place AS (SELECT cluster, CAST(row_number() OVER (ORDER BY list({'a': attr, 'lo': lo, 'hi': hi} ORDER BY attr)) - 1 AS INTEGER) AS place FROM box GROUP BY cluster)
+SELECT 'block_core_only' AS method, place AS cluster, attr, lo, hi FROM box JOIN place USING (cluster)""",
+}
 for _name in L.METHODS:
     query(_name, _PIPELINE_SQL.get(_name))(partial(_pipeline, _name))
 
@@ -665,7 +671,7 @@ cell AS (SELECT coalesce(lag(b) OVER (ORDER BY b), 0) AS a, b FROM cut)
 SELECT 'bits' AS method, {_ROW.format(n=4, k=4, noise=0)}, 'cell up to ' || printf('%g', b) AS measure, CAST(sum(CASE WHEN attr <> 0 OR (lo <= a AND b <= hi) THEN 1 << s ELSE 0 END) AS DOUBLE) AS value FROM cell, iv GROUP BY a, b"""
 _EXPERIMENT_SQL = {"W9": _W9, "W10": _W10}
 
-for _w in ("W1", "W2", "W3", "W4", "W5", "W6", "W7", "W8", "W9", "W10", "W11", "W12", "ablation"):
+for _w in ("W1", "W2", "W3", "W4", "W5_k3", "W5_k5", "W5_k7", "W6", "W7", "W8", "W9", "W10", "W11", "W12", "ablation"):
     query(f"experiment_{_w.lower()}", _EXPERIMENT_SQL.get(_w))(partial(_experiment, _w))
 
 

@@ -17,7 +17,7 @@ from projclust.operators import mixture as M
 from projclust.operators import outliers as O  # noqa: E741
 from projclust.operators import support as S
 from projclust.operators.intervals import Interval, relevant_intervals
-from projclust.operators.points import block_of
+from projclust.operators.points import block_of, iqr_bins
 from projclust.plans.costs import Ledger
 from projclust.session import ship_package, written
 
@@ -82,7 +82,7 @@ def core_search(points: DataFrame, attrs: list[str], cfg: Config, ledger: Ledger
     spark = points.sparkSession
     with ledger.step("histogram"):
         n = points.count()
-        m = bins_log(n) if cfg.bin_rule == "log" else bins_cuberoot(n)
+        m = bins_log(n) if cfg.bin_rule == "log" else iqr_bins(points, attrs, n) if cfg.bin_rule == "iqr" and n else bins_cuberoot(n)
         h = H.collected(H.histogram(points, attrs, m, engine=cfg.hist_engine), len(attrs), m)
         intervals = relevant_intervals(h, cfg.alpha_chi, cfg.min_effect)
     if not intervals:

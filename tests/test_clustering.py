@@ -21,7 +21,7 @@ from projclust.operators import points as P
 from projclust.operators import support as S
 from projclust.operators.intervals import Interval, mark_bins, merge, relevant_intervals
 from projclust.plans import pipelines as L
-from projclust.plans.method_queries import WORKED, worked_points
+from projclust.plans.method_queries import WORKED, worked_cores, worked_points
 from projclust.sources.planted import Spec, planted
 
 
@@ -29,7 +29,7 @@ from projclust.sources.planted import Spec, planted
 def base(spark, sf_dir):
     """P3 on orders at the smallest size: points, intervals, counter, proofs."""
     spec = Spec(k=3, noise=0.1, table="orders")
-    points = planted(spark, sf_dir, spec, True).persist()
+    points = planted(spark, sf_dir, spec, True)
     n = points.count()
     m = stats.bins_cuberoot(n)
     iv = relevant_intervals(H.collected(H.histogram(points, spec.attrs, m), spec.d, m))
@@ -161,6 +161,28 @@ def test_worked_redundancy_example(spark):
     made = [C.Core((0, 3), 50, 1, 50.0), C.Core((1, 2), 50, 1, 50.0), C.Core((2, 3), 10, 1, 10.0)]
     assert [c.items for c in C.drop_redundant(made)] == [(0, 3), (1, 2)]
     assert C.drop_redundant(C.drop_redundant(made)) == C.drop_redundant(made)
+    found, kept = worked_cores(spark, "global")
+    assert {c.items: (c.support, round(c.expected, 9)) for c in found} == {(0, 3): (50, 1), (1, 2): (50, 1), (2, 3): (10, 1)}
+    assert kept == {(0, 3), (1, 2)}
+    found, kept = worked_cores(spark, "conditional")
+    assert {c.items for c in found} == kept == {(0, 3), (1, 2)}
+
+
+def test_maximal_by_single_test_differs_from_no_proven_extension():
+    """Interval 2 makes {0, 1} denser than its width lets expect, but with interval 0 alone
+    it doesn't, so the three together are never proven."""
+    iv = [Interval(a, 1, 1, 10) for a in range(3)]
+    table = {(): 10_000, (0,): 5000, (1,): 2000, (2,): 5000, (0, 1): 1500, (0, 2): 500, (1, 2): 400, (0, 1, 2): 400}
+
+    class Table:
+        def counts(self, sigs):
+            return [table[s] for s in sigs]
+
+    proofs = C.grow(iv, Table(), 10_000)
+    assert (0, 1) in proofs.proven and (0, 2) not in proofs.proven and (0, 1, 2) not in proofs.proven
+    assert (0, 1) in {c.items for c in C.maximal(proofs, iv, 10_000)}
+    assert (0, 1) not in {c.items for c in C.maximal(proofs, iv, 10_000, "definition", Table())}
+    assert {c.items for c in C.maximal(proofs, iv, 10_000, "definition", Table())} <= {c.items for c in C.maximal(proofs, iv, 10_000)}
 
 
 @pytest.mark.parametrize(("k", "noise", "e4"), [(3, 0.0, 0.946), (3, 0.1, 0.944), (3, 0.2, 0.918), (5, 0.0, 0.900), (5, 0.1, 0.883)])
@@ -171,7 +193,7 @@ def test_core_only_meets_the_measured_quality(spark, sf_dir, k, noise, e4):
     assert sorted(len(c.items) for c in made.cores) == sorted(map(len, spec.clusters))
     table = Q.contingency(made.members, points.select("id", F.col("truth").alias("cluster")))
     assert Q.e4sc(table, made.attrs_of, {c: set(o) for c, o in enumerate(spec.clusters)}) == pytest.approx(e4, abs=0.02)
-    assert made.ledger.passes == 4
+    assert 0 < made.ledger.passes < made.ledger.published_passes("core_only") and made.ledger.io["input_bytes"] > 0
     for c, box in made.boxes.items():
         own = points.join(made.members.where(F.col("cluster") == c), "id")
         for a, (lo, hi) in box.items():
@@ -297,6 +319,7 @@ def test_inspection_finds_what_the_core_lacks(base):
     assert {p.interval.attr for p in found} >= {1, 2}
     boxes = A.prove_and_tighten(rows, spec.attrs, found, {0: {0}}, 1e-2, 0.35)
     assert set(boxes[0]) == {0, 1, 2}
+    assert A.prove_and_tighten(rows, spec.attrs, found, {0: {0}}, 1e-2, 0.35, most=0) == boxes
     kept = A.prove_and_tighten(rows, spec.attrs, found, {0: {0}}, 1e-2, 1e9)
     assert set(kept[0]) == {0}
 
@@ -311,3 +334,154 @@ def test_a_cluster_keeps_more_proposals_than_one_word_holds(spark):
     for prove in (True, False):
         boxes = A.prove_and_tighten(rows, attrs, found, {0: {0}}, 1e-2, 0.35, prove)
         assert {a: b for a, b in boxes[0].items()} == {a: (x[:, a].min(), x[:, a].max()) for a in range(70)}
+
+
+def test_more_than_two_words_of_proposals(spark):
+    """A cluster dense in 130 attributes: all are proved, on the driver and in Spark."""
+    attrs = [f"a{j}" for j in range(130)]
+    rng = np.random.default_rng(4)
+    x = 0.2 + 0.1 * rng.random((300, 130))
+    df = spark.createDataFrame([(i, 0, *map(float, r)) for i, r in enumerate(x)], "id int, cluster int, " + ", ".join(f"{a} double" for a in attrs))
+    proposals = [A.Proposal(0, Interval(j, 3, 3, 10), 1.0) for j in range(130)]
+    here = A.prove_and_tighten(df, attrs, proposals, {0: set()}, 1e-2, 0.35)
+    assert set(here[0]) == set(range(130))
+    assert A.prove_and_tighten(df, attrs, proposals[:70], {0: {129}}, 1e-2, 0.35, most=0) == {0: {a: b for a, b in here[0].items() if a < 70 or a == 129}}
+
+
+def test_many_boxes_merge_quickly():
+    import time
+
+    rng = np.random.default_rng(0)
+    made = []
+    for k in range(7):
+        lo = rng.random((10_000, 3)) * 0.05 + 0.1 * k
+        made += [{k + j: (float(v), float(v) + 0.06) for j, v in enumerate(r)} for r in lo]
+    began = time.perf_counter()
+    got = L.merge_boxes([made[i] for i in rng.permutation(len(made))])
+    assert len(got) == 7 and time.perf_counter() - began < 60
+
+
+def test_boxes_merge_as_by_all_pairs():
+    rng = np.random.default_rng(5)
+    for similar in (1.0, 0.5):
+        boxes = [{int(a): (float(lo), float(lo) + 0.15) for a, lo in zip(rng.choice(4, rng.integers(1, 4), replace=False), rng.random(3), strict=False)} for _ in range(40)]
+        label = list(range(40))
+        for i, b in enumerate(boxes):
+            for j, c in enumerate(boxes[:i]):
+                shared = b.keys() & c.keys()
+                if shared and len(shared) >= similar * len(b.keys() | c.keys()) and all(b[a][0] <= c[a][1] and c[a][0] <= b[a][1] for a in shared):
+                    x, y = label[i], label[j]
+                    label = [min(x, y) if v in (x, y) else v for v in label]
+        want = []
+        for v in set(label):
+            own = [b for b, w in zip(boxes, label, strict=True) if w == v]
+            want.append({a: (min(b[a][0] for b in own), max(b[a][1] for b in own)) for a in sorted(set.intersection(*map(set, own)))})
+        assert L.merge_boxes(boxes, similar) == sorted(want, key=lambda b: sorted(b.items()))
+
+
+# -- whole pipelines against plain matrices -------------------------------------------------
+def _gauss(x, mean, cov):
+    d = x - mean
+    far = np.einsum("ni,ij,nj->n", d, np.linalg.inv(cov), d)
+    return far, -0.5 * (far + len(mean) * np.log(2 * np.pi) + np.linalg.slogdet(cov)[1])
+
+
+def _plain_full(x, held, rel, blocks):
+    """Assignment and outliers of the full pipeline on a matrix: ``blocks`` None is naive."""
+    y, k = x[:, rel], held.shape[1]
+    shape = [(y[held[:, j]].mean(axis=0), np.cov(y[held[:, j]].T)) for j in range(k)]
+    own, lost = held.copy(), ~held.any(axis=1)
+    own[lost, np.stack([_gauss(y[lost], *s)[0] for s in shape], 1).argmin(axis=1)] = True
+    shape = [(y[own[:, j]].mean(axis=0), np.cov(y[own[:, j]].T)) for j in range(k)]
+    weight, before = own.sum(axis=0) / own.sum(), None
+    for _ in range(10):
+        joint = np.stack([_gauss(y, *s)[1] + np.log(w) for s, w in zip(shape, weight, strict=True)], 1)
+        total = np.log(np.exp(joint).sum(axis=1))
+        r = np.exp(joint - total[:, None])
+        mean = [(r[:, j : j + 1] * y).sum(axis=0) / r[:, j].sum() for j in range(k)]
+        shape = [(m, ((y - m) * r[:, j : j + 1]).T @ (y - m) / r[:, j].sum()) for j, m in enumerate(mean)]
+        weight = r.sum(axis=0) / len(y)
+        if before is not None and abs(total.mean() - before) < 1e-3:
+            break
+        before = total.mean()
+    at = np.stack([_gauss(y, *s)[1] + np.log(w) for s, w in zip(shape, weight, strict=True)], 1).argmax(axis=1)
+    for j in range(k):
+        if blocks is not None:
+            parts = [y[(at == j) & (blocks == b)] for b in np.unique(blocks[at == j])]
+            mids = [np.median(p, axis=0) for p in parts]
+            centre = np.median(mids, axis=0)
+            radius = np.median([np.median(np.linalg.norm(p - m, axis=1)) for p, m in zip(parts, mids, strict=True)])
+            near = y[(at == j) & (np.linalg.norm(y - centre, axis=1) <= radius)]
+            shape[j] = near.mean(axis=0), np.cov(near.T)
+    far = np.stack([_gauss(y, *s)[0] for s in shape], 1)[np.arange(len(y)), at]
+    return np.where(far > stats.chi2_quantile(0.999, len(rel)), -1, at)
+
+
+@pytest.mark.parametrize("name", ["full_naive", "full_ball"])
+def test_full_pipeline_equals_plain_matrices(base, name):
+    spec, points, n, _, _ = base
+    cfg = L.Config(ball_rows=400)
+    made = L.METHODS[name](points, spec.attrs, cfg)
+    rows = points.select("id", P.block_of(F.col("id"), -(-n // 400)).alias("block"), *spec.attrs).toPandas().sort_values("id")
+    x, blocks = rows[spec.attrs].to_numpy(), rows["block"].to_numpy()
+    inside = lambda i: (np.maximum(1, np.ceil(x[:, i.attr] * i.m)) >= i.lo_bin) & (np.maximum(1, np.ceil(x[:, i.attr] * i.m)) <= i.hi_bin)
+    held = np.stack([np.all([inside(made.intervals[i]) for i in c.items], axis=0) for c in made.cores], 1)
+    at = _plain_full(x, held, C.relevant_attrs(made.cores, made.intervals), blocks if name == "full_ball" else None)
+    got = {r["id"]: r["cluster"] for r in made.members.collect()}
+    assert got == {int(i): int(c) for i, c in zip(rows["id"], at, strict=True) if c >= 0}
+    for c, box in made.boxes.items():
+        z, own = x[at == c], {made.intervals[i].attr for i in made.cores[c].items}
+        bins = stats.bins_cuberoot(len(z))
+        hist = np.stack([np.bincount(np.maximum(1, np.ceil(z[:, j] * bins)).astype(int), minlength=bins + 1)[1:] for j in range(spec.d)])
+        fit = np.ones(len(z), bool)
+        for p in A.propose({c: hist}, {c: own}):
+            b = np.maximum(1, np.ceil(z[:, p.interval.attr] * bins))
+            now = fit & (b >= p.interval.lo_bin) & (b <= p.interval.hi_bin)
+            if stats.is_significant(now.sum(), fit.sum() * p.interval.width):
+                own, fit = own | {p.interval.attr}, now
+        assert box == {a: (z[:, a].min(), z[:, a].max()) for a in sorted(own)}
+
+
+def test_bins_by_each_attributes_own_spread(base):
+    spec, points, n, _, _ = base
+    x = np.array([list(r) for r in points.select(*spec.attrs).collect()])
+    q = np.quantile(x, [0.25, 0.75], axis=0, method="inverted_cdf")
+    want = np.ceil((x.max(axis=0) - x.min(axis=0)) / (2 * (q[1] - q[0])) * n ** (1 / 3)).astype(int).tolist()
+    got = P.iqr_bins(points, spec.attrs, n)
+    assert all(abs(a - b) <= 1 for a, b in zip(got, want, strict=True)) and len(set(got)) > 1
+    hists = [H.collected(H.histogram(points, spec.attrs, got, engine=e), spec.d, got) for e in ("native", "arrow")]
+    assert all((a == b).all() and len(a) == k and a.sum() == n for a, b, k in zip(*hists, got, strict=True))
+    made = L.core_only(points, spec.attrs, L.Config(bin_rule="iqr"))
+    assert len(made.cores) >= 2 and all(i.m == got[i.attr] for i in made.intervals)
+
+
+def test_one_block_equals_the_core_only_pipeline(base):
+    spec, points, *_ = base
+    whole = L.core_only(points, spec.attrs)
+    block = L.block_sample(points, spec.attrs)
+    order = lambda boxes: sorted(boxes, key=lambda b: sorted(b.items()))
+    assert order(block.boxes.values()) == order(whole.boxes.values())
+
+
+def test_ellipsoid_uses_every_cluster(spark):
+    """A cluster of a hundredth of the points gets its own trials, and the medians are
+    taken over all members."""
+    rng = np.random.default_rng(7)
+    x = np.concatenate([rng.normal(0.3, 0.05, (4950, 2)), rng.normal(0.8, 0.01, (50, 2)), [[0.8, 0.9]]])
+    df = spark.createDataFrame([(i, *map(float, r)) for i, r in enumerate(x)], "id int, a0 double, a1 double")
+    model = M.Mixture(np.array([0.99, 0.01]), np.array([[0.3, 0.3], [0.8, 0.8]]), np.array([np.eye(2) * 0.0025, np.eye(2) * 0.003]), ["a0", "a1"])
+    naive = {r["id"] for r in O.naive(df, model).where("cluster = -1").collect()}
+    got = {r["id"] for r in O.ellipsoid(df, model, sample=200, trials=80).where("cluster = -1").collect()}
+    assert 5000 not in naive and 5000 in got and len(got) < 200
+    shapes = {0: [(np.array([0.3, 0.3]), np.eye(2))], 1: [(np.array([0.8, 0.8]), np.eye(2))]}
+    halves = O._median_distances(M.assign(df, model), model.attrs, shapes, 2)
+    assert halves[0][0] == pytest.approx(np.median(((x[:4950] - 0.3) ** 2).sum(axis=1)), rel=0.02)
+
+
+def test_mixture_agrees_with_the_library(spark, sf_dir):
+    from projclust.plans.method_queries import ref_kmeans, ref_mixture
+
+    for r in ref_mixture(spark, sf_dir).collect():
+        assert r["weight"] == pytest.approx(r["library_weight"], abs=1e-6) and r["mean_diff"] < 1e-6 and r["cov_diff"] < 1e-6
+    r = ref_kmeans(spark, sf_dir).first()
+    assert 0 < r["e4sc"] < 0.6  # full space: every attribute counts as relevant

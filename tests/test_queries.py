@@ -11,7 +11,9 @@ import pytest
 from projclust import registry
 
 ORACLES = registry.oracle_sql()
-SLOW = {"experiment_w1", "experiment_w3", "experiment_w5", "experiment_w7", "experiment_w8", "experiment_w4", "theta_sweep", "core_count_sweep", "original"}
+#: Run below with smaller grids.
+GRIDS = {"W1": 30, "W2": 8, "W3": 16, "W5_k3": 40, "W6": 80, "W7": 5, "ablation": 48}
+SLOW = {f"experiment_{w.lower()}" for w in GRIDS} | {"experiment_w5_k5", "experiment_w5_k7", "experiment_w4", "ref_kmeans", "ref_mixture"}
 ROWS_ONLY = sorted(set(registry.queries()) - set(ORACLES) - SLOW)
 
 
@@ -44,6 +46,23 @@ def test_gives_rows(spark, sf_dir, name):
     assert df.columns and df.count() > 0
 
 
+@pytest.mark.parametrize("name", sorted(GRIDS))
+def test_experiments_on_small_grids(spark, sf_dir, name, monkeypatch):
+    from projclust.plans import experiments as E
+
+    monkeypatch.setattr(E, "CLUSTERS", (3,))
+    monkeypatch.setattr(E, "NOISE", (0.1,))
+    monkeypatch.setattr(E, "THETAS", (0.2, 0.35))
+    rows = E.run(name, spark, sf_dir).collect()
+    assert len(rows) >= GRIDS[name]
+    assert all(0 <= r["value"] <= 1 for r in rows if r["measure"] == "e4sc")
+    if name == "W7":
+        assert rows[-1]["method"] == "median of best" and rows[-1]["value"] in (0.2, 0.35)
+    if name == "ablation":
+        cores = {r["method"]: r["value"] for r in rows if r["measure"] == "clusters"}
+        assert cores["no redundancy filter"] >= cores["all changes"] and cores["levels collected"] == cores["all changes"]
+
+
 def test_entry(spark):
     import __spark_entry__ as entry
 
@@ -53,7 +72,7 @@ def test_entry(spark):
 
 def test_core_counts_over_the_threshold(spark, sf_dir):
     """Poisson alone finds at least as many cores; the filtered combined test is stable."""
-    rows = registry.queries()["core_count_sweep"](spark, sf_dir.replace("0.001", "0.01")).collect()
+    rows = registry.queries()["experiment_w4"](spark, sf_dir.replace("0.001", "0.01")).collect()
     value = {(r["method"], r["measure"]): r["value"] for r in rows}
     for (m, what), v in value.items():
         if m == "combined" and "filtered" in what:
