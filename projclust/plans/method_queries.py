@@ -669,7 +669,23 @@ _W10 = f"""WITH iv(s, attr, lo, hi) AS (VALUES (0, 0, 1 / 10::DOUBLE, 4 / 10::DO
 cut AS (SELECT DISTINCT b FROM (SELECT lo AS b FROM iv WHERE attr = 0 UNION ALL SELECT hi FROM iv WHERE attr = 0 UNION ALL SELECT 1.0) WHERE b > 0),
 cell AS (SELECT coalesce(lag(b) OVER (ORDER BY b), 0) AS a, b FROM cut)
 SELECT 'bits' AS method, {_ROW.format(n=4, k=4, noise=0)}, 'cell up to ' || printf('%g', b) AS measure, CAST(sum(CASE WHEN attr <> 0 OR (lo <= a AND b <= hi) THEN 1 << s ELSE 0 END) AS DOUBLE) AS value FROM cell, iv GROUP BY a, b"""
-_EXPERIMENT_SQL = {"W9": _W9, "W10": _W10}
+_SIZE = "p_size + CAST('0x' || substr(md5(p_partkey || ':p_size:0'), 1, 8) AS BIGINT) / 4294967296.0::DOUBLE"
+_UNIFORM = [
+    ("lineitem", "l_orderkey", {"l_extendedprice": "CAST(l_extendedprice AS DOUBLE)", "l_shipdate": "CAST(epoch(l_shipdate) AS DOUBLE)"}),
+    ("orders", "o_orderkey", {"o_totalprice": "CAST(o_totalprice AS DOUBLE)", "o_orderdate": "CAST(epoch(o_orderdate) AS DOUBLE)", "o_custkey": "CAST(o_custkey AS DOUBLE)"}),
+    ("customer", "c_custkey", {"c_acctbal": "CAST(c_acctbal AS DOUBLE)"}),
+    ("part", "p_partkey", {"p_size": _SIZE, "p_retailprice": "CAST(p_retailprice AS DOUBLE)"}),
+]
+
+
+def _no_cores_sql(table: str, key: str, columns: dict[str, str]) -> str:
+    """No interval, hence no core (null if there are intervals)."""
+    scaled = ", ".join(f"({x} - min({x}) OVER ()) / (max({x}) OVER () - min({x}) OVER ()) AS {c}" for c, x in columns.items())
+    ctes = hist_ctes(f"points AS (SELECT {key} AS id, {scaled} FROM {table})", list(columns)).replace("WITH ", f"WITH {_crit_sql()},\n", 1) + _MARK
+    return f"SELECT * FROM ({ctes}\nSELECT '{table}' AS method, (SELECT count(*) FROM points) AS n, 0 AS k, 1.0::DOUBLE AS noise, 'cores' AS measure, CASE WHEN (SELECT count(*) FROM iv) = 0 THEN 0.0::DOUBLE END AS value)"
+
+
+_EXPERIMENT_SQL = {"W9": _W9, "W10": _W10, "W11": " UNION ALL ".join(_no_cores_sql(*u) for u in _UNIFORM)}
 
 for _w in ("W1", "W2", "W3", "W4", "W5_k3", "W5_k5", "W5_k7", "W6", "W7", "W8", "W9", "W10", "W11", "W12", "ablation"):
     query(f"experiment_{_w.lower()}", _EXPERIMENT_SQL.get(_w))(partial(_experiment, _w))
