@@ -80,14 +80,14 @@ def format_conversations(turns: DataFrame, conv: str = "conv_id", turn: str = "t
     of the segments' texts; the loss mask covers the bodies of ``trained_role``.
     """
     visited = F.coalesce(F.col(parts), F.array().cast(PART_TYPE))
-    shown = F.filter(visited, _said)
-    rendered = turns.select(
-        F.col(conv).alias("conv_id"),
+    named = turns.select(F.col(conv).alias("conv_id"), F.col(turn).alias("turn"), F.coalesce(F.col(role), F.lit("")).alias("role"), F.filter(visited, _said).alias("shown"))
+    rendered = named.select(
+        "conv_id",
         F.struct(
-            F.col(turn).alias("turn"),
-            F.coalesce(F.col(role), F.lit("")).alias("role"),
-            F.array_join(F.transform(shown, lambda _, at: _visit_body(shown, at)), "").alias("body"),
-            F.transform(F.filter(visited, lambda p: ~F.coalesce(p["type"], F.lit("")).isin("text")), _visit_attachment).alias("attachments"),
+            "turn",
+            "role",
+            F.array_join(F.transform("shown", lambda _, at: _visit_body(F.col("shown"), at)), "").alias("body"),
+            F.transform(F.filter("shown", lambda p: ~F.coalesce(p["type"], F.lit("")).isin("text")), _visit_attachment).alias("attachments"),
         ).alias("t"),
     )
     ordered = rendered.groupBy("conv_id").agg(F.sort_array(F.collect_list("t")).alias("ts"))
