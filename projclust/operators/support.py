@@ -203,12 +203,28 @@ class PatternCounter:
         return out
 
 
+    def alone(self, sigs: Sequence[Signature]) -> dict[int, int] | None:
+        """Points that exactly one of the signatures holds, by its place; None if the
+        patterns aren't on the driver. Saves a scan."""
+        if self.table is not None:
+            return None
+        held = np.ones((len(self.n), len(sigs)), bool)
+        for k, s in enumerate(sigs):
+            for w, m in enumerate(mask_words(s, len(self.names))):
+                held[:, k] &= (self.words[:, w] & m) == m
+        held &= held.sum(axis=1, keepdims=True) == 1
+        return {k: int(self.n[held[:, k]].sum()) for k in range(len(sigs)) if held[:, k].any()}
+
+
 class ScanCounter:
     """Supports by one scan of the points for each call (engines S1, S2, S3)."""
 
     def __init__(self, points: DataFrame, attrs: list[str], intervals: Sequence[Interval], engine=bitmap_counts):
         self.args, self.engine, self.scans = (points, attrs, intervals), engine, 0
 
+    def alone(self, sigs: Sequence[Signature]) -> None:
+        return None
+
     def close(self) -> None:
         pass
 

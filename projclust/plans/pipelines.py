@@ -77,8 +77,9 @@ class Clustering:
 _ENGINES = {"naive": S.naive_counts, "join": S.join_counts, "bitmap": S.bitmap_counts}
 
 
-def core_search(points: DataFrame, attrs: list[str], cfg: Config, ledger: Ledger) -> tuple[list[C.Core], list[Interval], int]:
-    """Histogram, intervals, supports, cores."""
+def core_search(points: DataFrame, attrs: list[str], cfg: Config, ledger: Ledger) -> tuple[list[C.Core], list[Interval], int, dict[int, int] | None]:
+    """Histogram, intervals, supports, cores; and, where the patterns tell, how many points
+    each core holds alone."""
     spark = points.sparkSession
     with ledger.step("histogram"):
         n = points.count()
@@ -86,7 +87,7 @@ def core_search(points: DataFrame, attrs: list[str], cfg: Config, ledger: Ledger
         h = H.collected(H.histogram(points, attrs, m, engine=cfg.hist_engine), len(attrs), m)
         intervals = relevant_intervals(h, cfg.alpha_chi, cfg.min_effect)
     if not intervals:
-        return [], [], n
+        return [], [], n, None
     with ledger.step("cores"):
         counter = S.pick_counter(points, attrs, intervals, n) if cfg.engine == "patterns" else S.ScanCounter(points, attrs, intervals, _ENGINES[cfg.engine])
 
@@ -101,9 +102,10 @@ def core_search(points: DataFrame, attrs: list[str], cfg: Config, ledger: Ledger
         found = C.maximal(proofs, intervals, n, cfg.maximal, counter, cfg.alpha_poisson, cfg.theta, cfg.method)
         if cfg.redundancy:
             found = C.drop_redundant(found)
+        alone = counter.alone([c.items for c in found])
         counter.close()
     ledger.candidates, ledger.proven, ledger.levels, ledger.rounds = proofs.candidates, len(proofs.proven), proofs.levels, proofs.rounds
-    return found, intervals, n
+    return found, intervals, n, alone
 
 
 def _empty(points: DataFrame, n: int, ledger: Ledger, intervals=()) -> Clustering:
@@ -116,9 +118,9 @@ def _covered(points: DataFrame, attrs: list[str], found: list[C.Core], intervals
     return C.cover(points, found, intervals, attrs)
 
 
-def _inspect(rows: DataFrame, unique: DataFrame, attrs: list[str], own: dict[int, set[int]], n: int, cfg: Config, ledger: Ledger) -> dict[int, dict[int, tuple[float, float]]]:
+def _inspect(rows: DataFrame, unique: DataFrame, attrs: list[str], own: dict[int, set[int]], n: int, cfg: Config, ledger: Ledger, counts: dict[int, int] | None = None) -> dict[int, dict[int, tuple[float, float]]]:
     with ledger.step("inspect"):
-        sizes = A.bins_for(A.cluster_sizes(unique), n, cfg.bins_ai)
+        sizes = A.bins_for(A.cluster_sizes(unique) if counts is None else counts, n, cfg.bins_ai)
         proposals = A.propose(A.cluster_histograms(unique, attrs, sizes), own, cfg.alpha_chi)
     with ledger.step("prove and tighten"):
         return A.prove_and_tighten(rows, attrs, proposals, own, cfg.alpha_poisson, cfg.theta, cfg.ai_prove, cfg.method)
@@ -127,13 +129,13 @@ def _inspect(rows: DataFrame, unique: DataFrame, attrs: list[str], own: dict[int
 def core_only(points: DataFrame, attrs: list[str], cfg: Config = Config()) -> Clustering:
     """Cores, inspection over points of exactly one core, tightening; no refinement."""
     ledger = Ledger.begin(points.sparkSession)
-    found, intervals, n = core_search(points, attrs, cfg, ledger)
+    found, intervals, n, alone = core_search(points, attrs, cfg, ledger)
     if not found:
         return _empty(points, n, ledger, intervals)
     covered = _covered(points, attrs, found, intervals)
     rows, unique = C.memberships(covered), A.unique_members(covered, len(found))
     own = {k: {intervals[i].attr for i in c.items} for k, c in enumerate(found)}
-    boxes = _inspect(rows, unique, attrs, own, n, cfg, ledger)
+    boxes = _inspect(rows, unique, attrs, own, n, cfg, ledger, alone)
     if cfg.resolve == "unique":
         rows = unique
     elif cfg.resolve == "best":  # cores are in order of interest
@@ -145,7 +147,7 @@ def core_only(points: DataFrame, attrs: list[str], cfg: Config = Config()) -> Cl
 def full(points: DataFrame, attrs: list[str], cfg: Config = Config(), outlier: str = "ball") -> Clustering:
     """Cores, mixture refinement, outlier removal, inspection, tightening."""
     ledger = Ledger.begin(points.sparkSession)
-    found, intervals, n = core_search(points, attrs, cfg, ledger)
+    found, intervals, n, _ = core_search(points, attrs, cfg, ledger)
     if not found:
         return _empty(points, n, ledger, intervals)
     rel = [attrs[a] for a in C.relevant_attrs(found, intervals)]
