@@ -15,6 +15,7 @@ from pathlib import Path
 from pyspark.sql import DataFrame, SparkSession
 
 _ROOT = Path(__file__).resolve().parent
+_DROP_SHUFFLES = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
 _OWN_DIRS: dict[str, str] = {}
 _SHIPPED: set[str] = set()
 _WRITTEN: list[tuple[SparkSession, str]] = []
@@ -50,11 +51,17 @@ def new_shared_path(spark: SparkSession, name: str) -> str:
 def written(df: DataFrame, name: str) -> DataFrame:
     """Cut lineage: write ``df`` as Parquet in the shared folder and read it back.
 
-    The table survives the loss of any executor, unlike a local checkpoint.
+    The table survives the loss of any executor, unlike a local checkpoint. Once it is
+    written, nothing needs the shuffle files of its plan, so Spark is told to drop them.
     """
     spark = df.sparkSession
     path = new_shared_path(spark, name)
-    df.write.parquet(path)
+    before = spark.conf.get(_DROP_SHUFFLES, "false")
+    spark.conf.set(_DROP_SHUFFLES, "true")
+    try:
+        df.write.parquet(path)
+    finally:
+        spark.conf.set(_DROP_SHUFFLES, before)
     return spark.read.schema(df.schema).parquet(path)
 
 
