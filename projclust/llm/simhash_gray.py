@@ -374,9 +374,15 @@ def _texts(documents: DataFrame) -> DataFrame:
     return documents.where("doc_id is not null").select(F.col("doc_id").cast("bigint"), "text", F.xxhash64("text").alias("raw"))
 
 
-def _sets(candidates: DataFrame, documents: DataFrame, nodes: DataFrame, width: int) -> DataFrame:
-    """``doc_id, grams``: the shingle set of each document in the candidate pairs (of the
-    text that ``nodes`` names by its hash)."""
+def _chosen(documents: DataFrame, several: DataFrame, gone: DataFrame) -> DataFrame:
+    """``doc_id, text`` without the documents ``gone``, of several texts of one doc_id the
+    one that ``several`` names by its hash."""
+    rows = _texts(documents).join(gone, "doc_id", "left_anti").join(several.toDF("doc_id", "only"), "doc_id", "left")
+    return rows.where("only is null or only = raw").select("doc_id", "text")
+
+
+def _sets(candidates: DataFrame, texts: DataFrame, width: int) -> DataFrame:
+    """``doc_id, grams``: the shingle set of each document in the candidate pairs."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -384,8 +390,9 @@ def _sets(candidates: DataFrame, documents: DataFrame, nodes: DataFrame, width:
                 grams = pa.array([shingle_hashes(text.as_py(), width)], pa.list_(pa.int64()))
                 yield pa.RecordBatch.from_arrays([pa.array([doc_id.as_py()], pa.int64()), grams], ["doc_id", "grams"])
 
-    wanted = candidates.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct().join(nodes.select("doc_id", "raw"), "doc_id")
-    found = _texts(documents).join(wanted, ["doc_id", "raw"], "left_semi").select("doc_id", "text")
+    # written, so that Spark knows its size and moves the texts only if it is large
+    wanted = written(candidates.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct(), "wanted")
+    found = texts.join(wanted, "doc_id", "left_semi")
     # rows of one doc_id here are equal in their text
     return written(found.mapInArrow(tidy(run), "doc_id bigint, grams array<bigint>"), "shingle-sets").dropDuplicates(["doc_id"])
 
@@ -406,10 +413,10 @@ def _fingerprint_pairs(nodes: DataFrame, max_diff: int = 2, blocks: int = 4) ->
     return near.union(same).select(F.greatest("_a", "_b").alias("a"), F.least("_a", "_b").alias("b"))
 
 
-def _verified(pairs: DataFrame, documents: DataFrame, nodes: DataFrame, similarity: float, width: int) -> DataFrame:
+def _verified(pairs: DataFrame, texts: DataFrame, similarity: float, width: int) -> DataFrame:
     """``a, b``: the candidate pairs that reach the similarity."""
     pairs = written(pairs, "candidates")
-    return written(_alike(pairs, _sets(pairs, documents, nodes, width), similarity), "alike")
+    return written(_alike(pairs, _sets(pairs, texts, width), similarity), "alike")
 
 
 def _first_met(nodes: DataFrame, edges: DataFrame) -> DataFrame:
@@ -477,23 +484,23 @@ def _reach(at: str, size: str, at2: str, size2: str, similarity: float) -> F.Col
 
 def _similar(documents: DataFrame, traits: DataFrame, similarity: float, width: int) -> DataFrame:
     """``doc_id``: see ``similar_documents``."""
-    first = traits.groupBy("words").agg(F.min(F.struct("doc_id", "fp", "raw")).alias("t"))
-    nodes = written(first.select("t.doc_id", "t.fp", "t.raw"), "texts")
-    gone = traits.select("doc_id").join(nodes, "doc_id", "left_anti")
-    texts = _texts(documents).join(nodes.select("doc_id", "raw"), ["doc_id", "raw"], "left_semi").select("doc_id", "text")
-    linked = _verified(_fingerprint_pairs(nodes).distinct(), documents, nodes, similarity, width)
+    first = traits.groupBy("words").agg(F.min(F.struct("doc_id", "fp")).alias("t"))
+    nodes = written(first.select("t.doc_id", "t.fp"), "texts")
+    gone = written(traits.select("doc_id").join(nodes, "doc_id", "left_anti"), "copies")
+    texts = _chosen(documents, written(traits.where("rows > 1").select("doc_id", "raw"), "several"), gone)
+    linked = _verified(_fingerprint_pairs(nodes).distinct(), texts, similarity, width)
     met = written(_first_met(nodes, linked), "first-met")
     filed = _shared_prefixes(texts, similarity, width)
     star = filed.where(F.col("doc_id") != F.col("doc0")).where(_reach("at", "size", "at0", "size0", similarity)).select(F.col("doc_id").alias("a"), F.col("doc0").alias("b")).distinct()
     star = star.join(met.toDF("a", "x"), "a").join(met.toDF("b", "y"), "b").where("x <> y").select("a", "b")
-    joined = components(linked.union(_verified(star, documents, nodes, similarity, width)))
+    joined = components(linked.union(_verified(star, texts, similarity, width)))
     groups = written(nodes.select("doc_id").join(joined.toDF("doc_id", "root"), "doc_id", "left").select("doc_id", F.coalesce("root", "doc_id").alias("root")), "groups")
 
     rows = filed.select("gram", "doc_id", "at", "size").join(groups, "doc_id")
     other = rows.select(*[F.col(c).alias(f"{c}2") for c in rows.columns])
     meet = (F.col("gram") == F.col("gram2")) & (F.col("doc_id") > F.col("doc_id2")) & (F.col("root") != F.col("root2"))
     every = rows.join(other.hint("merge"), meet & _reach("at", "size", "at2", "size2", similarity))
-    found = _verified(every.select(F.col("doc_id").alias("a"), F.col("doc_id2").alias("b")).distinct(), documents, nodes, similarity, width)
+    found = _verified(every.select(F.col("doc_id").alias("a"), F.col("doc_id2").alias("b")).distinct(), texts, similarity, width)
     edges = found.join(groups.toDF("a", "x"), "a").join(groups.toDF("b", "y"), "b").select(F.col("x").alias("a"), F.col("y").alias("b"))
     # the root of a group is its smallest text, so only roots can be left
     least = components(edges).where("node <> root").select(F.col("node").alias("doc_id"))
