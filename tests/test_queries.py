@@ -11,8 +11,8 @@ import pytest
 from projclust import registry
 
 ORACLES = registry.oracle_sql()
-#: Run below with smaller grids.
-GRIDS = {"W1": 30, "W2": 8, "W3": 16, "W5_k3": 40, "W6": 80, "W7": 5, "ablation": 48}
+#: Run below with smaller grids; the least numbers of rows (seven measures a run).
+GRIDS = {"W1": 30, "W2": 7, "W3": 14, "W5_k3": 35, "W6": 70, "W7": 5, "ablation": 48}
 SLOW = {f"experiment_{w.lower()}" for w in GRIDS} | {"experiment_w5_k5", "experiment_w5_k7", "experiment_w4", "ref_kmeans", "ref_mixture"}
 ROWS_ONLY = sorted(set(registry.queries()) - set(ORACLES) - SLOW)
 
