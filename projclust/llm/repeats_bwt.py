@@ -22,7 +22,8 @@ anchors, so that it can be dealt out:
 A hot anchor (in more than ``hot`` runs: a passage that a third of all texts share) would
 gather its occurrences in one task, so its windows are told apart before: each of them
 goes by its own 128-bit hash, as if every depth were expanded at once, equal ones are
-counted by partial sums, and no task holds the anchor.
+counted by partial sums, and no task holds the anchor. A window that one task meets again
+is known to repeat and isn't sent by itself a second time.
 
 Exact copies of a text are collapsed first: a text of ``min_bytes`` or more that occurs
 twice is removed whole, and one of its copies stands for it in the search. Runs of equal
@@ -212,6 +213,32 @@ def expand(group: np.ndarray, texts: list[bytes], omin: np.ndarray, omax: np.nda
     return found, least[found], top[found]
 
 
+def hot_windows(part: bytes, h: int, rid: int, a: int, s: int, size: int, met: dict[bytes, tuple]) -> list[tuple]:
+    """Rows (key, h, rid, a, first, last, bytes, window) of a hot anchor's run: each window
+    that this task meets for the first time by its hash, and those that it met before, which
+    are known to repeat, as whole stretches. ``met`` has the first place of each window, or
+    nothing once that is sent as known too."""
+    out, known = [], []
+    for x in range(len(part) - size + 1):
+        window = hashlib.blake2b(part[x : x + size], digest_size=16).digest()
+        first = met.get(window)
+        if first is None:
+            if len(met) > 300_000:
+                met.clear()
+            met[window] = rid, a, s + x
+            out.append((None, h, rid, a, s + x, s + x, None, window))
+            continue
+        if first:
+            at, anchor, y = first
+            out.append((at, h, at, anchor, y, y, None, None))
+            met[window] = ()
+        if known and known[-1][1] == s + x - 1:
+            known[-1][1] = s + x
+        else:
+            known.append([s + x, s + x])
+    return out + [(rid, h, rid, a, x, y, None, None) for x, y in known]
+
+
 def repeated_spans(documents: DataFrame, min_bytes: int = 200, bucket_bytes: int = 128 << 20, hot: int = 60_000) -> tuple[DataFrame, DataFrame]:
     """(staged table, spans). Staged: ``rid, doc_id, body, whole`` with ``whole`` true
     where the text has a copy; spans: ``rid, spans(start, stop)`` for other texts."""
@@ -255,14 +282,12 @@ def repeated_spans(documents: DataFrame, min_bytes: int = 200, bucket_bytes: int
     def contexts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         names, kinds = ["key", "h", "rid", "a", "s", "e", "bytes", "window"], [pa.int64()] * 3 + [pa.int32()] * 3 + [pa.binary()] * 2
         seen: dict[bytes, tuple] = {}
+        met: dict[bytes, tuple] = {}
         for b in batches:
             out = []
             for rid, text, own in zip(b["rid"].to_pylist(), b["body"].to_pylist(), b["runs"], strict=True):
                 own = own.values
                 for h, a, s, e, is_hot in zip(*(own.field(c).to_pylist() for c in ("h", "a", "s", "e", "hot")), strict=True):
-                    if is_hot:
-                        out += [(None, h, rid, a, x, x, None, hashlib.blake2b(text[x : x + size], digest_size=16).digest()) for x in range(s, e + 1)]
-                        continue
                     part = text[s : e + size]
                     mark = hashlib.blake2b(part, digest_size=16, key=h.to_bytes(8, "little", signed=True)).digest()
                     if mark in seen:  # equal bytes: both repeat, one copy goes on
@@ -275,7 +300,7 @@ def repeated_spans(documents: DataFrame, min_bytes: int = 200, bucket_bytes: int
                         if len(seen) > 300_000:
                             seen.clear()
                         seen[mark] = rid, a, s, e
-                        out.append((h, h, rid, a, s, e, part, None))
+                        out += hot_windows(part, h, rid, a, s, size, met) if is_hot else [(h, h, rid, a, s, e, part, None)]
                 if len(out) > 20_000:
                     yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*out, strict=True), kinds, strict=True)], names)
                     out = []
